@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import xxhash
@@ -23,7 +24,7 @@ class Lexicon(dict):
     A worker keeps one across batches; :meth:`trim` empties it when it has grown past ``limit`` entries.
     """
 
-    def __init__(self, limit: int = 1_000_000, seed: int = 0):
+    def __init__(self, limit: int = 600_000, seed: int = 0):
         super().__init__()
         self.limit, self.seed = limit, seed
         self.known: dict[str, int] = {"": 0}
@@ -52,6 +53,12 @@ class Lexicon(dict):
         return out[out > 0]
 
 
+@lru_cache(4)
+def lexicon(seed: int = 0) -> Lexicon:
+    """The lexicon of this process; tasks that run one after another in a worker share it."""
+    return Lexicon(seed=seed)
+
+
 def tokens(text: str | None) -> list[str]:
     """The normalised tokens of a text, as the kernels see them."""
     return [w for w in (x.lower().translate(PUNCT) for x in (text or "").split()) if w]

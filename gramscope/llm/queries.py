@@ -6,11 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontam, simhash
+from . import bpe, decontam, licenses, repetition, sharding, simhash, tokencount
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": decontam.op1_decontamination,
+    "op4_token_counts": tokencount.op4_token_counts,
     "op5_simhash_near_dedup": simhash.op5_simhash_near_dedup,
+    "op6_bpe": bpe.op6_bpe,
+    "op8_license_scan": licenses.op8_license_scan,
+    "op9_quality_rules": repetition.op9_quality_rules,
+    "op10_sharding": sharding.op10_sharding,
 }
 
-ORACLES: dict[str, str] = {"op1_decontamination": decontam.SQL}
+ORACLES: dict[str, str] = {"op1_decontamination": decontam.SQL, "op8_license_scan": licenses.SQL, "op10_sharding": sharding.SQL}
