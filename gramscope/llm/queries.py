@@ -6,10 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, decontam, licenses, repetition, sharding, simhash, tokencount
+from . import bpe, decontam, licenses, repetition, sharding, simhash, substrings, tokencount
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_decontamination": decontam.op1_decontamination,
+    "op2_substring_dedup": substrings.op2_substring_dedup,
     "op4_token_counts": tokencount.op4_token_counts,
     "op5_simhash_near_dedup": simhash.op5_simhash_near_dedup,
     "op6_bpe": bpe.op6_bpe,
