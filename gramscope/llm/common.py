@@ -1,76 +1,91 @@
-"""Shared kernels: tokens as integers, rolling hashes over token arrays, lineage cuts."""
+"""Shared kernels: token hashes, rolling hashes over token arrays, lineage cuts."""
 
 from __future__ import annotations
 
 import tempfile
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
-import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-PUNCT = str.maketrans("", "", "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~")
+PUNCT = b"!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+SPACE = b"\t\n\v\f\r\x1c\x1d\x1e\x1f "
 BASE = np.uint64(0x9E3779B97F4A7C15)
 BASE_INV = np.uint64(pow(int(BASE), -1, 1 << 64))
 CHUNK_CHARS = 1_000_000
+BLOCK = 1 << 20
+_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+_IS_SPACE = np.zeros(256, bool)
+_IS_SPACE[list(SPACE)] = True
 
 
-class Lexicon(dict):
-    """Whitespace token -> small integer, with the token normalised (lower case, no ASCII punctuation) once.
-
-    ``hashes[i]`` is the 64-bit hash of the normalised token ``i``; id 0 stands for tokens that normalise to nothing.
-    A worker keeps one across batches; :meth:`trim` empties it when it has grown past ``limit`` entries.
-    """
-
-    def __init__(self, limit: int = 600_000, seed: int = 0):
-        super().__init__()
-        self.limit, self.seed = limit, seed
-        self.known: dict[str, int] = {"": 0}
-        self.hashes = np.zeros(4096, np.uint64)
-
-    def __missing__(self, raw: str) -> int:
-        word = raw.lower().translate(PUNCT)
-        i = self.known.get(word)
-        if i is None:
-            i = self.known[word] = len(self.known)
-            if i >= len(self.hashes):
-                self.hashes = np.concatenate([self.hashes, np.zeros_like(self.hashes)])
-            self.hashes[i] = xxhash.xxh3_64_intdigest(word.encode("utf-8", "surrogatepass"), seed=self.seed)
-        self[raw] = i
-        return i
-
-    def trim(self) -> None:
-        if len(self) > self.limit:
-            self.clear()
-            self.known = {"": 0}
-
-    def ids(self, text: str | None) -> np.ndarray:
-        """Ids of the tokens of a text, tokens without letters or digits left out."""
-        words = text.split() if text else ()
-        out = np.fromiter(map(self.__getitem__, words), np.int32, len(words))
-        return out[out > 0]
-
-
-@lru_cache(4)
-def lexicon(seed: int = 0) -> Lexicon:
-    """The lexicon of this process; tasks that run one after another in a worker share it."""
-    return Lexicon(seed=seed)
-
-
-def tokens(text: str | None) -> list[str]:
-    """The normalised tokens of a text, as the kernels see them."""
-    return [w for w in (x.lower().translate(PUNCT) for x in (text or "").split()) if w]
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first n powers of the base and of its inverse; kept by the process."""
+    if len(_POWERS[0]) < n:
+        for i, base in enumerate((BASE, BASE_INV)):
+            out = np.full(1 << (n - 1).bit_length(), base, np.uint64)
+            out[0] = 1
+            _POWERS[i] = np.multiply.accumulate(out)
+    return _POWERS[0][:n], _POWERS[1][:n]
 
 
 def mix(x: np.ndarray) -> np.ndarray:
     """Finalising permutation of 64-bit words."""
     x = x ^ (x >> np.uint64(31))
     x = x * np.uint64(0xBF58476D1CE4E5B9)
-    x = x ^ (x >> np.uint64(27))
-    x = x * np.uint64(0x94D049BB133111EB)
-    return x ^ (x >> np.uint64(32))
+    x ^= x >> np.uint64(27)
+    x *= np.uint64(0x94D049BB133111EB)
+    x ^= x >> np.uint64(32)
+    return x
+
+
+_BYTE = mix(np.arange(1, 257, dtype=np.uint64) * BASE) | np.uint64(1)
+
+
+def normal(text: str | None) -> bytes:
+    """Lower case UTF-8 without ASCII punctuation."""
+    return text.lower().encode("utf-8", "surrogatepass").translate(None, PUNCT) if text else b""
+
+
+def token_hashes(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """64-bit hashes of all tokens, and where each text begins among them, with the end of the last.
+
+    A token is what stands between ASCII white space, normalised; equal tokens have equal hashes anywhere. All texts are
+    one byte array, hashed by differences of prefix sums, in blocks that end at white space.
+    """
+    raw = [normal(t) for t in texts]
+    size = np.array([len(r) + 1 for r in raw], np.int64)
+    data = np.frombuffer(b" ".join(raw) + b" ", np.uint8) if raw else np.zeros(0, np.uint8)
+    hashes, starts, at = [], [], 0
+    while at < len(data):
+        end = min(at + BLOCK, len(data))
+        if end < len(data):
+            back = np.flatnonzero(_IS_SPACE[data[at:end]])
+            if len(back):
+                end = at + int(back[-1]) + 1
+            else:
+                ahead = np.flatnonzero(_IS_SPACE[data[end:]])
+                end += int(ahead[0]) + 1
+        block = data[at:end]
+        space = np.empty(len(block) + 1, bool)
+        space[0] = True
+        np.take(_IS_SPACE, block, out=space[1:])
+        edge = np.flatnonzero(space[1:] != space[:-1])
+        first, last = edge[::2], edge[1::2]
+        power, inverse = powers(len(block) + 1)
+        sums = np.zeros(len(block) + 1, np.uint64)
+        np.cumsum(_BYTE[block] * inverse[:-1], out=sums[1:])
+        hashes.append(mix((sums[last] - sums[first]) * power[first] + (last - first).astype(np.uint64)))
+        starts.append(first + at)
+        at = end
+    where = np.concatenate(starts) if starts else np.zeros(0, np.int64)
+    return np.concatenate(hashes) if hashes else np.zeros(0, np.uint64), np.searchsorted(where, np.concatenate([[0], np.cumsum(size)]))
+
+
+def tokens(text: str | None) -> list[str]:
+    """The normalised tokens of a text, as the kernels see them."""
+    return [w.decode("utf-8", "surrogatepass") for w in normal(text).translate(bytes.maketrans(SPACE, b" " * len(SPACE))).split(b" ") if w]
 
 
 class Rolling:
@@ -78,15 +93,7 @@ class Rolling:
 
     def __init__(self, hashes: np.ndarray):
         n = len(hashes)
-        power = np.empty(n + 1, np.uint64)
-        power[0] = 1
-        power[1:] = BASE
-        np.multiply.accumulate(power, out=power)
-        inverse = np.empty(n + 1, np.uint64)
-        inverse[0] = 1
-        inverse[1:] = BASE_INV
-        np.multiply.accumulate(inverse, out=inverse)
-        self.power = power
+        self.power, inverse = powers(n + 1)
         self.sums = np.zeros(n + 1, np.uint64)
         np.cumsum(mix(hashes) * inverse[:n], out=self.sums[1:])
 

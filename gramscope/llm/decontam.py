@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Lexicon, Rolling, chunks, id_and_text, read, tokens
+from .common import Rolling, chunks, id_and_text, read, token_hashes, tokens
 
 K, THRESHOLD, MAX_SHINGLES = 5, 0.8, 2_000_000
 SCHEMA = "doc_id long, item_id long, containment double, start_token int"
@@ -32,16 +32,15 @@ class Items:
     """The shingles of some items; ``owner`` lists for each distinct (width, hash) the items that have it."""
 
     def __init__(self, rows: list[tuple[int, str]], k: int):
-        lexicon = Lexicon()
         self.ids, self.width, self.length, self.sets = [], [], [], []
         for item, text in rows:
-            ids = lexicon.ids(text)
-            if len(ids):
-                w = min(k, len(ids))
+            hashes = token_hashes([text])[0]
+            if len(hashes):
+                w = min(k, len(hashes))
                 self.ids.append(item)
                 self.width.append(w)
-                self.sets.append(np.unique(Rolling(lexicon.hashes[ids]).windows(w)))
-                self.length.append(len(ids) - w + 1)
+                self.sets.append(np.unique(Rolling(hashes).windows(w)))
+                self.length.append(len(hashes) - w + 1)
         self.widths = sorted(set(self.width))
         self.table = {w: np.unique(np.concatenate([s for s, x in zip(self.sets, self.width) if x == w])) for w in self.widths}
 
@@ -69,14 +68,12 @@ def bitmap(table: np.ndarray) -> np.ndarray:
     return bits
 
 
-def _batches(batch: pa.RecordBatch, lexicon: Lexicon):
-    """Chunks of documents: rows, all token ids in one array, the document that each token belongs to, where each starts."""
+def _batches(batch: pa.RecordBatch) -> Iterator[tuple[slice, Rolling, np.ndarray]]:
+    """Chunks of documents: rows, rolling hashes over their tokens in one array, where each document begins in it."""
     texts = batch.column(1).to_pylist()
     for part in chunks(texts, [len(t or "") for t in texts]):
-        lexicon.trim()
-        each = [lexicon.ids(t) for t in texts[part]]
-        start = np.concatenate([[0], np.cumsum([len(x) for x in each])])
-        yield part, np.concatenate(each) if each else np.zeros(0, np.int32), start
+        hashes, start = token_hashes(texts[part])
+        yield part, Rolling(hashes), start
 
 
 def _inside(start: np.ndarray, width: int, n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -87,11 +84,10 @@ def _inside(start: np.ndarray, width: int, n: int) -> tuple[np.ndarray, np.ndarr
 
 def _frequencies(table: dict[int, np.ndarray]):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        lexicon, bits = Lexicon(), {w: bitmap(t) for w, t in table.items()}
+        bits = {w: bitmap(t) for w, t in table.items()}
         total = {w: np.zeros(len(t), np.int64) for w, t in table.items()}
         for batch in batches:
-            for _, ids, start in _batches(batch, lexicon):
-                roll = Rolling(lexicon.hashes[ids])
+            for _, roll, start in _batches(batch):
                 for w, t in table.items():
                     h = roll.windows(w)
                     if len(h):
@@ -123,17 +119,16 @@ def best_window(positions: np.ndarray, hashes: np.ndarray, length: int) -> tuple
     return best, where
 
 
-def _matches(items: Items, prefix: dict[int, dict[int, list[tuple[int, int]]]], threshold: float, flag_only: bool):
+def _matches(items: Items, prefix: dict[int, dict[int, list[tuple[int, int]]]], threshold: float):
     """Yields per batch a list of (row, item index, containment, start token)."""
     probe = {w: np.array(sorted(p), np.uint64) for w, p in prefix.items()}
     probe_bits = {w: bitmap(t) for w, t in probe.items()}
     full_bits = {w: bitmap(t) for w, t in items.table.items()}
     need = [math.ceil(threshold * len(s) - 1e-9) for s in items.sets]
 
-    def of(batch: pa.RecordBatch, lexicon: Lexicon) -> list[tuple[int, int, float, int]]:
+    def of(batch: pa.RecordBatch) -> list[tuple[int, int, float, int]]:
         out = []
-        for part, ids, start in _batches(batch, lexicon):
-            roll = Rolling(lexicon.hashes[ids])
+        for part, roll, start in _batches(batch):
             for w in items.widths:
                 h = roll.windows(w)
                 if not len(h):
@@ -191,12 +186,12 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, k: int = K, threshold: f
     """All (doc_id, item_id) with the containment of the best window and the token at which it starts."""
     docs, out = id_and_text(docs), None
     for items in passes(benchmark, k, max_shingles):
-        of_args = items, items.prefixes(rarity(docs, items), threshold), threshold, False
+        of_args = items, items.prefixes(rarity(docs, items), threshold), threshold
 
         def kernel(batches: Iterator[pa.RecordBatch], args=of_args) -> Iterator[pa.RecordBatch]:
-            of, lexicon, own = _matches(*args), Lexicon(), args[0].ids
+            of, own = _matches(*args), args[0].ids
             for batch in batches:
-                hits = of(batch, lexicon)
+                hits = of(batch)
                 ids = batch.column(0).to_pylist()
                 yield pa.RecordBatch.from_arrays(
                     [pa.array([ids[r] for r, *_ in hits], pa.int64()), pa.array([own[i] for _, i, *_ in hits], pa.int64()), pa.array([round(c, 6) for _, _, c, _ in hits], pa.float64()), pa.array([s for *_, s in hits], pa.int32())],
@@ -222,10 +217,10 @@ def _is_hit(docs: DataFrame, items: Items, text_col: str, threshold: float) -> C
 
     def hit(texts: pa.Array) -> pa.Array:
         if not state:
-            state["of"], state["lexicon"] = _matches(items, prefix, threshold, True), Lexicon()
+            state["of"] = _matches(items, prefix, threshold)
         batch = pa.RecordBatch.from_arrays([pa.nulls(len(texts), pa.int64()), texts], ["doc_id", "text"])
         flags = np.zeros(len(texts), bool)
-        flags[[r for r, *_ in state["of"](batch, state["lexicon"])]] = True
+        flags[[r for r, *_ in state["of"](batch)]] = True
         return pa.array(flags)
 
     return F.arrow_udf(hit, "boolean")(F.col(text_col).cast("string"))

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Lexicon, chunks, cut, id_and_text, mix, read
+from .common import chunks, cut, id_and_text, mix, read, token_hashes
 
 RADIUS, CHECK_RADIUS = 10, 18
 PARTS = (3, 4, 5, 6)
@@ -61,15 +61,12 @@ def _fold(hashes: np.ndarray, docs: np.ndarray, n: int) -> np.ndarray:
 
 
 def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    lexicon = Lexicon(seed=5)
     for batch in batches:
         texts, ids = batch.column(1).to_pylist(), batch.column(0).to_numpy(zero_copy_only=False)
         for part in chunks(texts, [len(t or "") for t in texts]):
-            lexicon.trim()
-            each = [lexicon.ids(t) for t in texts[part]]
-            n = len(each)
-            size = np.array([len(x) for x in each])
-            h = mix(lexicon.hashes[np.concatenate(each)] if n else np.zeros(0, np.uint64))
+            h, start = token_hashes(texts[part])
+            size = np.diff(start)
+            n = len(size)
             doc = np.repeat(np.arange(n), size)
             one = _fold(h, doc, n)
             same = doc[1:] == doc[:-1]

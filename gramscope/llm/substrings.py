@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Rolling, chunks, cut, id_and_text, lexicon, mix, read
+from .common import Rolling, chunks, cut, id_and_text, mix, read, token_hashes
 
 K, M = 50, 25
 SKETCH = "doc_id long, g long, h array<long>, at array<int>"
@@ -47,11 +47,9 @@ def _least(x: np.ndarray, width: int) -> np.ndarray:
 
 def _sequences(batch: pa.RecordBatch, column: str) -> Iterator[tuple[range, np.ndarray, np.ndarray]]:
     """Rows of a chunk, the token hashes of all of them, and where each row begins."""
-    words, texts = lexicon(), batch.column(column).to_pylist()
+    texts = batch.column(column).to_pylist()
     for part in chunks(texts, [len(t or "") for t in texts]):
-        words.trim()
-        each = [words.ids(t) for t in texts[part]]
-        yield range(part.start, part.stop), words.hashes[np.concatenate(each)], np.concatenate([[0], np.cumsum([len(x) for x in each])])
+        yield range(part.start, part.stop), *token_hashes(texts[part])
 
 
 def _content(roll: Rolling, a: int, b: int) -> int:
