@@ -1,27 +1,57 @@
-"""The corpus pipeline: stages applied one after another to documents, each written and reread."""
+"""The corpus pipeline: from raw documents to tokens, in five stages.
+
+Each stage takes (spark, docs, sf_dir) and returns a DataFrame; it is written as Parquet and read again as the next
+one's docs. All but the last return the columns of documents. No SQL expresses a suffix array, a trained network or
+BPE merges, so ORACLE_SQL is None; tests/llm compare the stages with brute force.
+"""
 
 from __future__ import annotations
 
+import os
+import tempfile
+import uuid
+
 from pyspark.sql import DataFrame, SparkSession
 
-from gramscope.llm import decontam, simhash
+from gramscope.llm import bpe, decontam, repetition, secrets, simhash
 from gramscope.llm.common import read
 
 
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that aren't mostly repetition."""
+    return repetition.without_repetitive(docs)
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of near duplicates."""
     return simhash.without_near_duplicates(docs)
 
 
-def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without a benchmark item."""
     return decontam.without_contaminated(docs, read(spark, sf_dir, "benchmark"))
 
 
-STAGES = [("simhash_near_dedup", near_duplicates), ("decontamination", benchmark)]
+def secret_scan(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, secrets in their texts masked."""
+    return secrets.redacted(docs)
+
+
+def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents with their tokens."""
+    return bpe.with_tokens(docs)
+
+
+STAGES = [("quality_rules", quality_rules), ("simhash_near_dedup", near_duplicates), ("decontamination", decontamination), ("secret_scan", secret_scan), ("bpe", tokens)]
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents, each written to the shared folder and read again."""
+    shared = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pipeline")
+    folder = os.path.join(shared, f"pipeline-{uuid.uuid4().hex}")
     docs = read(spark, sf_dir, "documents")
-    for _, stage in STAGES:
-        docs = stage(spark, docs, sf_dir)
-    return docs
+    for name, stage in STAGES[:-1]:
+        stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
+        docs = spark.read.parquet(f"{folder}/{name}")
+    return STAGES[-1][1](spark, docs, sf_dir)
