@@ -1,18 +1,19 @@
 """Repeated passages across documents, by compaction of a de Bruijn graph over tokens.
 
-A vertex is a window of ``k`` tokens (128-bit content hash) that occurs twice or more in the corpus; an edge leads
+A vertex is a window of ``k`` tokens (96-bit content hash) that occurs twice or more in the corpus; an edge leads
 from a window to the one that follows it in some document. Vertices where documents part or meet end a path; what
 lies between is one path, traversed in full by every document that holds any of it. Paths that always follow one
 another are then joined further, by joins that double the distance in each round. Spans of a document whose every
 window is repeated are the repeated passages: a passage of ``k`` tokens or more that occurs elsewhere is found
 whole, wherever it stands.
 
-Cost. Whole-document copies (equal token hashes) are one vertex sequence with a multiplicity. Windows are not all
+Cost. Whole-document copies (equal token hashes) are one sequence with a multiplicity, and stretches that only such
+copies hold are one vertex. Windows are not all
 shuffled: a window can repeat only if its minimizer, the least hash among its ``k - m + 1`` runs of ``m`` tokens, does,
 and these anchors are about ``2 / (k - m + 2)`` of the positions. Only windows around repeated anchors become vertices.
 
-Verification. Every window at its source coordinates (content, position) carries a second, independent 64-bit hash;
-windows are one vertex only if both agree, so spans that share a path are equal token by token.
+Verification. Every window at its source coordinates (content, position) carries a second, independent hash;
+windows are one vertex only if both agree (96 bits), so spans that share a path are equal token by token.
 
 Defined results: null texts, rows without doc_id and texts of fewer than ``k`` tokens have no spans. Rows that repeat
 a doc_id with the same text are one document with two occurrences. Ties: the smallest (doc_id, start) is the source.
@@ -31,8 +32,9 @@ from pyspark.sql import functions as F
 from .common import Rolling, chunks, cut, id_and_text, mix, read, token_hashes
 
 K, M = 50, 25
-SKETCH = "doc_id long, g long, h array<long>, at array<int>"
-WINDOWS = "v long, w long, g long, at int, before int, after int, weight double"
+KEYS = "doc_id long, g long, n int"
+ANCHORS = "h long, g long, at int"
+WINDOWS = "v long, w int, g long, at int, len int, before int, after int, weight double"
 
 
 def _least(x: np.ndarray, width: int) -> np.ndarray:
@@ -57,25 +59,33 @@ def _content(roll: Rolling, a: int, b: int) -> int:
     return int(mix((roll.sums[b : b + 1] - roll.sums[a : a + 1]) * roll.power[a : a + 1] + np.uint64(b - a))[0].view(np.int64))
 
 
-def _sketches(k: int, m: int):
+def _keys(k: int):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids = batch.column("doc_id").to_numpy()
+            for rows, hashes, start in _sequences(batch, "text"):
+                roll, n = Rolling(hashes), np.diff(start)
+                at = np.flatnonzero(n >= k)
+                g = [_content(roll, start[i], start[i + 1]) for i in at]
+                yield pa.RecordBatch.from_arrays([pa.array(ids[rows.start + at]), pa.array(g, pa.int64()), pa.array(n[at].astype(np.int32))], ["doc_id", "g", "n"])
+
+    return kernel
+
+
+def _anchors(k: int, m: int):
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
             for rows, hashes, start in _sequences(batch, "text"):
                 roll = Rolling(hashes)
                 runs, out = roll.windows(m), []
-                for i, row in enumerate(rows):
+                for i in range(len(rows)):
                     a, b = start[i], start[i + 1]
                     if b - a >= k:
                         own = runs[a : b - m + 1]
                         at = np.flatnonzero(_chosen(own, _least(own, k - m + 1), k - m + 1))
-                        out.append((ids[row], _content(roll, a, b), own[at].view(np.int64), at.astype(np.int32)))
+                        out.append((own[at].view(np.int64), np.full(len(at), _content(roll, a, b)), at.astype(np.int32)))
                 if out:
-                    size = pa.array(np.cumsum([0, *(len(x[3]) for x in out)]), pa.int32())
-                    yield pa.RecordBatch.from_arrays([
-                        pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64()),
-                        pa.ListArray.from_arrays(size, pa.array(np.concatenate([x[2] for x in out]))), pa.ListArray.from_arrays(size, pa.array(np.concatenate([x[3] for x in out]))),
-                    ], ["doc_id", "g", "h", "at"])
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in zip(*out)], ["h", "g", "at"])
 
     return kernel
 
@@ -90,54 +100,67 @@ def _chosen(own: np.ndarray, least: np.ndarray, width: int) -> np.ndarray:
 def _windows(k: int, m: int):
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            groups, weights, anchors = batch.column("g").to_numpy(), batch.column("weight").to_numpy(), batch.column("anchors")
+            groups, weights, copied, anchors = batch.column("g").to_numpy(), batch.column("weight").to_numpy(), batch.column("copies").to_numpy() > 1, batch.column("anchors")
             for rows, hashes, start in _sequences(batch, "text"):
                 roll = Rolling(hashes)
                 first, second, runs = roll.windows(k), Rolling(mix(hashes + np.uint64(77))).windows(k), roll.windows(m)
                 brief = (hashes >> np.uint64(33)).astype(np.int32)
-                cols: list[list[np.ndarray]] = [[] for _ in range(7)]
+                cols: list[list[np.ndarray]] = [[] for _ in range(8)]
                 for i, row in enumerate(rows):
                     a, b = start[i], start[i + 1]
                     if b - a < k or _content(roll, a, b) != groups[row]:
                         continue  # another text under the same doc_id
-                    at = np.arange(b - a - k + 1)
-                    if anchors[row].is_valid:
-                        own = runs[a : b - m + 1]
-                        # a window can be repeated if its least run is among the repeated anchors
-                        at = at[np.isin(_least(own, k - m + 1), own[anchors[row].values.to_numpy()])]
-                    if not len(at):
-                        continue
+                    own = runs[a : b - m + 1]
+                    # a window can occur in other contents if its least run is among the repeated anchors
+                    shared = np.isin(_least(own, k - m + 1), own[anchors[row].values.to_numpy()])
+                    at = np.flatnonzero(shared)
                     end = a + at + k
-                    cols[0].append(first[a + at].view(np.int64))
-                    cols[1].append(second[a + at].view(np.int64))
-                    cols[2].append(np.full(len(at), groups[row]))
-                    cols[3].append(at.astype(np.int32))
-                    cols[4].append(np.where(at > 0, brief[a + at - 1], -1).astype(np.int32))
-                    cols[5].append(np.where(end < b, brief[np.minimum(end, len(brief) - 1)], -1).astype(np.int32))
-                    cols[6].append(np.full(len(at), weights[row]))
+                    new = [first[a + at].view(np.int64), second[a + at].astype(np.uint32).view(np.int32), None, at, np.ones(len(at)), np.where(at > 0, brief[a + at - 1], -1), np.where(end < b, brief[np.minimum(end, len(brief) - 1)], -1)]
+                    if copied[row]:  # what only its copies share needs no window of its own
+                        edge = np.flatnonzero(np.diff(np.concatenate([[True], shared, [True]]).astype(np.int8)))
+                        s, e = edge[::2], edge[1::2]
+                        none = np.full(len(s), -1)
+                        new = _with(new, [_local(groups[row], s), none, None, s, e - s, none, none])
+                    n = len(new[0])
+                    new[2] = np.full(n, groups[row])
+                    new.append(np.full(n, weights[row]))
+                    for c, x in zip(cols, new):
+                        c.append(x)
                 if cols[0]:
-                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in cols], ["v", "w", "g", "at", "before", "after", "weight"])
+                    kinds = (np.int64, np.int32, np.int64, np.int32, np.int32, np.int32, np.int32, np.float64)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(c).astype(t)) for c, t in zip(cols, kinds)], ["v", "w", "g", "at", "len", "before", "after", "weight"])
 
     return kernel
 
 
+def _local(g: int, at: np.ndarray) -> np.ndarray:
+    """Names of stretches of one content."""
+    return mix(np.int64(g).view(np.uint64) ^ mix(at.astype(np.uint64) + np.uint64(1))).view(np.int64)
+
+
+def _with(a: list, b: list) -> list:
+    return [None if x is None else np.concatenate([x, y]) for x, y in zip(a, b)]
+
+
 def repeated_windows(docs: DataFrame, k: int = K, m: int = M) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, g) of the documents of k tokens or more, and the repeated windows of each content g:
-    (v, g, at, occurrences, meet, part), the last two: whether documents come together before it or part after it."""
+    """(doc_id, g) of the documents of k tokens or more, and the repeated stretches of windows of each content g:
+    (v, g, at, len, occurrences, meet, part), the last two: whether documents come together before it or part after it.
+    Stretches of more than one window are such that only copies of the whole content hold them."""
     docs = id_and_text(docs).where("doc_id IS NOT NULL AND text IS NOT NULL")
-    sketches = cut(docs.mapInArrow(_sketches(k, m), SKETCH))
-    keys = sketches.groupBy("g", "doc_id").agg(F.count("*").alias("rows"))
-    leaders = keys.groupBy("g").agg(F.min("doc_id").alias("doc_id"), F.sum("rows").alias("copies"), F.min_by("rows", "doc_id").alias("rows"))
-    leaders = cut(leaders.select("g", "doc_id", "copies", (F.col("copies") / F.col("rows")).alias("weight")))
-    anchors = sketches.join(leaders, ["g", "doc_id"]).select("g", F.explode(F.arrays_zip("h", "at")).alias("x")).select("g", "x.h", "x.at")
-    twice = anchors.groupBy("h").agg(F.count("*").alias("c")).where("c > 1").select("h")
-    single = leaders.where("copies = 1").select("g", "doc_id")
-    near = anchors.join(twice, "h", "left_semi").groupBy("g").agg(F.collect_list("at").alias("anchors")).join(single, "g", "left_semi")
-    wanted = leaders.join(near, "g", "left").where("copies > 1 OR anchors IS NOT NULL").select("doc_id", "g", "weight", F.when(F.col("copies") == 1, F.col("anchors")).alias("anchors"))
-    windows = docs.join(wanted, "doc_id").select("g", "weight", "anchors", "text").mapInArrow(_windows(k, m), WINDOWS)
+    keys = cut(docs.mapInArrow(_keys(k), KEYS).groupBy("g", "doc_id").agg(F.count("*").alias("rows"), F.max("n").alias("n")))
+    leaders = keys.groupBy("g").agg(F.min("doc_id").alias("doc_id"), F.sum("rows").alias("copies"), F.min_by("rows", "doc_id").alias("rows"), F.max("n").alias("n"))
+    run = Window.partitionBy("h")
+    anchors = docs.mapInArrow(_anchors(k, m), ANCHORS).select("g", "at", ((F.min("g").over(run) != F.max("g").over(run)) | (F.min("at").over(run) != F.max("at").over(run))).alias("again"))
+    near = anchors.where("again").groupBy("g").agg(F.collect_set("at").alias("anchors"))
+    leaders = cut(leaders.join(near, "g", "left").where("copies > 1 OR anchors IS NOT NULL"))
+    wanted = leaders.where("anchors IS NOT NULL").select("doc_id", "g", "copies", (F.col("copies") / F.col("rows")).alias("weight"), "anchors")
+    windows = docs.join(wanted, "doc_id").select("g", "copies", "weight", "anchors", "text").mapInArrow(_windows(k, m), WINDOWS)
+    alone = leaders.where("anchors IS NULL").select(
+        F.xxhash64("g").alias("v"), F.lit(-1).alias("w"), "g", F.lit(0).alias("at"), (F.col("n") - k + 1).alias("len"), F.lit(-1).alias("before"), F.lit(-1).alias("after"), F.col("copies").cast("double").alias("weight")
+    )
     same = Window.partitionBy("v", "w")
-    flagged = windows.select(
-        "v", "g", "at", F.round(F.sum("weight").over(same)).cast("long").alias("occurrences"),
+    flagged = windows.unionByName(alone).select(
+        "v", "g", "at", "len", F.round(F.sum("weight").over(same)).cast("long").alias("occurrences"),
         (F.min("before").over(same) != F.max("before").over(same)).alias("meet"), (F.min("after").over(same) != F.max("after").over(same)).alias("part"),
     )
     return keys.select("doc_id", "g"), flagged.where("occurrences > 1")
@@ -146,13 +169,13 @@ def repeated_windows(docs: DataFrame, k: int = K, m: int = M) -> tuple[DataFrame
 def pieces(windows: DataFrame) -> DataFrame:
     """Paths as each document traverses them: (g, span, head, start, length, occurrences), in order of start."""
     order = Window.partitionBy("g").orderBy("at")
-    rows = windows.withColumn("last", F.lag("at").over(order)).withColumn("parted", F.lag("part").over(order))
-    rows = rows.withColumn("gap", F.coalesce(F.col("at") - F.col("last") > 1, F.lit(True)))
+    rows = windows.withColumn("last", F.lag("at").over(order)).withColumn("upto", F.lag(F.col("at") + F.col("len")).over(order)).withColumn("parted", F.lag("part").over(order))
+    rows = rows.withColumn("gap", F.coalesce(F.col("at") > F.col("upto"), F.lit(True)))
     rows = rows.withColumn("edge", F.col("gap") | ((F.col("at") != F.col("last")) & (F.col("meet") | F.col("parted"))))
     upto = order.rowsBetween(Window.unboundedPreceding, 0)
     rows = rows.withColumn("span", F.sum(F.col("gap").cast("int")).over(upto)).withColumn("piece", F.sum(F.col("edge").cast("int")).over(upto))
     return rows.groupBy("g", "span", "piece").agg(
-        F.min("at").alias("start"), (F.max("at") - F.min("at") + 1).alias("length"), F.max("occurrences").alias("occurrences"),
+        F.min("at").alias("start"), (F.max(F.col("at") + F.col("len")) - F.min("at")).alias("length"), F.max("occurrences").alias("occurrences"),
         F.max(F.when(F.col("edge"), F.col("v"))).alias("head"),
     )
 
