@@ -76,6 +76,7 @@ class Scorer:
     def __init__(self, cfg: IdentifyConfig, pairs: list[str], byte: list[tuple], word: list[tuple]):
         self.cfg, self.pairs = cfg, pairs
         column = {p: i for i, p in enumerate(pairs)}
+        byte = [r for r in byte if len(r[1]) <= 14]  # longer ones, from a store as text, match no byte gram
         key = np.array([(len(g) // 2 << 56) | int(g, 16) for _, g, *_ in byte], np.int64)
         self.keys, at = np.unique(key, return_inverse=True)
         cols = lambda rows: (np.array([column[r[0]] for r in rows], int), np.array([r[2] for r in rows], float), np.array([r[3] for r in rows], float))
@@ -183,14 +184,14 @@ def identify(df: DataFrame, models: ModelSet | Scorer, id_cols: list[str], col:
     return df.select(*id_cols, F.col(col).cast("binary").alias("__bytes"), *known).mapInArrow(kernel, schema)
 
 
-CONFUSION = "size int, pair string, measure string, preset string, cn string, cwn string, short boolean, n long"
+CONFUSION = "size int, pair string, measure string, preset string, a double, t int, cn string, cwn string, short boolean, n long"
 
 
-def confusions(fragments: DataFrame, scorer: Scorer, names: list[str] | None = None, presets: tuple[str, ...] = ("robust", "shared"), a: float | None = None, t: int | None = None) -> DataFrame:
-    """(size, pair, measure, preset, cn, cwn, short, n): how often a true pair gets which answer without and with words, and
+def confusions(fragments: DataFrame, scorer: Scorer, names: list[str] | None = None, presets: tuple[str, ...] = ("robust", "shared"), grid: list[tuple[float, int]] | None = None) -> DataFrame:
+    """(size, pair, measure, preset, a, t, cn, cwn, short, n): how often a true pair gets which answer without and with words, and
     whether it was in the shortlist. Tasks count before anything is shuffled. fragments: (pair, size, bytes)."""
     names, cfg = names or list(MEASURES), scorer.cfg
-    a, t = cfg.a if a is None else a, t or cfg.t
+    grid = grid or [(cfg.a, cfg.t)]
     shared = fragments.sparkSession.sparkContext.broadcast(scorer)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -201,21 +202,19 @@ def confusions(fragments: DataFrame, scorer: Scorer, names: list[str] | None = N
                 text = s.word_sums(data.decode("utf-8", "replace")) if got and s.word is not None else None
                 for name in names:
                     for preset in presets:
-                        if got is None:
-                            key = size, pair, name, preset, None, None, False
-                        else:
-                            c = s.values(got, name, preset, cfg.keep_c, s.byte)
-                            w = s.values(text, name, preset, cfg.keep_w, s.word) if text else None
-                            best = s.choose(c, w, name, preset, a, t)
-                            alone = s.choose(c, None, name, preset, 0.0, 1)
-                            key = size, pair, name, preset, s.pairs[alone[0][0]], s.pairs[best[0][0]], any(s.pairs[i] == pair for i, _ in best)
-                        total[key] = total.get(key, 0) + 1
-        cols = list(zip(*((*k, n) for k, n in total.items()))) or [()] * 8
-        kinds = (pa.int32(), pa.string(), pa.string(), pa.string(), pa.string(), pa.string(), pa.bool_(), pa.int64())
-        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["size", "pair", "measure", "preset", "cn", "cwn", "short", "n"])
+                        c = s.values(got, name, preset, cfg.keep_c, s.byte) if got else None
+                        w = s.values(text, name, preset, cfg.keep_w, s.word) if text else None
+                        alone = s.pairs[s.choose(c, None, name, preset, 0.0, 1)[0][0]] if got else None
+                        for a, t in grid:
+                            best = s.choose(c, w, name, preset, a, t) if got else []
+                            key = size, pair, name, preset, a, t, alone, s.pairs[best[0][0]] if best else None, any(s.pairs[i] == pair for i, _ in best)
+                            total[key] = total.get(key, 0) + 1
+        cols = list(zip(*((*k, n) for k, n in total.items()))) or [()] * 10
+        kinds = (pa.int32(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.int32(), pa.string(), pa.string(), pa.bool_(), pa.int64())
+        yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["size", "pair", "measure", "preset", "a", "t", "cn", "cwn", "short", "n"])
 
     partial = fragments.select("pair", F.col("size").cast("int"), F.col("bytes").cast("binary")).mapInArrow(kernel, CONFUSION)
-    return partial.groupBy("size", "pair", "measure", "preset", "cn", "cwn", "short").agg(F.sum("n").alias("n"))
+    return partial.groupBy("size", "pair", "measure", "preset", "a", "t", "cn", "cwn", "short").agg(F.sum("n").alias("n"))
 
 
 def floor_is_low(models: ModelSet) -> bool:
