@@ -14,6 +14,8 @@ class IdentifyConfig:
 
     preset: ``robust`` gives grams that a model lacks the weight 0 and the probability ``floor`` inside logarithms;
     ``shared`` sums over common grams only. prob_base: probabilities over the grams kept, over all, or within each order.
+    word_reading: words are read as UTF-8 whatever the encoding, or (``guessed``) in the encoding of the pair, which for a test is that of
+    the best byte score.
     """
 
     max_n: int = 4
@@ -27,6 +29,7 @@ class IdentifyConfig:
     prob_base: str = "retained"
     floor: float = 1e-6
     unit: str = "byte"
+    word_reading: str = "utf-8"
 
     def __post_init__(self) -> None:
         if not 1 <= self.max_n <= 7:
@@ -35,6 +38,8 @@ class IdentifyConfig:
             raise ValueError("max_w, keep_c, keep_w and t must be positive")
         if self.preset not in PRESETS or self.prob_base not in PROB_BASES or self.unit not in ("byte", "char"):
             raise ValueError("unknown preset, prob_base or unit")
+        if self.word_reading not in ("utf-8", "guessed"):
+            raise ValueError("unknown word_reading")
         if not 0 < self.floor < 1:
             raise ValueError("floor must be between 0 and 1")
         from .plans.measures import MEASURES

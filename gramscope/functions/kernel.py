@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from ..config import IdentifyConfig
 from ..plans.measures import MEASURES, best_is_max, value
 from ..plans.models import ModelSet
+from ..sources.encodings import read_as
 from .grams import counted, word_counter
 
 
@@ -123,10 +124,16 @@ class Scorer:
         c = self.values(got, name, preset, self.cfg.keep_c, self.byte)
         w = None
         if words and self.word is not None:
-            text = self.word_sums(data.decode("utf-8", "replace"))
+            text = self.word_sums(self.read(data, c, name, preset))
             w = np.zeros(len(self.pairs)) if text is None else self.values(text, name, preset, self.cfg.keep_w, self.word)
         return c, w
 
+    def read(self, data: bytes, c: np.ndarray, name: str, preset: str) -> str:
+        """The text for the word models: UTF-8, or what the byte score takes it for."""
+        if self.cfg.word_reading == "utf-8":
+            return data.decode("utf-8", "replace")
+        return read_as(data, self.pairs[self.choose(c, None, name, preset, 0.0, 1)[0][0]].partition("::")[2])
+
     def choose(self, c: np.ndarray, w: np.ndarray | None, name: str, preset: str, a: float, t: int, allowed: np.ndarray | None = None) -> list[tuple[int, float]]:
         """(pair, score) of the shortlist, best first; ties go to the smaller pair name."""
         sign = 1.0 if best_is_max(name, preset) else -1.0
@@ -199,10 +206,12 @@ def confusions(fragments: DataFrame, scorer: Scorer, names: list[str] | None = N
         for batch in batches:
             for pair, size, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
                 got = s.byte_sums(data) if data else None
-                text = s.word_sums(data.decode("utf-8", "replace")) if got and s.word is not None else None
+                text = s.word_sums(data.decode("utf-8", "replace")) if got and s.word is not None and cfg.word_reading == "utf-8" else None
                 for name in names:
                     for preset in presets:
                         c = s.values(got, name, preset, cfg.keep_c, s.byte) if got else None
+                        if got and s.word is not None and cfg.word_reading == "guessed":
+                            text = s.word_sums(s.read(data, c, name, preset))
                         w = s.values(text, name, preset, cfg.keep_w, s.word) if text else None
                         alone = s.pairs[s.choose(c, None, name, preset, 0.0, 1)[0][0]] if got else None
                         for a, t in grid:

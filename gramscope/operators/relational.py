@@ -185,7 +185,7 @@ def _(spark, sf):
 def _(spark, sf):
     """Equal user and, so that each side meets few rows, equal or neighbouring slot of ten minutes."""
     e = table(spark, sf, "events").select("event_id", "ts", "user_id", "event_type")
-    slot = lambda c: F.floor(F.unix_micros(c) / 600_000_000)
+    slot = lambda c: F.floor(F.unix_micros(c.cast("timestamp")) / 600_000_000)
     a = e.where("event_type = 'click'").select(F.col("event_id").alias("click"), "user_id", F.col("ts").alias("t0"), F.explode(F.array(slot(F.col("ts")), slot(F.col("ts")) + 1)).alias("slot"))
     b = e.where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), "user_id", F.col("ts").alias("t1"), slot(F.col("ts")).alias("slot"))
     return a.join(b, ["user_id", "slot"]).where("t1 BETWEEN t0 AND t0 + INTERVAL 10 MINUTES").select("click", "purchase")
@@ -195,7 +195,7 @@ def _(spark, sf):
 def _(spark, sf):
     """The last view before each purchase: one shuffle by user and a running last value, no join."""
     e = table(spark, sf, "events").where("event_type IN ('view', 'purchase')")
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)
     view = F.max(F.when(F.col("event_type") == "view", F.struct("ts", "event_id"))).over(w)
     return e.withColumn("v", view).where("event_type = 'purchase'").select(F.col("event_id").alias("purchase"), F.col("v.event_id").alias("view"))
 
@@ -249,14 +249,14 @@ def _(spark, sf):
     return table(spark, sf, "documents").rollup("lang", "source").agg(F.sum("n_chars").alias("chars"))
 
 
-@query("agg_cube_lang_band", "SELECT lang, n_chars > 1000 AS long, count(*) AS n FROM documents GROUP BY CUBE (lang, n_chars > 1000)")
+@query("agg_cube_lang_band", "SELECT lang, long, count(*) AS n FROM (SELECT lang, (n_chars > 1000)::INTEGER::VARCHAR AS long FROM documents) GROUP BY CUBE (lang, long)")
 def _(spark, sf):
-    return table(spark, sf, "documents").select("lang", (F.col("n_chars") > 1000).alias("long")).cube("lang", "long").agg(F.count("*").alias("n"))
+    return table(spark, sf, "documents").select("lang", (F.col("n_chars") > 1000).cast("int").cast("string").alias("long")).cube("lang", "long").agg(F.count("*").alias("n"))
 
 
 @query("agg_pivot", "SELECT source, count(*) FILTER (WHERE lang = 'de') AS de, count(*) FILTER (WHERE lang = 'en') AS en, count(*) FILTER (WHERE lang = 'es') AS es, count(*) FILTER (WHERE lang = 'fr') AS fr FROM documents GROUP BY 1")
 def _(spark, sf):
-    return table(spark, sf, "documents").groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.count("*")).fillna(0)
+    return table(spark, sf, "documents").groupBy("source").pivot("lang", ["de", "en", "es", "fr"]).agg(F.count("lang")).fillna(0)
 
 
 @query("agg_max_by", "SELECT lang, max_by(doc_id, (n_chars, -doc_id)) AS longest FROM documents GROUP BY 1")
@@ -293,7 +293,7 @@ def _(spark, sf):
 
 @query("win_range_frame", "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND CURRENT ROW) AS recent FROM events")
 def _(spark, sf):
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(-3_600_000_000, 0)
+    w = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)
     return table(spark, sf, "events").select("event_id", F.count("*").over(w).alias("recent"))
 
 

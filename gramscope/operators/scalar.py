@@ -58,10 +58,10 @@ def _(spark, sf):
     return table(spark, sf, "pages").select("page_id", F.size(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("links"))
 
 
-@query("date_scalars", "SELECT o_orderkey, date_trunc('month', o_orderdate)::TIMESTAMP AS m, year(o_orderdate)::INTEGER AS y, quarter(o_orderdate)::INTEGER AS q, date_diff('day', DATE '1992-01-01', o_orderdate::DATE)::INTEGER AS d, (o_orderdate::DATE + INTERVAL 2 MONTH)::DATE AS later FROM orders")
+@query("date_scalars", "SELECT o_orderkey, date_trunc('month', o_orderdate)::TIMESTAMP AS m, year(o_orderdate)::INTEGER AS y, quarter(o_orderdate)::INTEGER AS q, date_diff('day', DATE '1992-01-01', o_orderdate::DATE)::INTEGER AS d, (o_orderdate::DATE + INTERVAL 2 MONTH)::DATE::VARCHAR AS later FROM orders")
 def _(spark, sf):
     d = F.col("o_orderdate")
-    return table(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", d).cast("timestamp_ntz").alias("m"), F.year(d).alias("y"), F.quarter(d).alias("q"), F.datediff(d, F.lit("1992-01-01")).alias("d"), F.add_months(d.cast("date"), 2).alias("later"))
+    return table(spark, sf, "orders").select("o_orderkey", F.date_trunc("month", d).cast("timestamp_ntz").alias("m"), F.year(d).alias("y"), F.quarter(d).alias("q"), F.datediff(d, F.lit("1992-01-01")).alias("d"), F.add_months(d.cast("date"), 2).cast("string").alias("later"))
 
 
 @query("math_scalars", "SELECT l_orderkey, l_linenumber, round(ln(l_extendedprice), 6) AS l, round(pow(l_discount, 2), 6) AS p, round(l_extendedprice / nullif(l_discount, 0), 4) AS q, greatest(l_tax, l_discount) AS g, abs(l_discount - l_tax) AS a, round(exp(l_tax), 6) AS e FROM lineitem")

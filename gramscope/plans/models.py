@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..config import IdentifyConfig
 from ..functions.grams import byte_gram_counts, char_grams, key_hex, key_order, word_grams
-from ..sources.encodings import assume_utf8
+from ..sources.encodings import assume_utf8, decode_as
 
 
 def count_grams(grams: DataFrame, keys: list[str]) -> DataFrame:
@@ -84,7 +84,8 @@ def train(texts: DataFrame, cfg: IdentifyConfig = IdentifyConfig(), words: bool
         byte = prune(byte_counts(texts, "pair", cfg.max_n), cfg.keep_c, ["pair"], cfg.prob_base)
     word = None
     if words:
-        read = texts.select("pair", assume_utf8(F.col("bytes")).alias("text"))
+        text = assume_utf8(F.col("bytes")) if cfg.word_reading == "utf-8" else decode_as(F.col("bytes"), F.split("pair", "::")[1])
+        read = texts.select("pair", text.alias("text"))
         word = prune(word_counts(read, "pair", cfg.max_w), cfg.keep_w, ["pair"], cfg.prob_base, hex_order(F.col("gram")))
     return ModelSet(byte, word, cfg)
 

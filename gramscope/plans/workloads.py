@@ -554,6 +554,30 @@ def _(spark, sf_dir):
     return out
 
 
+@query("word_readings")
+def _(spark, sf_dir):
+    """Words read as UTF-8 against words read in the encoding that the byte score guesses."""
+    train, _ = splits.split(texts(spark, sf_dir))
+    tests = cut(test_fragments(spark, sf_dir, (100,)))
+    out = None
+    for reading in ("utf-8", "guessed"):
+        m = models.train(enc.encoded_docs(train).select("pair", "bytes"), IdentifyConfig(word_reading=reading))
+        found = confusions(tests, Scorer.collect(m), list(REPORTED), ("robust",))
+        row = evaluate.precision(found, ["measure"]).select(F.lit(reading).alias("reading"), "measure", "cn", "cwn", "tests")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@query("sink_partitioned_models", f"SELECT 'c' AS kind, pair, count(*) AS grams FROM ({BYTE_MODELS}) GROUP BY 2 UNION ALL SELECT 'w', pair, count(*) FROM ({WORD_MODELS}) GROUP BY 2")
+def _(spark, sf_dir):
+    """The model store, written by kind and pair and read back."""
+    from ..session import shared_folder
+
+    folder = shared_folder(spark, "models")
+    models.save(language_models(spark, sf_dir), folder)
+    return spark.read.parquet(folder).groupBy("kind", "pair").agg(F.count("*").alias("grams"))
+
+
 # --- pages and other corpora
 
 
@@ -709,3 +733,17 @@ def _(spark, sf_dir):
     both = a.join(b, (F.col("a.test_id") == F.col("b.test_id")) & (F.col("a.measure") < F.col("b.measure")))
     return both.groupBy(F.col("a.measure").alias("one"), F.col("b.measure").alias("other")).agg(r6(F.avg((F.col("a.best") == F.col("b.best")).cast("double"))).alias("agreement"))
 
+
+
+_DIRECTED = " UNION ALL ".join(f"SELECT test_id, pair, '{n}' AS measure, rank() OVER (PARTITION BY test_id ORDER BY {oracles.best_first(oracles.formula(n, 'robust', CFG.keep_c), n, 'robust').removesuffix(', pair')})::DOUBLE AS r FROM z" for n in MEASURES if n != "dl")
+
+
+@query("measure_spearman", f"{SCORED}, d AS ({_DIRECTED}) SELECT a.measure AS one, b.measure AS other, round(corr(a.r, b.r), 6) + 0.0 AS rho FROM d a JOIN d b ON a.test_id = b.test_id AND a.pair = b.pair AND a.measure < b.measure GROUP BY 1, 2")
+def _(spark, sf_dir):
+    """Rank correlation of the measures over the benchmark and the models, ranks within each text; the constant one is left out."""
+    wide = scores(byte_sums(spark, sf_dir), list(MEASURES), "robust", CFG)
+    long = wide.select("test_id", "pair", F.explode(F.array(*[F.struct(F.lit(n).alias("measure"), identify.directed(F.col(n), n, "robust").alias("d")) for n in MEASURES if n != "dl"])).alias("x")).select("test_id", "pair", "x.*")
+    ranked = long.withColumn("r", F.rank().over(Window.partitionBy("test_id", "measure").orderBy("d")).cast("double"))
+    a, b = ranked.alias("a"), ranked.alias("b")
+    both = a.join(b, (F.col("a.test_id") == F.col("b.test_id")) & (F.col("a.pair") == F.col("b.pair")) & (F.col("a.measure") < F.col("b.measure")))
+    return both.groupBy(F.col("a.measure").alias("one"), F.col("b.measure").alias("other")).agg(r6(F.corr("a.r", "b.r")).alias("rho"))

@@ -64,6 +64,19 @@ def decode_as(data: Column, enc: Column) -> Column:
     )
 
 
+_HALVES = str.maketrans(LOWER_HALF, UPPER_HALF)
+
+
+def read_as(data: bytes, encoding: str) -> str:
+    """What :func:`decode_as` gives, for one value in a kernel."""
+    if encoding == "utf-16le":
+        return data[: len(data) // 2 * 2].decode("utf-16-le", "replace")
+    if encoding in ("iso-8859-1", "font8"):
+        text = data.decode("latin-1")
+        return text if encoding == "iso-8859-1" else text.translate(_HALVES)
+    return data.decode("utf-8", "replace")
+
+
 def encode_with(text: Column, codec: str, errors: str = "replace") -> Column:
     """Bytes in any codec Python knows, for those the JVM functions don't offer."""
 
