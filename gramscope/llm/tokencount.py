@@ -15,14 +15,13 @@ from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .bpe import CACHE, PATTERN, VOCABULARY, Transducer, encoder
+from .bpe import CACHE, PATTERN, VOCABULARY, Transducer, encoder, finder
 from .common import id_and_text, read
 
-TABLE, TASK_TABLE = 65_536, 32_768
+TABLE, TASK_TABLE = 65_536, 16_384
 
 
 def _frequent(size: int):
@@ -32,8 +31,8 @@ def _frequent(size: int):
             for text in batch.column(0).to_pylist():
                 if text:
                     counts.update(text.split())
-                    if len(counts) > 16 * size:
-                        counts = Counter(dict(counts.most_common(4 * size)))
+                    if len(counts) > 8 * size:
+                        counts = Counter(dict(counts.most_common(2 * size)))
         top = counts.most_common(size)
         yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], ["w", "c"])
 
@@ -44,7 +43,7 @@ def frequent_pieces(docs: DataFrame, size: int = TABLE, task_size: int = TASK_TA
     """Up to ``size`` pieces to keep at hand: those of the most frequent words, each behind a blank."""
     words = docs.select("text").mapInArrow(_frequent(task_size), "w string, c long")
     top = words.where(F.length("w") < 64).groupBy("w").agg(F.sum("c").alias("c")).orderBy(F.desc("c"), "w").limit(size).collect()
-    find = regex.compile(pattern).findall
+    find = finder(pattern)
     return list(dict.fromkeys(p for r in top for p in find(" " + r["w"])))[:size]
 
 
@@ -77,7 +76,7 @@ def token_counts(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = P
     key = hash(frozenset(table.items())), vocabulary, pattern
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts, find = _WORKER.get(key), regex.compile(pattern).findall
+        counts, find = _WORKER.get(key), finder(pattern)
         if counts is None:  # one at a time, kept for the tasks to come
             _WORKER.clear()
             counts = _WORKER[key] = Counts(shared.value, encoder(vocabulary, pattern).transducer)
