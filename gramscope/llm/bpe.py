@@ -19,9 +19,10 @@ new ones are replaced.
 from __future__ import annotations
 
 import base64
+import re
+import struct
 from collections.abc import Iterable, Iterator
 from functools import lru_cache
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -33,8 +34,12 @@ from .common import id_and_text, read
 
 VOCABULARY = "/opt/tokenizers/byte_bpe_50k.tiktoken"
 PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
-CACHE = 300_000
-STATES = 150_000
+#: The same for texts of Latin-1 characters alone, with the classes written out: the standard engine is twice as fast.
+_L, _N, _S = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff", "0-9\xb2\xb3\xb9\xbc-\xbe", "\t\n\x0b\x0c\r \x85\xa0"
+LATIN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{_L}]+| ?[{_N}]+| ?[^{_S}{_L}{_N}]+|[{_S}]+(?![^{_S}])|[{_S}]+"
+CACHE = 500_000
+STATES = 4_000
+PAIRS = 1_000_000
 SCHEMA = "doc_id long, n_tokens int, tokens array<int>, roundtrip boolean"
 
 
@@ -55,6 +60,17 @@ def merge(ranks: dict[bytes, int], piece: bytes) -> list[int]:
     return [ranks[p] for p in parts]
 
 
+def last_merge(ranks: dict[bytes, int], token: bytes) -> tuple[int, int] | None:
+    """The two tokens that the last merge of a token joins; None for single bytes and for tokens no merges lead to."""
+    parts = [token[i : i + 1] for i in range(len(token))]
+    while len(parts) > 2:
+        best = min(range(len(parts) - 1), key=lambda i: ranks.get(parts[i] + parts[i + 1], 1 << 60))
+        if parts[best] + parts[best + 1] not in ranks:
+            return None
+        parts[best : best + 2] = [parts[best] + parts[best + 1]]
+    return (ranks[parts[0]], ranks[parts[1]]) if len(parts) == 2 else None
+
+
 class Transducer:
     """The transducer of a vocabulary. State 0 is the start of a piece.
 
@@ -77,24 +93,51 @@ class Transducer:
                     self.token.append(None)
                 node = nxt
             self.token[node] = r
-        self.pairs: dict[tuple[int | None, int], bool] = {}
-        self.reset()
-
-    def reset(self) -> None:
+        self.size = {r: len(t) for t, r in ranks.items()}
+        self.shorter = {r: next((ranks[t[:k]] for k in range(len(t) - 1, 0, -1) if t[:k] in ranks), None) for t, r in ranks.items()}
+        self.split = {t: r for t, r in ((t, last_merge(ranks, b)) for b, t in ranks.items()) if r}
+        self.joined = {pair: t for t, pair in self.split.items()}
+        self.pairs: dict[int, bool] = {}
         start = ((0, (), None),)
         self.states, self.number = [start], {start: 0}
         self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
-        if len(self.pairs) > 4 * self.max_states:
-            self.pairs.clear()
 
     def follows(self, before: int | None, token: int) -> bool:
-        key = before, token
+        """Whether the two tokens side by side stay as they are.
+
+        They don't if a part at the end of the first and one at the beginning of the second join into a token before the
+        merges that made these parts would have happened. The parts are undone from the latest merge back.
+        """
+        if before is None:
+            return token in self.split or len(self.bytes[token]) == 1
+        key = before << 32 | token
         ok = self.pairs.get(key)
         if ok is None:
-            if before is None:
-                ok = merge(self.ranks, self.bytes[token]) == [token]
-            else:
-                ok = merge(self.ranks, self.bytes[before] + self.bytes[token]) == [before, token]
+            a, b, limit, joined, split = before, token, 1 << 60, self.joined, self.split
+            ok = True
+            while True:
+                if joined.get((a, b), limit) < limit:
+                    ok = False
+                    break
+                # undo the later of the two last merges; at equal parts the one on the right
+                if a > b:
+                    parts = split.get(a)
+                    if parts:
+                        limit, a = a, parts[1]
+                    else:
+                        parts = split.get(b)
+                        if not parts:
+                            break
+                        limit, b = b + 1, parts[0]
+                else:
+                    parts = split.get(b)
+                    if parts:
+                        limit, b = b + 1, parts[0]
+                    else:
+                        parts = split.get(a)
+                        if not parts:
+                            break
+                        limit, a = a, parts[1]
             self.pairs[key] = ok
         return ok
 
@@ -129,14 +172,56 @@ class Transducer:
         self.moves[state << 8 | byte] = out = n, shared
         return out
 
+    def simulate(self, piece: bytes) -> tuple[int, ...]:
+        """The same without states: the longest token that may follow is taken; where none leads on, the last is taken back.
+
+        Only one sequence of tokens follows one another from start to end, so the search finds what the states would emit.
+        """
+        n, children, token, pairs, shorter, size = len(piece), self.children, self.token, self.pairs, self.shorter, self.size
+        if len(pairs) > PAIRS:
+            pairs.clear()
+        closed, out, at, t = set(), [], 0, None
+        while at < n:
+            if t is None:
+                node = 0
+                for i in range(at, n):
+                    node = children[node].get(piece[i])
+                    if node is None:
+                        break
+                    if token[node] is not None:
+                        t = token[node]
+            before = out[-1] if out else None
+            while t is not None:
+                if at + size[t] not in closed:
+                    ok = None if before is None else pairs.get(before << 32 | t)
+                    if self.follows(before, t) if ok is None else ok:
+                        break
+                t = shorter[t]
+            if t is None:  # nothing leads on from here
+                closed.add(at)
+                back = out.pop()
+                at -= size[back]
+                t = shorter[back]
+                while t is None:
+                    closed.add(at)
+                    back = out.pop()
+                    at -= size[back]
+                    t = shorter[back]
+            else:
+                out.append(t)
+                at += size[t]
+                t = None
+        return tuple(out)
+
     def encode(self, piece: bytes) -> tuple[int, ...]:
-        """The tokens of one piece of text."""
-        if len(self.states) > self.max_states:
-            self.reset()
+        """The tokens of one piece of text. When there are ``max_states`` states no more are made: pieces that need others
+        are simulated."""
         state, out, get = 0, [], self.moves.get
         for b in piece:
             move = get(state << 8 | b)
             if move is None:
+                if len(self.states) >= self.max_states:
+                    return self.simulate(piece)
                 move = self.step(state, b)
             state, sure = move
             if sure:
@@ -144,24 +229,46 @@ class Transducer:
         return (*out, *self.states[state][-1][1])
 
 
+def finder(pattern: str = PATTERN):
+    """The function that splits a text into pieces."""
+    general = regex.compile(pattern).findall
+    if pattern != PATTERN:
+        return general
+    latin = re.compile(LATIN).findall
+
+    def find(text: str) -> list[str]:
+        if not text.isascii():
+            try:
+                text.encode("latin-1")
+            except UnicodeEncodeError:
+                return general(text)
+        return latin(text)
+
+    return find
+
+
 class Encoder(dict):
-    """Piece -> tokens; misses go through the transducer. :meth:`trim` empties it beyond ``limit`` pieces."""
+    """Piece -> its tokens as packed 32-bit integers; misses go through the transducer. :meth:`trim` empties it beyond
+    ``limit`` pieces."""
 
     def __init__(self, ranks: dict[bytes, int], pattern: str = PATTERN, limit: int = CACHE):
         super().__init__()
-        self.transducer, self.find, self.limit = Transducer(ranks), regex.compile(pattern).findall, limit
+        self.transducer, self.find, self.limit = Transducer(ranks), finder(pattern), limit
 
-    def __missing__(self, piece: str) -> tuple[int, ...]:
+    def __missing__(self, piece: str) -> bytes:
         out = self.transducer.encode(piece.encode("utf-8", "surrogatepass"))
-        self[piece] = out
+        self[piece] = out = struct.pack(f"={len(out)}i", *out)
         return out
 
     def trim(self) -> None:
         if len(self) > self.limit:
             self.clear()
 
+    def packed(self, text: str) -> bytes:
+        return b"".join(map(self.__getitem__, self.find(text)))
+
     def encode(self, text: str) -> list[int]:
-        return list(chain.from_iterable(map(self.__getitem__, self.find(text))))
+        return np.frombuffer(self.packed(text), np.int32).tolist()
 
 
 @lru_cache(2)
@@ -193,6 +300,8 @@ class StreamDecoder:
 
     def __init__(self, token_bytes: dict[int, bytes]):
         self.token_bytes, self.pending = token_bytes, b""
+        if token_bytes and len(token_bytes) == max(token_bytes) + 1:  # without gaps a list is faster
+            self.token_bytes = [token_bytes[i] for i in range(len(token_bytes))]
 
     def feed(self, tokens: Iterable[int]) -> str:
         data = self.pending + b"".join(map(self.token_bytes.__getitem__, tokens))
@@ -205,11 +314,13 @@ class StreamDecoder:
         return data.decode("utf-8", "replace")
 
 
-def _arrays(rows: list[list[int] | None]) -> pa.Array:
-    flat = np.fromiter(chain.from_iterable(r for r in rows if r), np.int32)
-    ends = np.cumsum([0, *(len(r) if r else 0 for r in rows)])
-    out = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(flat), mask=pa.array([r is None for r in rows]))
-    return out
+def _arrays(rows: list[bytes | None]) -> tuple[pa.Array, pa.Array]:
+    """Packed tokens as arrays, and how many there are."""
+    none, size = np.array([r is None for r in rows], bool), np.array([len(r) // 4 if r else 0 for r in rows], np.int32)
+    ends = np.zeros(len(rows) + 1, np.int32)
+    np.cumsum(size, out=ends[1:])
+    flat = np.frombuffer(b"".join(r for r in rows if r), np.int32)
+    return pa.ListArray.from_arrays(pa.array(ends), pa.array(flat), mask=pa.array(none)), pa.array(size, mask=none)
 
 
 def encode(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = PATTERN) -> DataFrame:
@@ -225,11 +336,11 @@ def encode(docs: DataFrame, vocabulary: str = VOCABULARY, pattern: str = PATTERN
                 rows, same = [], []
                 for t in texts:
                     coder.trim()
-                    ids = None if t is None else coder.encode(t)
+                    ids = None if t is None else coder.packed(t)
                     rows.append(ids)
-                    same.append(None if ids is None else decoder.feed(ids) + decoder.finish() == t)
-                counts = pa.array([None if r is None else len(r) for r in rows], pa.int32())
-                yield pa.RecordBatch.from_arrays([batch.column(0), counts, _arrays(rows), pa.array(same, pa.bool_())], ["doc_id", "n_tokens", "tokens", "roundtrip"])
+                    same.append(None if ids is None else decoder.feed(np.frombuffer(ids, np.int32).tolist()) + decoder.finish() == t)
+                arrays, counts = _arrays(rows)
+                yield pa.RecordBatch.from_arrays([batch.column(0), counts, arrays, pa.array(same, pa.bool_())], ["doc_id", "n_tokens", "tokens", "roundtrip"])
 
     return id_and_text(docs).mapInArrow(kernel, SCHEMA)
 
@@ -253,8 +364,8 @@ def with_tokens(docs: DataFrame, text_col: str = "text", vocabulary: str = VOCAB
         coder, rows = encoder(vocabulary, pattern), []
         for t in texts.to_pylist():
             coder.trim()
-            rows.append(None if t is None else coder.encode(t))
-        return _arrays(rows)
+            rows.append(None if t is None else coder.packed(t))
+        return _arrays(rows)[0]
 
     out = docs.withColumn("tokens", F.arrow_udf(run, "array<int>")(F.col(text_col).cast("string")))
     return out.withColumn("n_tokens", F.when(F.col("tokens").isNotNull(), F.size("tokens")))
