@@ -66,7 +66,7 @@ def pruned(keys: np.ndarray, counts: np.ndarray, keep: int, base: str = "retaine
     return k, c, np.arange(1, len(k) + 1, dtype=float)
 
 
-def test_totals(p: np.ndarray) -> dict[str, float]:
+def probe_totals(p: np.ndarray) -> dict[str, float]:
     lp = np.log(p)
     return {"n": float(len(p)), "s": p.sum(), "k": lp.sum(), "h": (p * lp).sum()}
 
@@ -99,7 +99,7 @@ class Scorer:
             return None
         at = np.minimum(np.searchsorted(self.keys, k), len(self.keys) - 1)
         hit = self.keys[at] == k if len(self.keys) else np.zeros(len(k), bool)
-        return self.byte.sums(at[hit], p[hit], r[hit]), test_totals(p)
+        return self.byte.sums(at[hit], p[hit], r[hit]), probe_totals(p)
 
     def word_sums(self, text: str) -> tuple[dict[str, np.ndarray], dict[str, float]] | None:
         counter = word_counter(text, self.cfg.max_w)
@@ -111,7 +111,7 @@ class Scorer:
         grams, p = grams[: self.cfg.keep_w], p[: self.cfg.keep_w]
         rows = [(self.number[g], i) for i, g in enumerate(grams) if g in self.number]
         at, i = np.array([x for x, _ in rows], int), np.array([x for _, x in rows], int)
-        return self.word.sums(at, p[i], i + 1.0), test_totals(p)
+        return self.word.sums(at, p[i], i + 1.0), probe_totals(p)
 
     def values(self, got: tuple[dict, dict], name: str, preset: str, keep: int, table: Table) -> np.ndarray:
         return np.broadcast_to(np.asarray(value(name, preset, got[0], got[1], table.totals, self.cfg.floor, keep), float), (len(self.pairs),))

@@ -213,7 +213,7 @@ def test_streams_equal_batch(spark, docs, trained):
 
 
 def test_late_rows_are_dropped(spark, tmp_path):
-    for i, (ts, n) in enumerate([("2024-01-01 00:01:00", 1), ("2024-01-01 02:00:00", 2), ("2024-01-01 00:02:00", 3), ("2024-01-01 05:00:00", 4)]):
+    for i, (ts, n) in enumerate([("2024-01-01 00:01:00", 1), ("2024-01-01 02:00:00", 2), ("2024-01-01 02:01:00", 5), ("2024-01-01 00:02:00", 3), ("2024-01-01 05:00:00", 4)]):
         spark.createDataFrame([(ts, "view", n)], "ts string, event_type string, event_id int").withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.mode("append").parquet(str(tmp_path / "e"))
         import time
 
@@ -221,4 +221,4 @@ def test_late_rows_are_dropped(spark, tmp_path):
     schema = "ts timestamp, event_type string, event_id int"
     source = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "e"))
     got = streams.run(streams.windowed(source, "1 hour")).collect()
-    assert sorted((r.start.hour, r.n) for r in got) == [(0, 1), (2, 1)]
+    assert sorted((r.start.hour, r.n) for r in got) == [(0, 1), (2, 2)]

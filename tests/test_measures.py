@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gramscope.config import IdentifyConfig
-from gramscope.functions.kernel import Table, test_totals
+from gramscope.functions.kernel import Table, probe_totals
 from gramscope.plans.identify import accumulate
 from gramscope.plans.measures import MEASURES, best_is_max, score_reference, scores, value
 
@@ -35,7 +35,7 @@ def kernel_value(p, q, name, preset):
     mine = sorted(p)
     shared = [g for g in mine if g in q]
     x = table.sums(np.array([grams.index(g) for g in shared], int), np.array([p[g][0] for g in shared]), np.array([float(p[g][1]) for g in shared]))
-    return float(np.broadcast_to(value(name, preset, x, test_totals(np.array([p[g][0] for g in mine])), table.totals, FLOOR, KEEP), 1)[0])
+    return float(np.broadcast_to(value(name, preset, x, probe_totals(np.array([p[g][0] for g in mine])), table.totals, FLOOR, KEEP), 1)[0])
 
 
 def model(rng, n, vocabulary):
