@@ -12,7 +12,8 @@ Sparse sites thus stay near the global rate, and a bad host alone condemns no cl
 Sites: of pages the URL's host and first path segment; of documents, which have no URL, the source and the language.
 
 Defined results: null and empty texts have neither tokens nor form, and get the models' base rates. Null sites are one
-site of their own. Without labels, or with labels of one class only, a model gives that class's smoothed share to all.
+site of their own. Without labels, or with labels of one class only, a model gives that class's smoothed share to all;
+with no labels at all that is one half, and all documents are kept.
 Rows that repeat are rows of their own; labels that repeat count once, conflicting ones as the larger. A null doc_id is
 scored, never labelled. Extra columns are ignored.
 """
@@ -224,7 +225,7 @@ def classify(docs: DataFrame, labels: DataFrame, host: Column, path: Column, tex
     """(doc_id, host, path, quality, toxicity, keep) of every document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), host.cast("string").alias("host"), path.cast("string").alias("path"))
     scored = cut(docs.mapInArrow(_score(train(docs, labels, sample)), SCORED))
-    return posteriors(scored).withColumn("keep", (F.col("quality") >= KEEP_QUALITY) & (F.col("toxicity") < KEEP_TOXIC))
+    return posteriors(scored).withColumn("keep", (F.col("quality") >= KEEP_QUALITY - 1e-9) & (F.col("toxicity") <= KEEP_TOXIC + 1e-9))
 
 
 def page_site(url: str = "url") -> tuple[Column, Column]:
