@@ -147,6 +147,46 @@ class Scorer:
         return [(int(short[i]), float(total[i])) for i in order]
 
 
+    def answers(self, rows: list[tuple[str, int, bytes | None]], names: list[str], presets: tuple[str, ...], grid: list[tuple[float, int]]) -> Iterator[tuple]:
+        """(size, pair, measure, preset, a, t, answer by bytes, answer with words, whether the truth was in the shortlist) of every
+        (pair, size, bytes) and setting: sums text by text, all measures and choices for the batch at once."""
+        byte = [self.byte_sums(data) if data else None for *_, data in rows]
+        some = [i for i, got in enumerate(byte) if got is not None]
+        for i, got in enumerate(byte):
+            if got is None:
+                yield from ((rows[i][1], rows[i][0], name, preset, a, t, None, None, False) for name in names for preset in presets for a, t in grid)
+        if not some:
+            return
+        guessed = self.cfg.word_reading == "guessed"
+        text = None if guessed or self.word is None else [self.word_sums(rows[i][2].decode("utf-8", "replace")) for i in some]
+        stacked, at, m = _stack([byte[i] for i in some]), np.arange(len(some)), len(self.pairs)
+        for name in names:
+            for preset in presets:
+                sign = 1.0 if best_is_max(name, preset) else -1.0
+                c = np.broadcast_to(value(name, preset, *stacked, self.byte.totals, self.cfg.floor, self.cfg.keep_c), (len(some), m))
+                order = np.argsort(-np.where(np.isnan(c), -np.inf, sign * c), axis=1, kind="stable")
+                alone = order[:, 0]
+                if guessed and self.word is not None:
+                    text = [self.word_sums(read_as(rows[i][2], self.pairs[k].partition("::")[2])) for i, k in zip(some, alone)]
+                w = np.zeros((len(some), m))
+                if text is not None and any(text):
+                    have = [i for i, x in enumerate(text) if x]
+                    w[have] = np.nan_to_num(np.broadcast_to(value(name, preset, *_stack([text[i] for i in have]), self.word.totals, self.cfg.floor, self.cfg.keep_w), (len(have), m)), nan=0.0)
+                for a, t in grid:
+                    short = np.sort(order[:, :t], axis=1)
+                    score = sign * (np.take_along_axis(c, short, 1) + a * np.take_along_axis(w, short, 1))
+                    best = short[at, np.argmax(np.where(np.isnan(score), -np.inf, score), axis=1)]
+                    for i, one, two, near in zip(some, alone, best, short):
+                        pair, size, _ = rows[i]
+                        yield size, pair, name, preset, a, t, self.pairs[one], self.pairs[two], any(self.pairs[k] == pair for k in near)
+
+
+def _stack(got: list[tuple[dict, dict]]) -> tuple[dict[str, np.ndarray], dict[str, np.ndarray]]:
+    """Sums and totals of several texts as arrays, texts down."""
+    return {k: np.stack([x[k] for x, _ in got]) for k in got[0][0]}, {k: np.array([[t[k]] for _, t in got]) for k in got[0][1]}
+
+
+BATCH = 256
 RESULT = "best_pair string, lang string, enc string, score double, margin double, status string"
 
 
@@ -204,20 +244,10 @@ def confusions(fragments: DataFrame, scorer: Scorer, names: list[str] | None = N
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         s, total = shared.value, {}
         for batch in batches:
-            for pair, size, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()):
-                got = s.byte_sums(data) if data else None
-                text = s.word_sums(data.decode("utf-8", "replace")) if got and s.word is not None and cfg.word_reading == "utf-8" else None
-                for name in names:
-                    for preset in presets:
-                        c = s.values(got, name, preset, cfg.keep_c, s.byte) if got else None
-                        if got and s.word is not None and cfg.word_reading == "guessed":
-                            text = s.word_sums(s.read(data, c, name, preset))
-                        w = s.values(text, name, preset, cfg.keep_w, s.word) if text else None
-                        alone = s.pairs[s.choose(c, None, name, preset, 0.0, 1)[0][0]] if got else None
-                        for a, t in grid:
-                            best = s.choose(c, w, name, preset, a, t) if got else []
-                            key = size, pair, name, preset, a, t, alone, s.pairs[best[0][0]] if best else None, any(s.pairs[i] == pair for i, _ in best)
-                            total[key] = total.get(key, 0) + 1
+            rows = list(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2).to_pylist()))
+            for start in range(0, len(rows), BATCH):
+                for key in s.answers(rows[start : start + BATCH], names, presets, grid):
+                    total[key] = total.get(key, 0) + 1
         cols = list(zip(*((*k, n) for k, n in total.items()))) or [()] * 10
         kinds = (pa.int32(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.int32(), pa.string(), pa.string(), pa.bool_(), pa.int64())
         yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], ["size", "pair", "measure", "preset", "a", "t", "cn", "cwn", "short", "n"])
