@@ -30,8 +30,9 @@ from pyspark.sql import functions as F
 
 from .common import chunks, cut, read, token_hashes
 
-SAMPLE, TOKENS, RIDGE = 8000, 256, 1.0
+SAMPLE, TOKENS, RIDGE = 12_000, 512, 0.2
 PRIOR_MIN, PRIOR_MAX = 2.0, 10_000.0
+LEAST_RATIO = 16.0
 FORM = 8
 KEEP_QUALITY, KEEP_TOXIC = 0.5, 0.5
 SCORED = "doc_id long, host string, path string, q double, t double"
@@ -95,7 +96,7 @@ def fit(doc: np.ndarray, hashes: np.ndarray, shape: np.ndarray, y: np.ndarray, n
 
     ratio = 2 * (entropy(good, has - good) + entropy(pos - good, n - has - (pos - good)) - entropy(np.array(float(pos)), np.array(float(n - pos))))
     best = np.sort(np.argsort(-np.where(has >= 3, ratio, 0), kind="stable")[:n_tokens])
-    best = best[(has[best] >= 3) & (ratio[best] > 20)]
+    best = best[(has[best] >= 3) & (ratio[best] > LEAST_RATIO)]
     column = np.full(len(vocabulary), -1)
     column[best] = np.arange(len(best))
     x = np.zeros((n, len(best) + FORM + 1))
