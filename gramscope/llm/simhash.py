@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from .common import chunks, cut, id_and_text, mix, read, token_hashes
 
-RADIUS, CHECK_RADIUS = 10, 18
+RADIUS, CHECK_RADIUS = 11, 18
 PARTS = (3, 4, 5, 6)
 MAX_WIDTH = 22
 #: Cost of a probe row that goes through the shuffle, in candidate comparisons of a vectorised kernel.
@@ -315,8 +315,10 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = C
 def without_near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
     """docs with one document of each group, with all columns."""
     drop = near_duplicates(docs, radius, check_radius).where("NOT keep").select(F.col("doc_id").alias("__drop"))
-    again = docs.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__again"))
+    again = cut(docs.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__again")))
     kept = docs.join(drop, docs.doc_id == drop["__drop"], "left_anti")
+    if again.isEmpty():  # the usual case: no text goes through a second shuffle
+        return kept
     twice = kept.join(again, kept.doc_id == again["__again"], "left_semi").dropDuplicates(["doc_id"])
     return kept.join(again, kept.doc_id == again["__again"], "left_anti").unionByName(twice)
 
