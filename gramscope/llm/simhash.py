@@ -33,10 +33,11 @@ from pyspark.sql import functions as F
 from .common import chunks, cut, id_and_text, mix, read, token_hashes
 
 RADIUS, CHECK_RADIUS = 11, 18
-PARTS = (3, 4, 5, 6)
-MAX_WIDTH = 22
-#: Cost of a probe row that goes through the shuffle, in candidate comparisons of a vectorised kernel.
-ROW_COST = 300.0
+PARTS = (3, 4)
+#: Cost of a probe row that goes through the shuffle, in candidate comparisons of the block kernel (about 3 us against 3 ns).
+ROW_COST = 1000.0
+#: Rows of a block of comparisons.
+SIDE = 512
 CODES = "doc_id long, f1 long, f2 long"
 
 
@@ -215,16 +216,9 @@ def _probes(parts: list[tuple[list[int], int]]):
     return kernel
 
 
-def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int, block: int = 1 << 21):
+def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int, block: int = 1 << 19):
     limit = np.array([t for _, t in parts], np.int64)
 
-    def close(i: np.ndarray, j: np.ndarray, cols) -> np.ndarray:
-        _, far, _, f1, f2 = cols
-        near = np.bitwise_count(f1[i] ^ f1[j]) <= radius
-        i, j = i[near], j[near]
-        near = np.bitwise_count(f2[i] ^ f2[j]) <= check_radius
-        return np.stack([i[near], j[near]])
-
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [b for b in batches if b.num_rows]
         if not held:
@@ -233,40 +227,40 @@ def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int,
         key, far, ids, f1, f2 = (table.column(c).to_numpy() for c in range(5))
         del held, table
         order = np.lexsort((far, key))
-        key, far, ids, f1, f2 = key[order], far[order], ids[order], f1[order].view(np.uint64), f2[order].view(np.uint64)
-        cols = (key, far, ids, f1, f2)
-        end = np.searchsorted(key, key, side="right")
-        t = limit[key >> 32]
-        # rows of a key are ordered by their distance; partner j > i counts if far_i + far_j <= t
+        key, far, ids, f1, f2 = key[order], far[order].astype(np.int64), ids[order], f1[order].view(np.uint64), f2[order].view(np.uint64)
+        # rows of a key stand in order of their distance r; a row meets those after it up to distance t - r
+        reach = limit[key >> 32] - far
+        upto = np.searchsorted(key * 64 + far, key * 64 + np.minimum(reach, 63), side="right")
         out: list[np.ndarray] = []
-        for r in range(int(far.max(initial=0)) + 1):
-            # rows at distance r may meet rows up to distance t - r
-            at = np.flatnonzero(far == r)
-            if not len(at):
+
+        def check(i: np.ndarray, j: np.ndarray) -> None:
+            near = np.bitwise_count(f2[i] ^ f2[j]) <= check_radius
+            i, j = ids[i[near]], ids[j[near]]
+            out.append(np.stack([np.minimum(i, j), np.maximum(i, j)], axis=1))
+            if len(out) > 256:
+                out[:] = [np.unique(np.concatenate(out), axis=0)]
+
+        # stretches of rows with the same reach in the same key are compared as blocks, row against all it may meet
+        edge = np.flatnonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (far[1:] != far[:-1])]))
+        for s, e in zip(edge.tolist(), [*edge[1:].tolist(), len(key)]):
+            end = int(upto[s])
+            if end <= s + 1:
                 continue
-            group = key[at]
-            upto = np.searchsorted(key * 8 + far, group * 8 + np.minimum(t[at] - r, 7), side="right")
-            upto = np.minimum(upto, end[at])
-            size = np.maximum(upto - at - 1, 0)
-            pos = np.concatenate([[0], np.cumsum(size)])
-            a = 0
-            while a < len(at):
-                b = max(a + 1, int(np.searchsorted(pos, pos[a] + block, side="right")) - 1)
-                if b == a + 1 and size[a] > block:
-                    for s in range(at[a] + 1, upto[a], block):
-                        j = np.arange(s, min(s + block, upto[a]))
-                        out.append(close(np.full(len(j), at[a]), j, cols))
-                else:
-                    i = np.repeat(at[a:b], size[a:b])
-                    j = i + 1 + np.arange(len(i)) - np.repeat(pos[a:b] - pos[a], size[a:b])
-                    out.append(close(i, j, cols))
-                a = b
-                if len(out) > 64:
-                    out = [np.concatenate(out, axis=1)]
+            for a in range(s, e, SIDE):
+                b = min(a + SIDE, e)
+                wide = max(1, block // (b - a))
+                for c in range(a + 1, end, wide):
+                    d = min(c + wide, end)
+                    i, j = np.nonzero(np.bitwise_count(f1[a:b, None] ^ f1[None, c:d]) <= radius)
+                    i, j = i + a, j + c
+                    if c < b:  # each pair once
+                        later = j > i
+                        i, j = i[later], j[later]
+                    if len(i):
+                        check(i, j)
         if out:
-            i, j = np.concatenate(out, axis=1)
-            u, v = np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])
-            got = np.unique(np.stack([u, v], axis=1), axis=0) if len(u) else np.zeros((0, 2), np.int64)
+            got = np.unique(np.concatenate(out), axis=0)
+            got = got[got[:, 0] != got[:, 1]]
             yield pa.RecordBatch.from_arrays([pa.array(got[:, 0]), pa.array(got[:, 1])], ["u", "v"])
 
     return kernel
