@@ -246,9 +246,11 @@ def _sims(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scores(byte_sums(spark, sf_dir), ["mce"], "robust", CFG).withColumnRenamed("mce", "sim_c")
 
 
-@query("shortlist_top2", f"{_CN} SELECT test_id, pair, pos, round(sim_c, 6) AS sim_c FROM s WHERE pos <= 2")
-def _(spark, sf_dir):
-    return identify.shortlist(_sims(spark, sf_dir), IdentifyConfig(t=2)).select("test_id", "pair", "pos", F.round("sim_c", 6).alias("sim_c"))
+for _t in (2, 5):
+
+    @query(f"shortlist_top{_t}", f"{_CN} SELECT test_id, pair, pos, round(sim_c, 6) AS sim_c FROM s WHERE pos <= {_t}")
+    def _(spark, sf_dir, t=_t):
+        return identify.shortlist(_sims(spark, sf_dir), IdentifyConfig(t=t)).select("test_id", "pair", "pos", F.round("sim_c", 6).alias("sim_c"))
 
 
 def _combined_sql(tail: str) -> str:
@@ -372,6 +374,17 @@ def _(spark, sf_dir):
     return precisions(spark, sf_dir).select("preset", "measure", "size", "cwn", "hit", "tests")
 
 
+@query("precision_by_size")
+def _(spark, sf_dir):
+    """Precision of the default measure by size, without and with words."""
+    return precisions(spark, sf_dir).where("preset = 'robust' AND measure = 'mce'").select("size", "cn", "cwn", "hit", "tests")
+
+
+@query("confusions")
+def _(spark, sf_dir):
+    return all_confusions(spark, sf_dir)
+
+
 @query("precision_table")
 def _(spark, sf_dir):
     """Sizes down, the reported measures across, without and with words, in the preset that is nearest to the printed sums."""
