@@ -216,8 +216,28 @@ def _probes(parts: list[tuple[list[int], int]]):
     return kernel
 
 
-def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int, block: int = 1 << 19):
-    limit = np.array([t for _, t in parts], np.int64)
+def _forest(pairs: np.ndarray) -> np.ndarray:
+    """As few pairs that connect what the given ones connect: each document with the smallest of its component."""
+    nodes, at = np.unique(pairs, return_inverse=True)
+    a, b = at.reshape(-1, 2).T
+    label = np.arange(len(nodes))
+    while True:
+        least = np.minimum(label[a], label[b])
+        new = label.copy()
+        np.minimum.at(new, a, least)
+        np.minimum.at(new, b, least)
+        np.minimum.at(new, label[a], least)
+        np.minimum.at(new, label[b], least)
+        new = new[new]
+        if np.array_equal(new, label):
+            break
+        label = new
+    hung = label != np.arange(len(nodes))
+    return np.stack([nodes[label[hung]], nodes[hung]], axis=1)
+
+
+def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int, block: int = 1 << 19, forest: bool = False):
+    limit, reduced = np.array([t for _, t in parts], np.int64), _forest if forest else lambda pairs: np.unique(pairs, axis=0)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = [b for b in batches if b.num_rows]
@@ -238,7 +258,7 @@ def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int,
             i, j = ids[i[near]], ids[j[near]]
             out.append(np.stack([np.minimum(i, j), np.maximum(i, j)], axis=1))
             if len(out) > 256:
-                out[:] = [np.unique(np.concatenate(out), axis=0)]
+                out[:] = [reduced(np.concatenate(out))]
 
         # stretches of rows with the same reach in the same key are compared as blocks, row against all it may meet
         edge = np.flatnonzero(np.concatenate([[True], (key[1:] != key[:-1]) | (far[1:] != far[:-1])]))
@@ -259,8 +279,8 @@ def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int,
                     if len(i):
                         check(i, j)
         if out:
-            got = np.unique(np.concatenate(out), axis=0)
-            got = got[got[:, 0] != got[:, 1]]
+            got = np.concatenate(out)
+            got = reduced(got[got[:, 0] != got[:, 1]])
             yield pa.RecordBatch.from_arrays([pa.array(got[:, 0]), pa.array(got[:, 1])], ["u", "v"])
 
     return kernel
@@ -270,11 +290,15 @@ def distinct_codes(codes: DataFrame) -> DataFrame:
     return codes.groupBy("f1", "f2").agg(F.min("doc_id").alias("doc_id")).select("doc_id", "f1", "f2")
 
 
-def near_pairs(codes: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
-    """(u, v), u < v, of the near duplicates among documents with distinct fingerprints."""
+def near_pairs(codes: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS, forest: bool = False) -> DataFrame:
+    """(u, v), u < v, of the near duplicates among documents with distinct fingerprints.
+
+    forest: of the pairs that a task has verified it gives only as many as connect the same documents, so that a group of
+    thousands doesn't become millions of pairs in the shuffle.
+    """
     parts = plan(codes, radius)
     probes = codes.mapInArrow(_probes(parts), "key long, far byte, doc_id long, f1 long, f2 long")
-    return probes.repartition("key").mapInArrow(_verify(parts, radius, check_radius), "u long, v long").distinct()
+    return probes.repartition("key").mapInArrow(_verify(parts, radius, check_radius, forest=forest), "u long, v long").distinct()
 
 
 def components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
@@ -299,7 +323,7 @@ def near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = C
     """(doc_id, group_id, group_size, keep) of every document that has a near duplicate."""
     codes = cut(fingerprints(docs).groupBy("doc_id").agg(F.min(F.struct("f1", "f2")).alias("f")).select("doc_id", "f.f1", "f.f2"))
     unique = cut(distinct_codes(codes))
-    roots = components(near_pairs(unique, radius, check_radius))
+    roots = components(near_pairs(unique, radius, check_radius, forest=True))
     lead = unique.join(roots, unique.doc_id == roots.node, "left").select("f1", "f2", F.coalesce("root", "doc_id").alias("lead"))
     member = codes.join(lead, ["f1", "f2"]).select("doc_id", "lead")
     size = member.groupBy("lead").agg(F.count("*").alias("group_size"), F.min("doc_id").alias("group_id")).where("group_size > 1")
