@@ -351,6 +351,37 @@ def test_rejects_repetition_keeps_prose(spark):
     assert [r.doc_id for r in repetition.without_repetitive(frame(spark, texts)).collect()] == [1, 2]
 
 
+def frequent_bytes(t, short, near, least):
+    b, covered = t.encode(), set()
+    for width, within in ((short, near), (least, len(b))):
+        for i in range(len(b) - width + 1):
+            at = [j for j in range(len(b) - width + 1) if b[j : j + width] == b[i : i + width]]
+            if any(i in at[k : k + 3] and at[k + 2] - at[k] <= within for k in range(len(at) - 2)):
+                covered.update(range(i, i + width))
+    return len(covered)
+
+
+@pytest.mark.parametrize("least", [7, 13, 14, 32])
+def test_frequent_bytes_against_brute_force(least, monkeypatch):
+    monkeypatch.setattr(repetition, "NEAR", 60)
+    rng = random.Random(least)
+    for _ in range(8):
+        texts = ["".join(rng.choice("abé") for _ in range(rng.randint(0, 30))) * rng.choice([1, 2, 3, 5]) + text(rng.randint(0, 12), rng) for _ in range(4)] + ["a" * 50, "of of of of of of of of", "", None]
+        assert repetition.measure_all(texts, least)[3].tolist() == [frequent_bytes(t or "", repetition.SHORT, 60, least) for t in texts]
+
+
+def test_rejects_stutters_and_keeps_a_sentence_said_twice(spark):
+    rng = random.Random(9)
+    stutter = lambda n, k: " ".join(" ".join([w] * k) for w in rng.sample(WORDS, n))
+    line = text(6, rng) + "\n"
+    repetitive = [stutter(9, 8), stutter(12, 9), stutter(7, 20), text(12, rng) + "\n" + stutter(10, 8) + "\n" + text(8, rng), text(5, rng) + "\n" + line * 8 + text(5, rng), "of of of of of of of of"]
+    assert all(280 <= len(t) <= 1100 for t in repetitive[:4])
+    sentence = text(9, rng) + ".\n"
+    clean = [sentence + text(4, rng) + "\n" + sentence, text(2000, rng), text(30, rng) + " " + stutter(1, 8), "", None]
+    kept = [r.keep for r in repetition.repetition(frame(spark, repetitive + clean)).orderBy("doc_id").collect()]
+    assert kept == [False] * len(repetitive) + [True] * len(clean)
+
+
 # --- 10
 
 
