@@ -1,6 +1,8 @@
 """Licence scans: one Aho-Corasick pass for identifier tags and notice phrases, then expressions.
 
-The automaton holds the notice phrases and the tag ``spdx-license-identifier:``. After a tag the rest of the line is
+The automaton holds the notice phrases, the usual spellings of the names of all listed licences and the tag
+``spdx-license-identifier:``. Of hits that lie in one another the longest counts. ``all rights reserved`` is a restricted
+finding, unless a notice or tag stands within ``NEAR`` characters, which then says what is granted. After a tag the rest of the line is
 an expression of AND, OR, WITH and brackets, which a shunting-yard parser brings into reverse Polish order; WITH binds
 tighter than AND, AND tighter than OR, as SPDX has it. The expression is permissive if some choice of its OR branches is.
 A document is ``permissive`` if all its findings are, ``restricted`` if one isn't, ``none`` without findings.
@@ -42,7 +44,55 @@ PHRASES = {
     "redistribution and use in source and binary forms, with or without modification": "bsd-3-clause",
     "this is free and unencumbered software released into the public domain": "unlicense",
 }
+RESERVED, RESERVED_ID, NEAR = "all rights reserved", "all-rights-reserved", 300
+#: Names of licences that come in versions, with the versions and the identifier without one, which stands for notices that give none.
+VERSIONED = {
+    "gpl": (["gnu general public license", "gnu gpl", "gpl"], ["2.0", "3.0"]),
+    "lgpl": (["gnu lesser general public license", "gnu library general public license", "gnu lgpl", "lgpl"], ["2.1", "3.0"]),
+    "agpl": (["gnu affero general public license", "gnu agpl", "agpl"], ["3.0"]),
+    "mpl": (["mozilla public license", "mpl"], ["2.0"]),
+    "epl": (["eclipse public license", "epl"], ["2.0"]),
+    "apache": (["apache license", "apache software license"], ["2.0"]),
+    "bsl": (["boost software license"], ["1.0"]),
+    "python": (["python software foundation license", "psf license", "python license"], ["2.0"]),
+    "artistic": (["artistic license"], ["2.0"]),
+    "cc-by": (["creative commons attribution", "cc by", "cc-by"], ["4.0"]),
+    "cc-by-sa": (["creative commons attribution-sharealike", "creative commons attribution-share alike", "cc by-sa", "cc-by-sa"], ["4.0"]),
+    "cc-by-nc": (["creative commons attribution-noncommercial", "creative commons attribution-non-commercial", "cc by-nc", "cc-by-nc"], ["4.0"]),
+    "cc-by-nc-sa": (["creative commons attribution-noncommercial-sharealike", "cc by-nc-sa", "cc-by-nc-sa"], ["4.0"]),
+    "cc-by-nd": (["creative commons attribution-noderivatives", "creative commons attribution-noderivs", "cc by-nd", "cc-by-nd"], ["4.0"]),
+    "cc0": (["creative commons zero", "cc0"], ["1.0"]),
+}
+#: Names that are common words elsewhere: notices only with "license" or after "under".
+NAMED = {
+    "mit": ["mit", "expat"],
+    "isc": ["isc"],
+    "zlib": ["zlib", "zlib/libpng"],
+    "postgresql": ["postgresql"],
+    "unlicense": ["unlicense"],
+    "0bsd": ["0bsd", "bsd zero clause", "zero-clause bsd"],
+    "bsd-2-clause": ["bsd 2-clause", "2-clause bsd", "simplified bsd", "freebsd"],
+    "bsd-3-clause": ["bsd 3-clause", "3-clause bsd", "new bsd", "modified bsd"],
+    "gpl": ["gpl"],
+    "lgpl": ["lgpl"],
+    "agpl": ["agpl"],
+}
+#: Sentences of licence texts.
+SENTENCES = {
+    "and/or distribute this software for any purpose with or without fee is hereby granted, provided that": "isc",
+    "and distribute this software for any purpose with or without fee is hereby granted, provided that": "isc",
+    "and/or distribute this software for any purpose with or without fee is hereby granted.": "0bsd",
+    "this software is provided 'as-is', without any express or implied warranty. in no event will the authors be held liable": "zlib",
+    "permission is hereby granted, free of charge, to any person or organization obtaining a copy": "bsl-1.0",
+    "and distribute this software and its documentation for any purpose, without fee, and without a written agreement is hereby granted": "postgresql",
+    "https://unlicense.org": "unlicense",
+    "http://unlicense.org": "unlicense",
+    "creativecommons.org/publicdomain/zero/1.0": "cc0-1.0",
+} | {f"creativecommons.org/licenses/{x}/4.0": f"cc-{x}-4.0" for x in ("by", "by-sa", "by-nc", "by-nc-sa", "by-nd")}
+LATER = ("+", " or later", " or any later version", ", or any later version", " or (at your option) any later version", ", or (at your option) any later version")
 SCHEMA = "doc_id long, licenses array<string>, verdict string, n_tags int"
+#: Every notice without "licen" has one of these.
+WORDS = ("rights", "purpose", "warranty", "permission", "commons", "cc0", "cc-by", "cc by", "0bsd", "gpl", "mpl", "epl", "apache-", "bsd-", "under", "bsl-", "python-", "artistic-")
 BINDING = {"or": 1, "and": 2, "with": 3}
 WORD = re.compile(r"\(|\)|[a-z0-9.+\-]+")
 
@@ -104,29 +154,85 @@ def evaluate(rpn: list[str]) -> bool | None:
     return stack[0][0]
 
 
+def notices() -> dict[str, str]:
+    """Usual notices in lower case and their licences; they count as whole words."""
+    out = dict(SENTENCES)
+    ids = PERMISSIVE | COPYLEFT
+    for family, (names, versions) in VERSIONED.items():
+        for name in names:
+            if "license" in name or "creative" in name:
+                out[name] = family
+            for version in versions:
+                base = f"{family}-{version}"
+                for v in {version, version.removesuffix(".0")}:
+                    fsf = [f" as published by the free software foundation{a}version {v}{b}" for a in ("; ", ", ", "; either ", ", either ") for b in ("", " of the license")]
+                    for spelt in [f"{name}{a}{v}" for a in (" ", ", ", " v", ", v", " v.", " version ", ", version ", "v", "-", " (version ", " - version ")] + [name + x for x in fsf if f"{base}-or-later" in ids]:
+                        out[spelt] = base
+                        if f"{base}-or-later" in ids:
+                            out |= {spelt + x: f"{base}-or-later" for x in LATER} | {f"{spelt} only": f"{base}-only"}
+    for name, spellings in NAMED.items():
+        for x in spellings:
+            out |= dict.fromkeys([f"{x} license", f"{x} licensed", f"{x}-licensed", f"license: {x}", f"licensed under {x}", f"licensed under the {x}", f"released under {x}", f"released under the {x}", f"distributed under the {x}", f"available under the {x}"], name)
+    out |= {"the unlicense": "unlicense", "0bsd": "0bsd"} | {x: x for x in ids if "-" in x}
+    return out | {k.replace("license", "licence"): v for k, v in out.items() if "license" in k and "/" not in k}
+
+
 def automaton() -> ahocorasick.Automaton:
+    """Values are (length, licence, whether it must be whole words)."""
     found = ahocorasick.Automaton()
+    for phrase, name in notices().items():
+        found.add_word(phrase, (len(phrase), name, True))
     for phrase, name in PHRASES.items():
-        found.add_word(phrase, name)
-    found.add_word(TAG, "")
+        found.add_word(phrase, (len(phrase), name, False))
+    found.add_word(RESERVED, (len(RESERVED), RESERVED_ID, True))
+    found.add_word(TAG, (len(TAG), "", False))
     found.make_automaton()
     return found
 
 
+def _whole(flat: str, start: int, end: int) -> bool:
+    """Whether words begin and end there; a version goes on after a point."""
+    if start and flat[start].isalnum() and (flat[start - 1].isalnum() or flat[start - 1] in "-_"):
+        return False
+    after = flat[end : end + 2]
+    return not (flat[end - 1].isalnum() and (after[:1].isalnum() or after[:1] in ("-", "_", ".") and after[1:].isalnum()))
+
+
+def hits(flat: str, found: ahocorasick.Automaton) -> list[str]:
+    """Licences of the notices in a text in lower case with single blanks."""
+    spans = []
+    for last, (length, name, whole) in found.iter(flat):
+        start, end = last + 1 - length, last + 1
+        if not whole or _whole(flat, start, end):
+            spans.append((start, -end, name))
+    out, reserved, granted, reach = [], [], [], -1
+    for start, end, name in sorted(spans):
+        if -end <= reach:
+            continue
+        reach = -end
+        if name == RESERVED_ID:
+            reserved.append((start, reach))
+            continue
+        granted.append((start, reach))
+        if name:
+            out.append(name)
+    if any(all(s > end + NEAR or e < start - NEAR for s, e in granted) for start, end in reserved):
+        out.append(RESERVED_ID)
+    return out
+
+
 def scan(text: str | None, found: ahocorasick.Automaton) -> tuple[list[str], str, int]:
     """(findings, verdict, number of tags) of a text."""
     if not text:
         return [], "none", 0
     lines = text.lower()
-    flat = " ".join(lines.split()) if "licen" in lines or "permission is" in lines or "public domain" in lines or "redistribution and" in lines else ""
     names, ok, tags = set(), True, 0
-    for _, name in found.iter(flat):
-        if name:
-            names.add(name)
-            ok = ok and permissive(name)
     if TAG in lines:
+        rest_of = []
         for line in lines.splitlines():
-            for rest in line.split(TAG)[1:]:
+            first, *rests = line.split(TAG)
+            rest_of.append(first)
+            for rest in rests:
                 tags += 1
                 expression = re.sub(r"\*/|-->|\s+$", "", rest).strip()
                 rpn = polish(expression)
@@ -137,6 +243,14 @@ def scan(text: str | None, found: ahocorasick.Automaton) -> tuple[list[str], str
                 else:
                     names.add(" ".join(expression.split()))
                     ok = ok and verdict
+                # identifiers in an expression, also a malformed one, are no notices besides
+                rest_of += [TAG, " ".join(w for w in rest.split() if w.strip("()") not in PERMISSIVE | COPYLEFT) if verdict is None else ""]
+            rest_of.append("\n")
+        lines = " ".join(rest_of)
+    flat = " ".join(lines.split()) if "licen" in lines or any(w in lines for w in WORDS) else ""
+    noticed = hits(flat, found)
+    names.update(noticed)
+    ok = ok and all(map(permissive, noticed))
     return sorted(names), "none" if not names else "permissive" if ok else "restricted", tags
 
 

@@ -318,6 +318,38 @@ def test_scan():
     assert licenses.scan("no terms", found) == ([], "none", 0)
 
 
+@pytest.mark.parametrize(
+    "notice, names, verdict",
+    [
+        ("Copyright 2020 A. B.\nAll  rights\nreserved.", ["all-rights-reserved"], "restricted"),
+        ("Copyright A. All rights reserved. Redistribution and use in source and binary forms, with or without modification, are permitted", ["bsd-3-clause"], "permissive"),
+        ("Released under the MIT License. " + "word " * 100 + "All rights reserved.", ["all-rights-reserved", "mit"], "restricted"),
+        ("# SPDX-License-Identifier: MIT OR GPL-2.0-only\n# All rights reserved.", ["mit or gpl-2.0-only"], "permissive"),
+        ("under the GNU General Public License v3", ["gpl-3.0"], "restricted"),
+        ("the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.", ["gpl-2.0-or-later"], "restricted"),
+        ("GNU Lesser General Public License version 2.1", ["lgpl-2.1"], "restricted"),
+        ("this part is Apache-2.0.", ["apache-2.0"], "permissive"),
+        ("Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above", ["isc"], "permissive"),
+        ("ISC Licence", ["isc"], "permissive"),
+        ("This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages", ["zlib"], "permissive"),
+        ("Boost Software License - Version 1.0 is the Boost Software License, Version 1.0", ["bsl-1.0"], "permissive"),
+        ("CC BY-NC-SA 4.0", ["cc-by-nc-sa-4.0"], "restricted"),
+        ("der Brief mit Lizenz, submit license forms", [], "none"),
+    ],
+)
+def test_usual_notices(notice, names, verdict):
+    assert licenses.scan(notice, licenses.automaton())[:2] == (names, verdict)
+
+
+def test_every_listed_licence_has_notices():
+    found = licenses.automaton()
+    for name in licenses.PERMISSIVE | licenses.COPYLEFT:
+        if "-" in name:
+            assert licenses.scan(f"x ({name.upper()}).", found)[0] == [name]
+        else:
+            assert licenses.scan(f"Licensed under the {name.upper()} license.", found)[0] == [name]
+
+
 # --- 9
 
 
