@@ -1,6 +1,7 @@
 """Secret scans: a character convolutional network over every candidate and its surroundings.
 
-Candidates are all runs of 12 or more letters, digits and ``_-+/.~`` that hold a digit, with up to two ``=`` behind.
+Candidates are all runs of 12 or more letters, digits and ``_-+/.~`` with a letter or digit, with up to two ``=`` behind,
+and what stands behind an assignment or a credential word, however short, with the signs that passwords have inside.
 The network sees 24 bytes before, the candidate and 8 bytes after; a candidate of more than 44 bytes is seen through
 overlapping windows, of which the highest score counts. It has byte embeddings with a mark for what is inside, one
 convolution, a maximum over the candidate and one over its surroundings, and two dense layers, all in numpy.
@@ -8,7 +9,7 @@ convolution, a maximum over the candidate and one over its surroundings, and two
 It is trained here, on labelled findings made by a seeded generator (credentials of many formats in assignments and
 in plain text; look-alikes such as hashes, identifiers, addresses, numbers and file names in the same settings).
 Scores are calibrated on findings held out (Platt), and for each kind of candidate the threshold is the highest that
-still finds ``recall`` of these. Training needs no corpus; its size is the parameter ``examples``.
+still finds ``recall`` of these; secrets that aren't even candidates count as missed. Training needs no corpus; its size is the parameter ``examples``.
 
 Defined results: null and empty texts have no findings. Each row, repeated or not, gets its own findings; a null doc_id
 stays null. Offsets count characters. Extra columns are ignored.
@@ -18,6 +19,7 @@ from __future__ import annotations
 
 import base64
 import random
+import re
 from collections.abc import Iterator
 from functools import lru_cache
 
@@ -31,14 +33,21 @@ from .common import chunks, id_and_text, read
 BEFORE, INSIDE, AFTER = 24, 44, 8
 WIDTH = BEFORE + INSIDE + AFTER
 EXAMPLES, RECALL, SEED = 6000, 0.98, 7
-KINDS = ("digits", "hex", "upper", "mixed")
+KINDS = ("digits", "hex", "upper", "mixed", "letters", "word", "short")
 SHORTEST = 12
 MASK = "[SECRET]"
 SCHEMA = "doc_id long, start int, length int, kind string, probability double"
 _IN = np.zeros(256, bool)
 _IN[list(b"abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789_-+/.~")] = True
-_DIGIT = np.zeros(256, bool)
-_DIGIT[list(b"0123456789")] = True
+_ALNUM_BYTE = np.zeros(256, bool)
+_ALNUM_BYTE[list(b"abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789")] = True
+_ALNUM_BYTE[128:] = True
+_LEAD = rb"""(?:=>|[=:]|(?i:password|passwd|passphrase|passcode|pwd|token|secret|key|pin|bearer|credentials?)(?:[ ]is)?[ ])[ \t]{0,3}["'`]?"""
+_LED = re.compile(_LEAD + rb"\Z")
+_SET = re.compile(
+    _LEAD + rb"""(?!//)"""
+    rb"""([A-Za-z0-9_\-+/.~!@#$%^*?\x80-\xff]+(?:&(?!\w+=)[A-Za-z0-9_\-+/.~!@#$%^*?\x80-\xff]+)*)"""
+)
 
 
 # --- candidates
@@ -52,19 +61,41 @@ def candidates(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     start, end = edge[::2], edge[1::2]
     long = end - start >= SHORTEST
     start, end = start[long], end[long]
-    if not len(start):
-        return start, end
-    # digits are rare: look for them only in the long runs
-    some = np.array([_DIGIT[data[s:e]].any() for s, e in zip(start, end)])
+    some = np.array([_ALNUM_BYTE[data[s:e]].any() for s, e in zip(start, end)], bool)
     start, end = start[some], end[some]
     for _ in range(2):
-        pad = (end < len(data)) & (data[np.minimum(end, len(data) - 1)] == 61)
+        pad = (end < len(data)) & (data[np.minimum(end, len(data) - 1)] == 61) if len(end) else np.zeros(0, bool)
         end = end + pad
-    return start, end
-
-
-def kind(candidate: bytes) -> int:
-    body = candidate.rstrip(b"=")
+    given = [span for m in _SET.finditer(data.tobytes()) if (span := _value(m))]
+    if not given:
+        return start, end
+    # of candidates that overlap the one that begins first stays, and reaches as far as any of them
+    start, end = np.concatenate([start, [a for a, _ in given]]), np.concatenate([end, [b for _, b in given]])
+    order = np.lexsort((-end, start))
+    start, end = start[order], np.maximum.accumulate(end[order])
+    first = np.concatenate([[True], start[1:] >= end[:-1]])
+    at = np.flatnonzero(first)
+    return start[at], end[np.append(at[1:], len(end)) - 1]
+
+
+def _value(m: re.Match) -> tuple[int, int] | None:
+    """Where a value begins and ends, without the signs around it; None if it is nothing but signs."""
+    body = m.group(1)
+    a, b = m.start(1), m.end(1)
+    lead = len(body) - len(body.lstrip(b"!@#$%^*?.,"))
+    trail = len(body) - len(body.rstrip(b"!@#$%^*?.,"))
+    if lead == len(body) or not any(_ALNUM_BYTE[c] for c in body):
+        return None
+    return a + lead, b - trail
+
+
+def kind(data: bytes, start: int, end: int) -> int:
+    """Place in KINDS of a candidate; without digits, a word if nothing before it makes it a value."""
+    body = data[start:end].rstrip(b"=")
+    if len(body) < SHORTEST:
+        return 6
+    if not any(48 <= c <= 57 for c in body):
+        return 4 if _LED.search(data[max(0, start - BEFORE) : start]) else 5
     if not body.translate(None, b"0123456789_-+/.~"):
         return 0
     if not body.translate(None, b"0123456789abcdefABCDEF-"):
@@ -176,6 +207,8 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
     r = random.Random(seed)
     pick = lambda alphabet, k: "".join(r.choice(alphabet) for _ in range(k))
     word = lambda: pick(_SYLLABLES, r.randint(1, 4))
+    plain = lambda: pick([x for x in _SYLLABLES if x.isascii()], r.randint(2, 3))
+    spoken = lambda k: r.choice([str.lower, str.lower, str.capitalize, str.upper])("".join(pick(["b", "c", "ch", "d", "f", "g", "h", "k", "l", "ll", "m", "n", "nd", "nt", "p", "pf", "qu", "r", "rr", "s", "sch", "st", "t", "th", "tz", "v", "w", "z"], 1) + pick(["a", "e", "i", "o", "u", "ei", "ie", "io", "au", "en", "er"], 1) for _ in range(k))[:k])
     words = lambda k: " ".join(word() + r.choice(["", "", "", "", ",", ".", "!!", "###", "$$$"]) for _ in range(k))
     names = ["password", "passwd", "pwd", "token", "secret", "api_key", "apikey", "auth_token", "access_key", "client_secret", "private_key", "SECRET_KEY", "Password", "TOKEN", "bearer"]
     joins = ["=", " = ", ": ", ":", ' = "', '="', "='", ": '", ' => "']
@@ -188,6 +221,11 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
         lambda: bare("xoxb-" + pick("0123456789", 11) + "-" + pick(_ALNUM, 24)), lambda: bare("AIza" + pick(_ALNUM + "-_", 35)),
         lambda: bare("eyJ" + pick(_ALNUM, 20) + ".eyJ" + pick(_ALNUM, 40) + "." + pick(_ALNUM + "-_", 43)), lambda: ("-----BEGIN PRIVATE KEY-----\n", pick(_ALNUM + "+/", 64)),
         lambda: (r.choice(names) + r.choice(joins), word() + pick("0123456789", 4) + pick(_ALNUM, 8)),
+        # no digits, digits alone, short ones, signs inside
+        lambda: named(pick(_ALNUM[:52], r.randint(12, 40))), lambda: bare("AKIA" + pick(_UPPER[:26], 16)), lambda: named(plain() + plain() + plain() + plain()),
+        lambda: named(pick("0123456789", r.randint(12, 20))), lambda: named(pick("0123456789", r.randint(12, 16))),
+        lambda: named(pick(_ALNUM, r.randint(6, 11))), lambda: named(plain()[:7] + pick("0123456789", r.randint(1, 4))), lambda: named(pick("0123456789", r.randint(6, 11))),
+        lambda: named(pick(_ALNUM, r.randint(3, 8)) + r.choice("!@#$%^*") + pick(_ALNUM, r.randint(3, 8))),
     ]
     other = ["commit", "sha256", "etag", "md5", "revision", "checksum", "id", "order", "request", "build", "digest"]
     harmless = [
@@ -197,6 +235,11 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
         lambda: bare("-".join(pick(_HEX, k) for k in (8, 4, 4, 4, 12))), lambda: (r.choice(other) + r.choice([" ", ": ", "="]), pick(_HEX, r.choice([32, 40, 64]))), lambda: (r.choice(other) + r.choice([" ", ": ", "="]), pick(_HEX, r.choice([12, 16, 18, 20]))),
         lambda: bare(word() + word() + word() + pick("0123456789", r.randint(1, 4))), lambda: bare(word() + "_" + word() + "_" + pick("0123456789", 3) + ".txt"), lambda: bare("20" + pick("0123456789", 2) + "-0" + pick("123456789", 1) + "-1" + pick("0123456789", 1) + "T10-20-30"),
         lambda: bare("v" + pick("0123456789", 1) + "." + pick("0123456789", 2) + ".0-" + r.choice(["alpha", "release", "snapshot"])), lambda: bare((word() + word() + word()).upper() + pick("0123456789", 2)), lambda: bare("ISBN-978-" + pick("0123456789", 10)),
+        # long words of prose, of any language, and numbers in it
+        *[lambda: bare(spoken(r.randint(12, 26)))] * 4, *[lambda: (word() + r.choice([", ", ". ", " ", "\n", " | ", ": "]), spoken(r.randint(12, 20)))] * 2, lambda: (2 * ((w := spoken(r.randint(12, 16))) + " "), w),
+        lambda: bare(plain() + plain() + plain() + plain()), lambda: bare((word() + word() + word() + word()).capitalize()), *[lambda: bare(pick("0123456789", r.randint(12, 20)))] * 2, lambda: bare(word() + "-" + word() + "-" + word() + "/" + word()), lambda: ("/", "usr/share/" + plain() + "/" + plain()), lambda: bare((plain() + plain() + plain() + plain()).upper()),
+        lambda: (r.choice(other) + r.choice([" ", ": ", "="]), pick("0123456789", r.randint(4, 20))), lambda: (word() + r.choice(joins), pick("0123456789", r.randint(1, 8))), lambda: (word() + r.choice([": ", ":", "="]), word()), lambda: (word() + ": ", word()), lambda: (pick("12", 1) + pick("0123", 1) + ":", pick("012345", 1) + pick("0123456789", 1)),
+        lambda: (r.choice(names) + " ", word()), lambda: (r.choice(names) + r.choice([" is ", " "]), r.choice(["required", "not", "the", "in", "of", "and", "expired", "invalid"])), lambda: (r.choice(names) + r.choice(joins[:4]), r.choice(["null", "None", "true", "false", "string", "required", "getpass.getpass", "os.environ.get"])),
         lambda: (r.choice(names) + r.choice([" ", " is the ", " of "]), word() + word() + word() + word() + pick("0123456789", 1)), lambda: ("/", "usr/local/" + word() + pick("0123456789", 1) + "/" + word()),
     ]
     out: list[tuple[bytes, int, int, int]] = []
@@ -214,6 +257,8 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
         hit = np.flatnonzero((s <= at + len(value.encode()) // 2) & (e > at + len(value.encode()) // 2))
         if len(hit):
             out.append((text, int(s[hit[0]]), int(e[hit[0]]), label))
+        elif label:  # no candidate: a miss
+            out.append((text, at, at, label))
     return out
 
 
@@ -224,17 +269,18 @@ class Model:
         found = labelled(examples, seed)
         fit, held = found[: examples * 3 // 4], found[examples * 3 // 4 :]
         self.network = Network(seed)
-        seen = [(w, y) for t, s, e, y in fit for w in windows(t, s, e)]
+        seen = [(w, y) for t, s, e, y in fit if e > s for w in windows(t, s, e)]
         x, inside = Network.inputs([w for w, _ in seen])
         self.network.train(x, inside, np.array([y for _, y in seen], np.float32))
         raw, y = self._raw([(t, s, e) for t, s, e, _ in held]), np.array([y for *_, y in held], float)
-        self.a, self.b = _platt(raw, y)
-        p, kinds = self._calibrated(raw), np.array([kind(t[s:e]) for t, s, e, _ in held])
+        seen_at_all = np.array([e > s for _, s, e, _ in held])
+        self.a, self.b = _platt(raw[seen_at_all], y[seen_at_all])
+        p, kinds = np.where(seen_at_all, self._calibrated(raw), 0.0), np.array([kind(t, s, e) for t, s, e, _ in held])
         self.thresholds = np.full(len(KINDS), 2.0)
         for k in range(len(KINDS)):
             mine = np.sort(p[(kinds == k) & (y == 1)])
-            if len(mine) >= 20:  # kinds without secrets to learn from are never reported
-                self.thresholds[k] = mine[int(np.floor((1 - recall) * len(mine)))]
+            if len(mine) and mine[-1] > 0:  # what is missed has 0, but not all may be reported
+                self.thresholds[k] = max(mine[int(np.floor((1 - recall) * len(mine)))], mine[mine > 0][0])
         self.held = p, y, kinds
 
     def _raw(self, at: list[tuple[bytes, int, int]]) -> np.ndarray:
@@ -260,7 +306,7 @@ class Model:
             return out
         row = np.searchsorted(offset, start, side="right") - 1
         at = [(raw[i], s - offset[i], e - offset[i]) for i, s, e in zip(row, start, end)]
-        p, kinds = self._calibrated(self._raw(at)), [kind(t[s:e]) for t, s, e in at]
+        p, kinds = self._calibrated(self._raw(at)), [kind(t, s, e) for t, s, e in at]
         for i, (_, s, e), k, q in zip(row, at, kinds, p):
             if q >= self.thresholds[k]:
                 out[i].append((int(s), int(e), k, float(q)))
