@@ -91,8 +91,6 @@ SENTENCES = {
 } | {f"creativecommons.org/licenses/{x}/4.0": f"cc-{x}-4.0" for x in ("by", "by-sa", "by-nc", "by-nc-sa", "by-nd")}
 LATER = ("+", " or later", " or any later version", ", or any later version", " or (at your option) any later version", ", or (at your option) any later version")
 SCHEMA = "doc_id long, licenses array<string>, verdict string, n_tags int"
-#: Every notice without "licen" has one of these.
-WORDS = ("rights", "purpose", "warranty", "permission", "commons", "cc0", "cc-by", "cc by", "0bsd", "gpl", "mpl", "epl", "apache-", "bsd-", "under", "bsl-", "python-", "artistic-")
 BINDING = {"or": 1, "and": 2, "with": 3}
 WORD = re.compile(r"\(|\)|[a-z0-9.+\-]+")
 
@@ -247,8 +245,7 @@ def scan(text: str | None, found: ahocorasick.Automaton) -> tuple[list[str], str
                 rest_of += [TAG, " ".join(w for w in rest.split() if w.strip("()") not in PERMISSIVE | COPYLEFT) if verdict is None else ""]
             rest_of.append("\n")
         lines = " ".join(rest_of)
-    flat = " ".join(lines.split()) if "licen" in lines or any(w in lines for w in WORDS) else ""
-    noticed = hits(flat, found)
+    noticed = hits(" ".join(lines.split()), found)
     names.update(noticed)
     ok = ok and all(map(permissive, noticed))
     return sorted(names), "none" if not names else "permissive" if ok else "restricted", tags

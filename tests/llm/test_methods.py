@@ -376,6 +376,13 @@ def test_usual_notices(notice, names, verdict):
     assert licenses.scan(notice, licenses.automaton())[:2] == (names, verdict)
 
 
+@pytest.mark.parametrize("blank", [" ", "  ", "\n", " \t\n "])
+def test_any_white_space_counts_as_a_blank(blank):
+    found = licenses.automaton()
+    for phrase, name in licenses.PHRASES.items():
+        assert name in licenses.scan(phrase.replace(" ", blank), found)[0]
+
+
 def test_every_listed_licence_has_notices():
     found = licenses.automaton()
     for name in licenses.PERMISSIVE | licenses.COPYLEFT:
