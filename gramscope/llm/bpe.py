@@ -6,8 +6,10 @@ bytes and holds the positions where a later token may still begin, each with the
 yet. What all of these agree on is emitted; no position stays longer than the longest token, so the lookahead is
 bounded. Sets of such positions are the states; they and their transitions are made when first needed and kept.
 
+Beyond a bounded number of states they are forgotten and made anew; nothing but the transducer encodes.
+
 Texts are first split by the pattern of the vocabulary; encoded pieces are kept in a cache of bounded size.
-Decoding turns tokens into bytes and these into text by a UTF-8 state machine that keeps an unfinished character
+Decoding is a UTF-8 state machine over bytes, compiled to moves by whole tokens; it keeps an unfinished character
 until its last byte comes.
 
 Defined results: a null text has null tokens and count null; an empty text has no tokens. Bytes that aren't UTF-8
@@ -19,6 +21,7 @@ new ones are replaced.
 from __future__ import annotations
 
 import base64
+import gc
 import re
 import struct
 from collections.abc import Iterable, Iterator
@@ -38,7 +41,7 @@ PATTERN = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?
 _L, _N, _S = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\xff", "0-9\xb2\xb3\xb9\xbc-\xbe", "\t\n\x0b\x0c\r \x85\xa0"
 LATIN = rf"'s|'t|'re|'ve|'m|'ll|'d| ?[{_L}]+| ?[{_N}]+| ?[^{_S}{_L}{_N}]+|[{_S}]+(?![^{_S}])|[{_S}]+"
 CACHE = 500_000
-STATES = 4_000
+STATES = 150_000
 PAIRS = 1_000_000
 SCHEMA = "doc_id long, n_tokens int, tokens array<int>, roundtrip boolean"
 
@@ -75,7 +78,9 @@ class Transducer:
     """The transducer of a vocabulary. State 0 is the start of a piece.
 
     A state is a tuple of (trie node, tokens not out yet, token before) for each position a later token may begin
-    at; the last one is the position just reached, whose node is the root.
+    at; the last one is the position just reached, whose node is the root. States and moves are made when first needed.
+    Beyond ``max_states`` all but the one at hand are forgotten and made anew, so memory is bounded and every piece
+    goes through the transducer.
     """
 
     def __init__(self, ranks: dict[bytes, int], max_states: int = STATES):
@@ -93,14 +98,25 @@ class Transducer:
                     self.token.append(None)
                 node = nxt
             self.token[node] = r
-        self.size = {r: len(t) for t, r in ranks.items()}
-        self.shorter = {r: next((ranks[t[:k]] for k in range(len(t) - 1, 0, -1) if t[:k] in ranks), None) for t, r in ranks.items()}
         self.split = {t: r for t, r in ((t, last_merge(ranks, b)) for b, t in ranks.items()) if r}
         self.joined = {pair: t for t, pair in self.split.items()}
         self.pairs: dict[int, bool] = {}
+        self.flushes = 0
+        self._empty()
+
+    def _empty(self) -> None:
         start = ((0, (), None),)
         self.states, self.number = [start], {start: 0}
         self.moves: dict[int, tuple[int, tuple[int, ...]]] = {}
+        if len(self.pairs) > PAIRS:
+            self.pairs.clear()
+
+    def _state(self, key: tuple) -> int:
+        n = self.number.get(key)
+        if n is None:
+            n = self.number[key] = len(self.states)
+            self.states.append(key)
+        return n
 
     def follows(self, before: int | None, token: int) -> bool:
         """Whether the two tokens side by side stay as they are.
@@ -143,85 +159,41 @@ class Transducer:
 
     def step(self, state: int, byte: int) -> tuple[int, tuple[int, ...]]:
         """The state after a byte and the tokens that are certain now."""
+        children, token = self.children, self.token
         live, reached = [], None
         for node, held, before in self.states[state]:
-            nxt = self.children[node].get(byte)
+            nxt = children[node].get(byte)
             if nxt is None:
                 continue
-            t = self.token[nxt]
+            t = token[nxt]
             if t is not None and reached is None and self.follows(before, t):
                 reached = held + (t,), t
-            if self.children[nxt]:
+            if children[nxt]:
                 live.append((nxt, held, before))
-        live.append((0, *reached))
-        shared = live[0][1]
-        for _, held, _ in live[1:]:
-            k = 0
-            for x, y in zip(shared, held):
-                if x != y:
+        if not live:  # nothing but the position just reached: all is certain
+            out = self._state(((0, (), reached[1]),)), reached[0]
+        else:
+            live.append((0, *reached))
+            first, k = live[0][1], 0
+            for x in zip(*[held for _, held, _ in live]):
+                if x.count(x[0]) < len(x):
                     break
                 k += 1
-            shared = shared[:k]
-        if shared:
-            live = [(node, held[len(shared) :], before) for node, held, before in live]
-        key = tuple(live)
-        n = self.number.get(key)
-        if n is None:
-            n = self.number[key] = len(self.states)
-            self.states.append(key)
-        self.moves[state << 8 | byte] = out = n, shared
+            out = self._state(tuple((node, held[k:], before) for node, held, before in live) if k else tuple(live)), first[:k]
+        self.moves[state << 8 | byte] = out
         return out
 
-    def simulate(self, piece: bytes) -> tuple[int, ...]:
-        """The same without states: the longest token that may follow is taken; where none leads on, the last is taken back.
-
-        Only one sequence of tokens follows one another from start to end, so the search finds what the states would emit.
-        """
-        n, children, token, pairs, shorter, size = len(piece), self.children, self.token, self.pairs, self.shorter, self.size
-        if len(pairs) > PAIRS:
-            pairs.clear()
-        closed, out, at, t = set(), [], 0, None
-        while at < n:
-            if t is None:
-                node = 0
-                for i in range(at, n):
-                    node = children[node].get(piece[i])
-                    if node is None:
-                        break
-                    if token[node] is not None:
-                        t = token[node]
-            before = out[-1] if out else None
-            while t is not None:
-                if at + size[t] not in closed:
-                    ok = None if before is None else pairs.get(before << 32 | t)
-                    if self.follows(before, t) if ok is None else ok:
-                        break
-                t = shorter[t]
-            if t is None:  # nothing leads on from here
-                closed.add(at)
-                back = out.pop()
-                at -= size[back]
-                t = shorter[back]
-                while t is None:
-                    closed.add(at)
-                    back = out.pop()
-                    at -= size[back]
-                    t = shorter[back]
-            else:
-                out.append(t)
-                at += size[t]
-                t = None
-        return tuple(out)
-
     def encode(self, piece: bytes) -> tuple[int, ...]:
-        """The tokens of one piece of text. When there are ``max_states`` states no more are made: pieces that need others
-        are simulated."""
+        """The tokens of one piece of text."""
         state, out, get = 0, [], self.moves.get
         for b in piece:
             move = get(state << 8 | b)
             if move is None:
                 if len(self.states) >= self.max_states:
-                    return self.simulate(piece)
+                    here = self.states[state]
+                    self._empty()
+                    self.flushes += 1
+                    state, get = self._state(here), self.moves.get
                 move = self.step(state, b)
             state, sure = move
             if sure:
@@ -273,45 +245,102 @@ class Encoder(dict):
 
 @lru_cache(2)
 def encoder(vocabulary: str = VOCABULARY, pattern: str = PATTERN) -> Encoder:
-    """The encoder of this process; tasks that run one after another in a worker share it."""
-    return Encoder(load(vocabulary), pattern)
-
-
-def unfinished(data: bytes) -> int:
-    """How many bytes at the end of data begin a character that more bytes could finish."""
-    for back in range(1, min(3, len(data)) + 1):
-        b = data[-back]
-        if b & 0xC0 == 0x80:
-            continue
-        need = 2 if 0xC2 <= b < 0xE0 else 3 if 0xE0 <= b < 0xF0 else 4 if 0xF0 <= b < 0xF5 else 1
-        if need <= back:
-            return 0
-        if back > 1:
-            second = data[-back + 1]
-            low, high = {0xE0: (0xA0, 0xBF), 0xED: (0x80, 0x9F), 0xF0: (0x90, 0xBF), 0xF4: (0x80, 0x8F)}.get(b, (0x80, 0xBF))
-            if not low <= second <= high:
-                return 0
-        return back
-    return 0
+    """The encoder of this process; tasks that run one after another in a worker share it.
+
+    Its tables are many small tuples without cycles, which the collector would walk again and again: it is told to leave
+    them alone and to look at new objects less often.
+    """
+    out = Encoder(load(vocabulary), pattern)
+    gc.freeze()
+    gc.set_threshold(100_000, 50, 100)
+    return out
+
+
+def utf8_table() -> list[list[int]]:
+    """Moves of the UTF-8 state machine: state -> byte -> state, -1 where the byte can't follow.
+
+    State 0 is between characters; 1, 2 and 3 await as many continuation bytes; 4 and 5 the second byte after E0 and ED, 6
+    and 7 that after F0 and F4, whose ranges are narrower.
+    """
+    table = [[-1] * 256 for _ in range(8)]
+
+    def move(state: int, first: int, last: int, to: int) -> None:
+        table[state][first : last + 1] = [to] * (last + 1 - first)
+
+    for first, last, to in ((0x00, 0x7F, 0), (0xC2, 0xDF, 1), (0xE0, 0xE0, 4), (0xE1, 0xEC, 2), (0xED, 0xED, 5), (0xEE, 0xEF, 2), (0xF0, 0xF0, 6), (0xF1, 0xF3, 3), (0xF4, 0xF4, 7)):
+        move(0, first, last, to)
+    for state, first, last, to in ((1, 0x80, 0xBF, 0), (2, 0x80, 0xBF, 1), (3, 0x80, 0xBF, 2), (4, 0xA0, 0xBF, 1), (5, 0x80, 0x9F, 1), (6, 0x90, 0xBF, 2), (7, 0x80, 0x8F, 2)):
+        move(state, first, last, to)
+    return table
+
+
+UTF8 = utf8_table()
 
 
 class StreamDecoder:
-    """Tokens in, text out, in pieces of any size; holds back the bytes of an unfinished character."""
+    """Tokens in, text out, in pieces of any size, by a state machine over bytes that is compiled to one over tokens.
+
+    What is read of an unfinished character is the state: its bytes say which state of the byte machine it is. The move of
+    a state by a token, its text and the state after it, is made by running the byte machine over the token once, and kept;
+    tokens are finitely many and so are beginnings of characters. Tokens of whole characters leave the state between characters,
+    so runs of them are looked up and joined at once.
+    """
 
     def __init__(self, token_bytes: dict[int, bytes]):
         self.token_bytes, self.pending = token_bytes, b""
-        if token_bytes and len(token_bytes) == max(token_bytes) + 1:  # without gaps a list is faster
-            self.token_bytes = [token_bytes[i] for i in range(len(token_bytes))]
+        self.moves: dict[tuple[bytes, int], tuple[bytes, str]] = {}
+        self.whole: dict[int, str] = {}
+        for t in token_bytes:
+            rest, text = self.run(b"", token_bytes[t])
+            if not rest:
+                self.whole[t] = text
+
+    @staticmethod
+    def run(pending: bytes, data: bytes) -> tuple[bytes, str]:
+        """What is unfinished after data, and the text up to there; each maximal ill-formed part is one U+FFFD."""
+        if not pending and data.isascii():
+            return b"", data.decode("ascii")
+        state = 0
+        for b in pending:
+            state = UTF8[state][b]
+        held, out = bytearray(pending), []
+        for b in data:
+            to = UTF8[state][b]
+            if to < 0 and state:  # the character broke off; this byte begins another
+                out.append("\ufffd")
+                held.clear()
+                to = UTF8[0][b]
+            if to < 0:
+                out.append("\ufffd")
+                to = 0
+            else:
+                held.append(b)
+                if to == 0:
+                    out.append(held.decode())
+                    held.clear()
+            state = to
+        return bytes(held), "".join(out)
 
     def feed(self, tokens: Iterable[int]) -> str:
-        data = self.pending + b"".join(map(self.token_bytes.__getitem__, tokens))
-        keep = unfinished(data)
-        self.pending = data[len(data) - keep :]
-        return data[: len(data) - keep].decode("utf-8", "replace")
+        tokens = tokens if isinstance(tokens, list) else list(tokens)
+        if not self.pending:
+            try:
+                return "".join([self.whole[t] for t in tokens])
+            except KeyError:
+                pass
+        out, state, moves = [], self.pending, self.moves
+        for t in tokens:
+            move = moves.get((state, t))
+            if move is None:
+                move = moves[state, t] = self.run(state, self.token_bytes[t])
+            state, text = move
+            out.append(text)
+        self.pending = state
+        return "".join(out)
 
     def finish(self) -> str:
-        data, self.pending = self.pending, b""
-        return data.decode("utf-8", "replace")
+        pending, self.pending = self.pending, b""
+        return "\ufffd" if pending else ""
 
 
 def _arrays(rows: list[bytes | None]) -> tuple[pa.Array, pa.Array]:

@@ -1,9 +1,10 @@
 """Token counts by a map-side lookup in two tiers.
 
-The first tier is a table of token counts of frequent pieces, small enough to travel to every worker: its size is a
-parameter and doesn't follow the data. Which pieces are frequent is counted over all documents, each task keeping its
-own frequent ones. The second tier is a cache of each worker for all other pieces, filled by encoding them. No piece
-of text is ever shuffled; what the first tier holds changes the time, never a count.
+The first tier is a table of token counts of frequent pieces (pre-tokens), small enough to travel to every worker: its
+size is a parameter and doesn't follow the data. The second tier is a cache of each worker for all other pieces, filled by
+encoding them. No piece is ever shuffled, neither here nor to find out which are frequent: each task counts the pieces of its texts
+in a summary of bounded size, and only these summaries are merged, as one packed value each, in a tree of tasks. The driver gets one.
+What the first tier holds changes the time, never a count.
 
 Defined results: a null text has the count null, an empty one 0. Repeated rows each get their row; a null doc_id
 stays null. Extra columns are ignored.
@@ -11,6 +12,8 @@ stays null. Extra columns are ignored.
 
 from __future__ import annotations
 
+import math
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 
@@ -21,30 +24,64 @@ from pyspark.sql import functions as F
 from .bpe import CACHE, PATTERN, VOCABULARY, Transducer, encoder, finder
 from .common import id_and_text, read
 
-TABLE, TASK_TABLE = 65_536, 16_384
+TABLE, SUMMARY = 65_536, 8_192
+LONGEST = 64
 
 
-def _frequent(size: int):
+def packed(counts: list[tuple[str, int]]) -> bytes:
+    return zlib.compress("\0".join(f"{n}\1{p}" for p, n in counts).encode("utf-8", "surrogatepass"), 1)
+
+
+def unpacked(data: bytes) -> dict[str, int]:
+    text = zlib.decompress(data).decode("utf-8", "surrogatepass")
+    return {p: int(n) for n, _, p in (x.partition("\1") for x in text.split("\0"))} if text else {}
+
+
+def shortened(counts: Counter[str], size: int) -> Counter[str]:
+    """The most frequent pieces of a summary, half as many as it may hold."""
+    return Counter(dict(counts.most_common(size)))
+
+
+def _summary(size: int, pattern: str):
+    """One summary of the pieces of all texts of a task; it holds at most 8 x size pieces at any time."""
+
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: Counter[str] = Counter()
+        find = finder(pattern)
         for batch in batches:
             for text in batch.column(0).to_pylist():
                 if text:
-                    counts.update(text.split())
+                    counts.update(find(text))
                     if len(counts) > 8 * size:
-                        counts = Counter(dict(counts.most_common(2 * size)))
-        top = counts.most_common(size)
-        yield pa.RecordBatch.from_arrays([pa.array([w for w, _ in top], pa.string()), pa.array([c for _, c in top], pa.int64())], ["w", "c"])
+                        counts = shortened(counts, 4 * size)
+        top = [(p, n) for p, n in counts.most_common(size) if len(p) < LONGEST and "\0" not in p and "\1" not in p]
+        yield pa.RecordBatch.from_arrays([pa.array([packed(top)])], ["summary"])
+
+    return kernel
+
+
+def _merged(size: int):
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts: Counter[str] = Counter()
+        for batch in batches:
+            for data in batch.column(0).to_pylist():
+                counts.update(unpacked(data))
+                if len(counts) > 8 * size:
+                    counts = shortened(counts, 4 * size)
+        yield pa.RecordBatch.from_arrays([pa.array([packed(counts.most_common(size))])], ["summary"])
 
     return kernel
 
 
-def frequent_pieces(docs: DataFrame, size: int = TABLE, task_size: int = TASK_TABLE, pattern: str = PATTERN) -> list[str]:
-    """Up to ``size`` pieces to keep at hand: those of the most frequent words, each behind a blank."""
-    words = docs.select("text").mapInArrow(_frequent(task_size), "w string, c long")
-    top = words.where(F.length("w") < 64).groupBy("w").agg(F.sum("c").alias("c")).orderBy(F.desc("c"), "w").limit(size).collect()
-    find = finder(pattern)
-    return list(dict.fromkeys(p for r in top for p in find(" " + r["w"])))[:size]
+def frequent_pieces(docs: DataFrame, size: int = TABLE, summary: int = SUMMARY, pattern: str = PATTERN) -> list[str]:
+    """Up to ``size`` of the most frequent pieces, from the merged summaries of all tasks."""
+    out = docs.select("text").mapInArrow(_summary(summary, pattern), "summary binary")
+    tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    while True:
+        out = out.repartition(tasks).mapInArrow(_merged(size), "summary binary")
+        if tasks == 1:
+            return list(unpacked(out.first()["summary"]))
+        tasks = math.isqrt(tasks) if tasks > 16 else 1
 
 
 class Counts(dict):

@@ -1,5 +1,6 @@
 """The operators against brute force, exact round trips and held-out accuracy."""
 
+import collections
 import itertools
 import math
 import random
@@ -198,16 +199,45 @@ def strange(n):
     return "".join(RNG.choice(pool) for _ in range(n))
 
 
-@pytest.mark.parametrize("states", [1, 50, 100_000])
+@pytest.mark.parametrize("states", [3, 50, 1_000_000])
 def test_transducer_equals_merges(reference, states):
     encoder = bpe.Encoder(bpe.load())
     encoder.transducer.max_states = states
     for _ in range(1500):
         t = strange(RNG.randint(0, 14))
         assert encoder.encode(t) == reference.encode_ordinary(t)
+        assert len(encoder.transducer.states) <= states
     for _ in range(300):
         piece = strange(8).encode()
         assert list(encoder.transducer.encode(piece)) == bpe.merge(encoder.transducer.ranks, piece)
+    assert (encoder.transducer.flushes > 0) == (states < 1000)
+
+
+def test_every_piece_of_the_documents_goes_through_the_transducer(reference):
+    import pyarrow.parquet as pq
+
+    pieces = {p for t in pq.read_table("/root/testdata/sf0.001/documents.parquet").column("text").to_pylist() for p in bpe.finder()(t)}
+    machine = bpe.Transducer(bpe.load(), 5_000)
+    for p in pieces:
+        assert list(machine.encode(p.encode())) == reference.encode_ordinary(p)
+    assert len(pieces) > 10_000 and machine.flushes
+
+
+def test_held_back_tokens_are_bounded(reference):
+    """The lookahead: no more tokens are held than the longest token has bytes."""
+    machine = bpe.Transducer(bpe.load())
+    for _ in range(300):
+        machine.encode(strange(12).encode())
+    longest = max(map(len, machine.ranks))
+    assert max(len(held) for state in machine.states for _, held, _ in state) <= longest
+
+
+def test_utf8_machine_equals_the_codec():
+    every = [bytes([a, b, c]) for a in range(0, 256, 5) for b in range(0x70, 0x100, 3) for c in (0x20, 0x80, 0x9F, 0xA0, 0xBF, 0xC2, 0xE0, 0xED, 0xF4)]
+    for data in every:
+        rest, out = bpe.StreamDecoder.run(b"", data)
+        assert out + ("\ufffd" if rest else "") == data.decode("utf-8", "replace"), data
+        assert not rest or data.endswith(rest)
 
 
 def test_streaming_decoder_at_any_cut():
@@ -229,11 +259,23 @@ def test_encode_decode_and_counts(spark, reference):
     rows = {r.doc_id: r for r in encoded.collect()}
     assert all(rows[i].tokens == reference.encode_ordinary(t) and rows[i].roundtrip for i, t in enumerate(texts) if t is not None)
     assert {r.doc_id: r.text for r in bpe.decode(encoded).collect()} == dict(enumerate(texts))
+    assert set(tokencount.frequent_pieces(common.id_and_text(docs), 10_000)) <= {p for t in texts if t for p in bpe.finder()(t)}
     for size in (1, 1000):
         counts = {r.doc_id: r.n_tokens for r in tokencount.token_counts(docs, size=size).collect()}
         assert counts == {i: None if t is None else len(reference.encode_ordinary(t)) for i, t in enumerate(texts)}
 
 
+def test_frequent_pieces_by_a_tree_of_summaries(spark):
+    rng = random.Random(3)
+    texts = [" ".join(rng.choices(WORDS[:50], [1 / (i + 1) for i in range(50)], k=400)) + " " + " ".join(rng.choice(WORDS[50:]) + rng.choice("xyz") for _ in range(40)) for _ in range(60)]
+    docs = common.id_and_text(frame(spark, texts)).repartition(12)
+    top = tokencount.frequent_pieces(docs, 20, 64)
+    plan = docs.select("text").mapInArrow(tokencount._summary(64, bpe.PATTERN), "summary binary")
+    assert plan.count() == 12 and max(len(tokencount.unpacked(r.summary)) for r in plan.collect()) <= 64  # bounded, whatever a task reads
+    want = collections.Counter(p for t in texts for p in bpe.finder()(t))
+    assert len(top) == 20 and {p for p, _ in want.most_common(15)} <= set(top)
+
+
 # --- 5
 
 
