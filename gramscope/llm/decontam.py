@@ -3,7 +3,9 @@
 A benchmark item is the set of its token shingles. A document is contaminated by an item if some window of the
 document, as long as the item, holds at least ``threshold`` of these shingles. Shingles are ordered by how rare
 they are in the corpus; an item whose ``o = ceil(threshold * n)`` of ``n`` shingles must be there can't match
-without one of its ``n - o + 1`` rarest, so only these are probed. The documents are never shuffled: the probed
+without one of its ``n - o + 1`` rarest, so only these are probed. Of what is probed two bounds discard pairs before they
+are verified: the document must be long enough, and where the rarest shingle that it shares with the item stands in the order,
+some window of the item's length must hold enough shingles of items that come no earlier. The documents are never shuffled: the probed
 shingles of the items travel to them, in passes of at most ``max_shingles`` each, so memory doesn't grow with
 the benchmark.
 
@@ -43,15 +45,20 @@ class Items:
                 self.length.append(len(hashes) - w + 1)
         self.widths = sorted(set(self.width))
         self.table = {w: np.unique(np.concatenate([s for s, x in zip(self.sets, self.width) if x == w])) for w in self.widths}
-
-    def prefixes(self, df: dict[tuple[int, int], int], threshold: float) -> dict[int, dict[int, list[tuple[int, int]]]]:
-        """width -> hash -> [(item index, rank in rarity order)], of the necessary prefix of each item."""
-        out: dict[int, dict[int, list[tuple[int, int]]]] = {w: {} for w in self.widths}
+        self.place: dict[int, np.ndarray] = {}
+
+    def prefixes(self, df: dict[tuple[int, int], int], threshold: float) -> dict[int, dict[int, list[int]]]:
+        """width -> hash -> items of which it is in the necessary prefix; sets ``place``, the order of all shingles by rarity."""
+        for w, t in self.table.items():
+            count = np.array([df.get((w, h), 0) for h in t.tolist()], np.int64)
+            self.place[w] = np.empty(len(t), np.int64)
+            self.place[w][np.lexsort((t, count))] = np.arange(len(t))
+        out: dict[int, dict[int, list[int]]] = {w: {} for w in self.widths}
         for i, (s, w) in enumerate(zip(self.sets, self.width)):
             need = math.ceil(threshold * len(s) - 1e-9)
-            order = sorted(s.tolist(), key=lambda h: (df.get((w, h), 0), h))
-            for rank, h in enumerate(order[: len(s) - need + 1]):
-                out[w].setdefault(h, []).append((i, rank))
+            order = np.argsort(self.place[w][np.searchsorted(self.table[w], s)])
+            for h in s[order[: len(s) - need + 1]].tolist():
+                out[w].setdefault(h, []).append(i)
         return out
 
 
@@ -119,8 +126,14 @@ def best_window(positions: np.ndarray, hashes: np.ndarray, length: int) -> tuple
     return best, where
 
 
-def _matches(items: Items, prefix: dict[int, dict[int, list[tuple[int, int]]]], threshold: float):
-    """Yields per batch a list of (row, item index, containment, start token)."""
+def most_in_window(positions: np.ndarray, length: int) -> int:
+    """How many of the ascending positions one window of ``length`` can hold."""
+    return int((np.searchsorted(positions, positions + length) - np.arange(len(positions))).max()) if len(positions) else 0
+
+
+def _matches(items: Items, prefix: dict[int, dict[int, list[int]]], threshold: float, counts: dict[str, int] | None = None):
+    """Yields per batch a list of (row, item index, containment, start token). counts: gets how many pairs each step met."""
+    counts = {} if counts is None else counts
     probe = {w: np.array(sorted(p), np.uint64) for w, p in prefix.items()}
     probe_bits = {w: bitmap(t) for w, t in probe.items()}
     full_bits = {w: bitmap(t) for w, t in items.table.items()}
@@ -136,21 +149,28 @@ def _matches(items: Items, prefix: dict[int, dict[int, list[tuple[int, int]]]],
                 doc, ok = _inside(start, w, len(h))
                 at = found(h, probe[w], probe_bits[w])
                 at = at[ok[at]]
+                place = items.place[w]
                 first: dict[tuple[int, int], int] = {}
-                for d, x in zip(doc[at].tolist(), h[at].tolist()):
-                    for i, rank in prefix[w][x]:
-                        first[d, i] = min(rank, first.get((d, i), rank))
-                inside: dict[int, tuple[np.ndarray, np.ndarray]] = {}
-                for (d, i), rank in sorted(first.items()):
+                for d, x, p in zip(doc[at].tolist(), h[at].tolist(), place[np.searchsorted(items.table[w], h[at])].tolist()):
+                    for i in prefix[w][x]:
+                        first[d, i] = min(p, first.get((d, i), p))
+                inside: dict[int, tuple[np.ndarray, np.ndarray, np.ndarray]] = {}
+                for (d, i), p in sorted(first.items()):
                     n = len(items.sets[i])
-                    # length bound: the document has too few shingles; positional bound: too few of the item are left
-                    if start[d + 1] - start[d] - w + 1 < need[i] or n - rank < need[i]:
+                    counts["candidates"] = counts.get("candidates", 0) + 1
+                    if start[d + 1] - start[d] - w + 1 < need[i]:  # length bound: the document has too few shingles
+                        counts["short"] = counts.get("short", 0) + 1
                         continue
                     if d not in inside:
                         here = h[start[d] : start[d + 1] - w + 1]
                         pos = found(here, items.table[w], full_bits[w])
-                        inside[d] = pos, here[pos]
-                    pos, own = inside[d]
+                        inside[d] = pos, here[pos], place[np.searchsorted(items.table[w], here[pos])]
+                    pos, own, order = inside[d]
+                    # positional bound: what the item shares comes no earlier in the order than the first that was met
+                    if most_in_window(pos[order >= p], items.length[i]) < need[i]:
+                        counts["position"] = counts.get("position", 0) + 1
+                        continue
+                    counts["verified"] = counts.get("verified", 0) + 1
                     mine = np.isin(own, items.sets[i])
                     best, where = best_window(pos[mine], own[mine].tolist(), items.length[i])
                     if best >= need[i]:

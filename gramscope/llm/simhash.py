@@ -14,9 +14,10 @@ fingerprints are one code throughout, so that thousands of copies cost one row.
 Groups are the connected components over the verified pairs; the smallest doc_id stays.
 
 Defined results: null texts and texts without tokens belong to no group, nor do rows with a null doc_id. Rows that
-repeat a doc_id count as that one document, under its smallest fingerprint for texts that differ. In
-:func:`without_near_duplicates` rows with null doc_id or text stay, and of rows that repeat a doc_id one stays.
-Ties: the smallest doc_id leads. Extra columns are ignored.
+repeat a doc_id count once if their fingerprints are equal; under different ones they are documents of their own, each with
+its result row. In :func:`without_near_duplicates` rows with null doc_id or text stay; of rows that repeat a doc_id and
+a fingerprint one stays, of those whose texts differ each that leads its group or is in none.
+Ties: the smallest doc_id leads, of its texts the one with the smallest fingerprint. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -61,20 +62,30 @@ def _fold(hashes: np.ndarray, docs: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
+def _codes(texts: list[str | None]) -> Iterator[tuple[slice, np.ndarray, np.ndarray, np.ndarray]]:
+    """Chunks of texts: which rows they are, their two fingerprints, and whether they have tokens at all."""
+    for part in chunks(texts, [len(t or "") for t in texts]):
+        h, start = token_hashes(texts[part])
+        size = np.diff(start)
+        n = len(size)
+        doc = np.repeat(np.arange(n), size)
+        one = _fold(h, doc, n)
+        same = doc[1:] == doc[:-1]
+        two = _fold(mix(h[:-1] * np.uint64(3) + h[1:])[same], doc[1:][same], n)
+        yield part, one.view(np.int64), np.where(size == 1, one, two).view(np.int64), size > 0
+
+
 def _fingerprints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        texts, ids = batch.column(1).to_pylist(), batch.column(0).to_numpy(zero_copy_only=False)
-        for part in chunks(texts, [len(t or "") for t in texts]):
-            h, start = token_hashes(texts[part])
-            size = np.diff(start)
-            n = len(size)
-            doc = np.repeat(np.arange(n), size)
-            one = _fold(h, doc, n)
-            same = doc[1:] == doc[:-1]
-            two = _fold(mix(h[:-1] * np.uint64(3) + h[1:])[same], doc[1:][same], n)
-            two = np.where(size == 1, one, two)
-            some = size > 0
-            yield pa.RecordBatch.from_arrays([pa.array(ids[part][some].astype(np.int64)), pa.array(one[some].view(np.int64)), pa.array(two[some].view(np.int64))], ["doc_id", "f1", "f2"])
+        ids = batch.column(0).to_numpy(zero_copy_only=False)
+        for part, one, two, some in _codes(batch.column(1).to_pylist()):
+            yield pa.RecordBatch.from_arrays([pa.array(ids[part][some].astype(np.int64)), pa.array(one[some]), pa.array(two[some])], ["doc_id", "f1", "f2"])
+
+
+def _of_text(texts: pa.Array) -> pa.Array:
+    """Both fingerprints as [f1, f2]; null without tokens."""
+    out = [pa.ListArray.from_arrays(np.arange(len(one) + 1, dtype=np.int32) * 2, np.stack([one, two], axis=1).ravel(), mask=pa.array(~some)) for _, one, two, some in _codes(texts.to_pylist())]
+    return pa.concat_arrays(out) if out else pa.array([], pa.list_(pa.int64()))
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
@@ -286,8 +297,16 @@ def _verify(parts: list[tuple[list[int], int]], radius: int, check_radius: int,
     return kernel
 
 
-def distinct_codes(codes: DataFrame) -> DataFrame:
-    return codes.groupBy("f1", "f2").agg(F.min("doc_id").alias("doc_id")).select("doc_id", "f1", "f2")
+def documents(prints: DataFrame) -> DataFrame:
+    """(node, doc_id, nth, f1, f2) of the distinct fingerprints of each doc_id: the first has the doc_id itself as its node,
+    which nearly all do; further ones, of other texts under the same doc_id, a hash."""
+    each = prints.groupBy("doc_id").agg(F.sort_array(F.collect_set(F.struct("f1", "f2"))).alias("codes"))
+    rows = each.select("doc_id", F.posexplode("codes").alias("nth", "f")).select("doc_id", "nth", "f.f1", "f.f2")
+    return rows.select(F.when(F.col("nth") == 0, F.col("doc_id")).otherwise(F.xxhash64("doc_id", "f1", "f2")).alias("node"), "doc_id", "nth", "f1", "f2")
+
+
+def distinct_codes(codes: DataFrame, node: str = "doc_id") -> DataFrame:
+    return codes.groupBy("f1", "f2").agg(F.min(node).alias("doc_id")).select("doc_id", "f1", "f2")
 
 
 def near_pairs(codes: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS, forest: bool = False) -> DataFrame:
@@ -319,26 +338,37 @@ def components(edges: DataFrame, u: str = "u", v: str = "v") -> DataFrame:
         edges = after
 
 
-def near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
-    """(doc_id, group_id, group_size, keep) of every document that has a near duplicate."""
-    codes = cut(fingerprints(docs).groupBy("doc_id").agg(F.min(F.struct("f1", "f2")).alias("f")).select("doc_id", "f.f1", "f.f2"))
-    unique = cut(distinct_codes(codes))
+def grouped(docs: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
+    """(doc_id, f1, f2, group_id, group_size, keep) of every document that has a near duplicate."""
+    codes = cut(documents(fingerprints(docs)))
+    unique = cut(distinct_codes(codes, "node"))
     roots = components(near_pairs(unique, radius, check_radius, forest=True))
     lead = unique.join(roots, unique.doc_id == roots.node, "left").select("f1", "f2", F.coalesce("root", "doc_id").alias("lead"))
-    member = codes.join(lead, ["f1", "f2"]).select("doc_id", "lead")
-    size = member.groupBy("lead").agg(F.count("*").alias("group_size"), F.min("doc_id").alias("group_id")).where("group_size > 1")
-    return member.join(size, "lead").select("doc_id", "group_id", "group_size", (F.col("doc_id") == F.col("group_id")).alias("keep"))
+    member = codes.join(lead, ["f1", "f2"]).select("doc_id", "nth", "f1", "f2", "lead")
+    size = member.groupBy("lead").agg(F.count("*").alias("group_size"), F.min(F.struct("doc_id", "nth")).alias("first")).where("group_size > 1")
+    keep = (F.col("doc_id") == F.col("first.doc_id")) & (F.col("nth") == F.col("first.nth"))
+    return member.join(size, "lead").select("doc_id", "f1", "f2", F.col("first.doc_id").alias("group_id"), "group_size", keep.alias("keep"))
+
+
+def near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
+    """(doc_id, group_id, group_size, keep) of every document that has a near duplicate."""
+    return grouped(docs, radius, check_radius).select("doc_id", "group_id", "group_size", "keep")
 
 
 def without_near_duplicates(docs: DataFrame, radius: int = RADIUS, check_radius: int = CHECK_RADIUS) -> DataFrame:
     """docs with one document of each group, with all columns."""
-    drop = near_duplicates(docs, radius, check_radius).where("NOT keep").select(F.col("doc_id").alias("__drop"))
-    again = cut(docs.groupBy("doc_id").count().where("count > 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__again")))
-    kept = docs.join(drop, docs.doc_id == drop["__drop"], "left_anti")
+    drop = grouped(docs, radius, check_radius).where("NOT keep").select(F.col("doc_id").cast("long").alias("id"), "f1", "f2")
+    again = docs.groupBy(F.col("doc_id").cast("long").alias("id")).count().where("count > 1 AND id IS NOT NULL").select("id")
+    again = cut(again)
+    rows = docs.select(F.struct("*").alias("row"), F.col("doc_id").cast("long").alias("own"))
     if again.isEmpty():  # the usual case: no text goes through a second shuffle
-        return kept
-    twice = kept.join(again, kept.doc_id == again["__again"], "left_semi").dropDuplicates(["doc_id"])
-    return kept.join(again, kept.doc_id == again["__again"], "left_anti").unionByName(twice)
+        return rows.join(drop, rows.own == drop.id, "left_anti").select("row.*")
+    drop = cut(drop)
+    once = rows.join(again, rows.own == again.id, "left_anti").join(drop, F.col("own") == drop.id, "left_anti").select("row")
+    twice = rows.join(again, rows.own == again.id, "left_semi").withColumn("f", F.arrow_udf(_of_text, "array<long>")(F.col("row.text").cast("string")))
+    some = twice.where("f IS NOT NULL").groupBy("own", "f").agg(F.first("row").alias("row"))
+    kept = some.join(drop, (F.col("own") == drop.id) & (F.col("f")[0] == drop.f1) & (F.col("f")[1] == drop.f2), "left_anti")
+    return once.unionByName(twice.where("f IS NULL").select("row")).unionByName(kept.select("row")).select("row.*")
 
 
 def op5_simhash_near_dedup(spark, sf_dir: str) -> DataFrame:

@@ -68,6 +68,21 @@ def test_decontamination_against_brute_force(spark):
     assert kept == set(range(len(docs))) - {d for d, *_ in want}
 
 
+def test_positional_bound_discards_pairs():
+    import pyarrow as pa
+
+    rng = random.Random(8)
+    shared = text(7, rng)
+    texts = [f"{text(14, rng)} {shared} {text(14, rng)}" for _ in range(6)]  # every item has a passage that all have
+    docs = [f"{text(40, rng)} {shared} {text(40, rng)}" for _ in range(5)] + [f"{text(9, rng)} {t} {text(9, rng)}" for t in texts] + [f"{text(20, rng)} {' '.join(t.split()[:9])} {text(20, rng)} {' '.join(t.split()[-9:])}" for t in texts]
+    items = decontam.Items(list(enumerate(texts)), 5)
+    counts = {}
+    of = decontam._matches(items, items.prefixes({}, 0.8), 0.8, counts)
+    hits = of(pa.RecordBatch.from_arrays([pa.array(range(len(docs))), pa.array(docs)], ["doc_id", "text"]))
+    assert {(d, i) for d, i, *_ in hits} == {(5 + i, i) for i in range(6)}
+    assert counts["position"] >= 6 and counts["verified"] + counts["position"] + counts.get("short", 0) == counts["candidates"]
+
+
 # --- 2
 
 
@@ -330,6 +345,18 @@ def test_groups_and_recall(spark):
     assert kept == len(docs) - len(group) + len(set(group.values()))
 
 
+def test_rows_of_one_id_with_different_texts(spark):
+    rng = random.Random(12)
+    a, b, c = text(80, rng), text(80, rng), text(80, rng)
+    rows = [(1, a), (2, b), (2, c), (2, c), (3, near(b, 0.02, rng)), (4, near(c, 0.02, rng)), (5, c), (6, text(80, rng)), (2, None), (2, text(80, rng)), (0, near(c, 0.02, rng))]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").withColumn("f1", F.lit("x"))
+    found = sorted((r.doc_id, r.group_id, r.keep) for r in simhash.near_duplicates(docs).collect())
+    assert found == [(0, 0, True), (2, 0, False), (2, 2, True), (3, 2, False), (4, 0, False), (5, 0, False)]
+    out = simhash.without_near_duplicates(docs)
+    assert out.columns == ["doc_id", "text", "f1"]
+    assert sorted((r.doc_id, r.text or "") for r in out.collect()) == sorted((i, t or "") for i, t in [rows[0], rows[1], rows[7], rows[8], rows[9], rows[10]])
+
+
 def test_components_of_long_chains(spark):
     edges = spark.createDataFrame([(i, i + 1) for i in range(50)] + [(100, 101)], "u long, v long")
     roots = {r.node: r.root for r in simhash.components(edges).collect()}
