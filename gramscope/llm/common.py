@@ -12,22 +12,26 @@ from pyspark.sql import functions as F
 PUNCT = b"!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 SPACE = b"\t\n\v\f\r\x1c\x1d\x1e\x1f "
 BASE = np.uint64(0x9E3779B97F4A7C15)
-BASE_INV = np.uint64(pow(int(BASE), -1, 1 << 64))
+#: Of a second hash of tokens that shares nothing with the first.
+OTHER_BASE = np.uint64(0xC2B2AE3D27D4EB4F)
 CHUNK_CHARS = 1_000_000
 BLOCK = 1 << 20
-_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
 _IS_SPACE = np.zeros(256, bool)
 _IS_SPACE[list(SPACE)] = True
 
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+def powers(n: int, base: np.uint64 = BASE) -> tuple[np.ndarray, np.ndarray]:
     """The first n powers of the base and of its inverse; kept by the process."""
-    if len(_POWERS[0]) < n:
-        for i, base in enumerate((BASE, BASE_INV)):
-            out = np.full(1 << (n - 1).bit_length(), base, np.uint64)
+    kept = _POWERS.get(int(base))
+    if kept is None or len(kept[0]) < n:
+        kept = []
+        for x in (base, np.uint64(pow(int(base), -1, 1 << 64))):
+            out = np.full(1 << (n - 1).bit_length(), x, np.uint64)
             out[0] = 1
-            _POWERS[i] = np.multiply.accumulate(out)
-    return _POWERS[0][:n], _POWERS[1][:n]
+            kept.append(np.multiply.accumulate(out))
+        _POWERS[int(base)] = kept = tuple(kept)
+    return kept[0][:n], kept[1][:n]
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -40,7 +44,7 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-_BYTE = mix(np.arange(1, 257, dtype=np.uint64) * BASE) | np.uint64(1)
+_BYTES = {int(b): mix(np.arange(1, 257, dtype=np.uint64) * b) | np.uint64(1) for b in (BASE, OTHER_BASE)}
 
 
 def normal(text: str | None) -> bytes:
@@ -48,7 +52,7 @@ def normal(text: str | None) -> bytes:
     return text.lower().encode("utf-8", "surrogatepass").translate(None, PUNCT) if text else b""
 
 
-def token_hashes(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+def token_hashes(texts: list[str | None], base: np.uint64 = BASE) -> tuple[np.ndarray, np.ndarray]:
     """64-bit hashes of all tokens, and where each text begins among them, with the end of the last.
 
     A token is what stands between ASCII white space, normalised; equal tokens have equal hashes anywhere. All texts are
@@ -73,9 +77,9 @@ def token_hashes(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         np.take(_IS_SPACE, block, out=space[1:])
         edge = np.flatnonzero(space[1:] != space[:-1])
         first, last = edge[::2], edge[1::2]
-        power, inverse = powers(len(block) + 1)
+        power, inverse = powers(len(block) + 1, base)
         sums = np.zeros(len(block) + 1, np.uint64)
-        np.cumsum(_BYTE[block] * inverse[:-1], out=sums[1:])
+        np.cumsum(_BYTES[int(base)][block] * inverse[:-1], out=sums[1:])
         hashes.append(mix((sums[last] - sums[first]) * power[first] + (last - first).astype(np.uint64)))
         starts.append(first + at)
         at = end
@@ -116,11 +120,24 @@ def chunks(rows: list, size: list[int], budget: int = CHUNK_CHARS) -> Iterator[s
         yield slice(start, len(rows))
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``, which all executors reach. Without one only a local session gets a temporary folder;
+    on a cluster that is an error."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder
+    context = spark.sparkContext._jsc.sc()
+    if context.getCheckpointDir().isDefined():
+        return context.getCheckpointDir().get()
+    if not context.isLocal():
+        raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+    spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint"))
+    return context.getCheckpointDir().get()
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Cut lineage through a checkpoint in the shared folder of ``spark.checkpoint.dir``."""
-    spark = df.sparkSession
-    if not spark.conf.get("spark.checkpoint.dir", None) and not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint"))
+    """Cut lineage through a checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 

@@ -110,10 +110,53 @@ def test_repeated_spans_against_brute_force(spark):
     assert {(r.doc_id, r.start_token, r.n_tokens, r.occurrences) for r in out} == want
     kept = {r.doc_id for r in out if r.keep}
     assert {0, 6} <= kept and not {10, 11, 7} & kept
-    paths = {r.doc_id: set(r.paths) for r in out}
+    paths = {d: {p for r in out if r.doc_id == d for p in r.paths} for d in range(len(docs))}
     assert paths[6] <= paths[8] and paths[6] == paths[7]
 
 
+def test_spans_equal_their_sources_and_are_cut(spark):
+    rng = random.Random(21)
+    passage, other = text(30, rng), text(25, rng)
+    a, b, c = text(15, rng), text(16, rng), text(17, rng)
+    texts = [f"{a} {passage} {b}", f"{c}\n -- {passage.upper()}! {a[:40]}", f"{other} {b[:30]} {other}", f"{passage} {other}", None, "", "short", f"{a} {passage} {b}"]
+    docs = spark.createDataFrame([(i, t, len(t or ""), "x") for i, t in enumerate(texts)], "doc_id long, text string, n_chars int, g string")
+    found = common.cut(substrings.traversals(docs, 12, 6))
+    same = substrings.verified(docs, found, 12).collect()
+    assert len(same) >= 6 and all(r.same for r in same)
+    out = {r.doc_id: r for r in substrings.without_repeated(docs, 12, 6).collect()}
+    assert out[0].text == texts[0] and out[1].text == f"{c}\n -- {a[:40]}" and out[2].text == f"{other} {b[:30]} " and out[3].text == "" and out[7].text == ""
+    assert [out[i].text for i in (4, 5, 6)] == [None, "", "short"] and all(r.n_chars == len(r.text or "") and r.g == "x" for r in out.values())
+    assert substrings.repeated_spans(spark.createDataFrame([(i, r.text) for i, r in out.items()], "doc_id long, text string"), 12, 6).count() == 0
+
+
+def test_a_run_that_all_documents_hold_is_told_once_by_a_task():
+    h = np.repeat(np.array([7, 8, 9]), [1000, 1, 2])
+    g, at = np.arange(1003), np.zeros(1003, np.int32)
+    g[-2:], at[-2:] = 5, 3  # the same anchor twice
+    told = substrings._told(h, g, at, 0).to_pydict()
+    under = collections.Counter(told["h"])
+    assert len(told["h"]) == 1002 and under[7] == under[8] == under[9] == 1 and max(under.values()) == 1
+    assert sum(told["known"]) == 1000
+
+
+def test_colliding_token_hashes_make_no_span(spark, monkeypatch):
+    """Windows whose first hashes agree by accident are told apart by the second."""
+    a, b = text(20), text(20)
+    rows = [f"{a} {text(3)}", f"{b} {text(3)}"]
+    batch = substrings.pa.RecordBatch.from_arrays([substrings.pa.array(x) for x in ([1, 2], [1.0, 1.0], [1, 1], [list(range(15))] * 2, rows)], ["g", "weight", "copies", "anchors", "text"])
+    real = common.token_hashes
+
+    def colliding(texts, base=common.BASE):
+        hashes, start = real(texts, base)
+        return (np.arange(len(hashes), dtype=np.uint64) % np.uint64(23) if base == common.BASE else hashes), start
+
+    monkeypatch.setattr(substrings, "token_hashes", colliding)
+    monkeypatch.setattr(substrings, "_content", lambda roll, s, e: 1 if s == 0 else 2)
+    out = next(iter(substrings._windows(12, 6)(iter([batch])))).to_pydict()
+    one, two = ({(v, w) for v, w, g in zip(out["v"], out["w"], out["g"]) if g == x} for x in (1, 2))
+    assert {v for v, _ in one} & {v for v, _ in two} and not one & two
+
+
 def test_paths_join_by_doubling(spark):
     rows = [(1, 1, p, p, p * 3, 1, 2) for p in range(9)]
     parts = spark.createDataFrame(rows, "g long, span long, piece long, head long, start int, length int, occurrences long")
