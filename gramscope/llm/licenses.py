@@ -91,6 +91,7 @@ SENTENCES = {
 } | {f"creativecommons.org/licenses/{x}/4.0": f"cc-{x}-4.0" for x in ("by", "by-sa", "by-nc", "by-nc-sa", "by-nd")}
 LATER = ("+", " or later", " or any later version", ", or any later version", " or (at your option) any later version", ", or (at your option) any later version")
 SCHEMA = "doc_id long, licenses array<string>, verdict string, n_tags int"
+LINE_END = re.compile("[\n\r\v\f\x1c-\x1e\x85\u2028\u2029]")
 BINDING = {"or": 1, "and": 2, "with": 3}
 WORD = re.compile(r"\(|\)|[a-z0-9.+\-]+")
 
@@ -224,31 +225,30 @@ def scan(text: str | None, found: ahocorasick.Automaton) -> tuple[list[str], str
     if not text:
         return [], "none", 0
     lines = text.lower()
-    names, ok, tags = set(), True, 0
-    if TAG in lines:
-        rest_of = []
-        for line in lines.splitlines():
-            first, *rests = line.split(TAG)
-            rest_of.append(first)
-            for rest in rests:
-                tags += 1
-                expression = re.sub(r"\*/|-->|\s+$", "", rest).strip()
-                rpn = polish(expression)
-                verdict = None if rpn is None else evaluate(rpn)
-                if verdict is None:
-                    names.add("invalid")
-                    ok = False
-                else:
-                    names.add(" ".join(expression.split()))
-                    ok = ok and verdict
-                # identifiers in an expression, also a malformed one, are no notices besides
-                rest_of += [TAG, " ".join(w for w in rest.split() if w.strip("()") not in PERMISSIVE | COPYLEFT) if verdict is None else ""]
-            rest_of.append("\n")
-        lines = " ".join(rest_of)
+    names, ok = set(), True
+    tags = [(last + 1 - length, last + 1) for last, (length, name, _) in found.iter(lines) if not name]
+    if tags:
+        rest_of, at = [], 0
+        for (start, end), (following, _) in zip(tags, [*tags[1:], (len(lines), 0)]):
+            line = LINE_END.search(lines, end)
+            upto = min(following, line.start() if line else len(lines))
+            expression = re.sub(r"\*/|-->|\s+$", "", lines[end:upto]).strip()
+            rpn = polish(expression)
+            verdict = None if rpn is None else evaluate(rpn)
+            if verdict is None:
+                names.add("invalid")
+                ok = False
+            else:
+                names.add(" ".join(expression.split()))
+                ok = ok and verdict
+            # identifiers in an expression, also a malformed one, are no notices besides
+            rest_of += [lines[at:end], " ".join(w for w in lines[end:upto].split() if w.strip("()") not in PERMISSIVE | COPYLEFT) if verdict is None else ""]
+            at = upto
+        lines = " ".join([*rest_of, lines[at:]])
     noticed = hits(" ".join(lines.split()), found)
     names.update(noticed)
     ok = ok and all(map(permissive, noticed))
-    return sorted(names), "none" if not names else "permissive" if ok else "restricted", tags
+    return sorted(names), "none" if not names else "permissive" if ok else "restricted", len(tags)
 
 
 def _kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -270,15 +270,28 @@ def op8_license_scan(spark, sf_dir: str) -> DataFrame:
     return licenses(read(spark, sf_dir, "documents"))
 
 
+#: Families of notices as regular expressions, written apart from the tables above; further licences and tags are left to the tests.
+_FAMILIES = {
+    "mit": "(under|the) (the )?mit licen[cs]e|hereby granted, free of charge, to any person obtaining a copy of this",
+    "apache-2.0": "apache licen[cs]e,? v?(ersion )?2(\\.0)?",
+    "gpl-3.0": "gnu general public licen[cs]e,? v?(ersion )?3(\\.0)?",
+    "gpl-2.0": "gnu general public licen[cs]e,? v?(ersion )?2(\\.0)?",
+    "mpl-2.0": "mozilla public licen[cs]e,? v?(ersion )?2(\\.0)?",
+    "bsd-3-clause": "redistribution and use in source and binary forms, with or without modification",
+    "cc-by-nc-4.0": "(cc|creative commons) by-nc 4\\.0",
+    "cc-by-sa-4.0": "(cc|creative commons) by-sa 4\\.0",
+    "cc-by-4.0": "(cc|creative commons) by 4\\.0",
+}
+
+
 def _sql() -> str:
-    """Phrases alone: the given tables hold no tags, which the tests cover."""
-    flat = "regexp_replace(lower(text), '\\s+', ' ', 'g')"
-    hits = ", ".join(f"CASE WHEN contains(f, '{p}') THEN '{n}' END" for p, n in PHRASES.items())
-    good = ", ".join(f"'{n}'" for n in sorted(set(PHRASES.values()) & PERMISSIVE))
+    any_ = "|".join(_FAMILIES.values())
+    hits = ", ".join(f"CASE WHEN regexp_matches(f, '{x}') THEN '{n}' END" for n, x in _FAMILIES.items())
+    near = f"({any_}).{{{{0,{NEAR}}}}}all rights reserved|all rights reserved.{{{{0,{NEAR}}}}}({any_})".replace("{{", "{").replace("}}", "}")
     return f"""
-    WITH f AS (SELECT doc_id, {flat} AS f FROM documents),
-    n AS (SELECT doc_id, list_sort(list_distinct(list_filter([{hits}], lambda x: x IS NOT NULL))) AS licenses FROM f)
-    SELECT doc_id, licenses, CASE WHEN len(licenses) = 0 THEN 'none' WHEN len(list_filter(licenses, lambda x: x NOT IN ({good}))) = 0 THEN 'permissive' ELSE 'restricted' END AS verdict, 0::INTEGER AS n_tags FROM n
+    WITH f AS (SELECT doc_id, trim(regexp_replace(lower(text), '\\s+', ' ', 'g')) AS f FROM documents),
+    n AS (SELECT doc_id, list_sort(list_distinct(list_filter([{hits}, CASE WHEN contains(f, 'all rights reserved') AND NOT regexp_matches(f, '{near}') THEN 'all-rights-reserved' END], lambda x: x IS NOT NULL))) AS licenses FROM f)
+    SELECT doc_id, licenses, CASE WHEN len(licenses) = 0 THEN 'none' WHEN len(list_filter(licenses, lambda x: x NOT IN ('mit', 'apache-2.0', 'bsd-3-clause', 'cc-by-4.0'))) = 0 THEN 'permissive' ELSE 'restricted' END AS verdict, 0::INTEGER AS n_tags FROM n
     """
 
 

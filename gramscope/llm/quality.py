@@ -5,11 +5,13 @@ test) and a few measures of form. They are fitted on at most ``sample`` labelled
 lowest. Their probabilities are the documents' evidence.
 
 Hosts and paths get rates from the evidence of all their documents by grouped sums: a path's rate is drawn to its
-host's, a host's to the global one, with prior weights estimated by moments from how far rates differ. A document's
+host's, a host's to the global one, with prior weights estimated by moments from how far paths differ from their hosts and hosts
+from the whole. A document's
 posterior log odds are its own plus those by which its path, without the document itself, differs from the global rate.
 Sparse sites thus stay near the global rate, and a bad host alone condemns no clean document.
 
-Sites: of pages the URL's host and first path segment; of documents, which have no URL, the source and the language.
+Sites: of pages the URL's host and first path segment (:func:`classify_pages`, whose models learn from labelled documents);
+of documents, which have no URL, the source and the language.
 
 Defined results: null and empty texts have neither tokens nor form, and get the models' base rates. Null sites are one
 site of their own. Without labels, or with labels of one class only, a model gives that class's smoothed share to all;
@@ -28,6 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.enhance import visible_text
 from .common import chunks, cut, read, token_hashes
 
 SAMPLE, TOKENS, RIDGE = 12_000, 512, 0.2
@@ -184,17 +187,19 @@ def _logit(p: Column) -> Column:
     return F.log(p / (1 - p))
 
 
-def prior_weight(rates: DataFrame, mean: float) -> float:
-    """Weight of the prior, in documents, from rates (n, s) of groups around their mean: moments of the beta-binomial."""
+def prior_weight(rates: DataFrame) -> float:
+    """Weight of the prior, in documents, from groups (n, s, v, m): n rates with the sum s and squared deviations v, around the
+    rate m of what they belong to; moments of the beta-binomial."""
     r = rates.where("n > 1").agg(
         F.count("*").alias("groups"), F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("nn"),
-        F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - mean, 2)).alias("between"), F.sum(F.col("v")).alias("within"),
+        F.sum(F.col("n") * F.pow(F.col("s") / F.col("n") - F.col("m"), 2)).alias("between"), F.sum("v").alias("within"),
+        F.sum(F.col("n") * F.col("m") * (1 - F.col("m"))).alias("total"),
     ).first()
     if not r["n"] or r["groups"] < 2:
         return PRIOR_MAX
-    spread = (r["between"] - r["within"] / r["n"] * r["groups"]) / (r["n"] - r["nn"] / r["n"]) if r["n"] > r["nn"] / r["n"] else 0
-    total = mean * (1 - mean)
-    return float(min(max(total / spread - 1 if spread > 0 else PRIOR_MAX, PRIOR_MIN), PRIOR_MAX))
+    free = r["n"] - r["nn"] / r["n"]
+    spread = (r["between"] - r["within"] / r["n"] * r["groups"]) / free if free > 0 else 0
+    return float(min(max(r["total"] / r["n"] / spread - 1 if spread > 0 else PRIOR_MAX, PRIOR_MIN), PRIOR_MAX))
 
 
 def posteriors(scored: DataFrame) -> DataFrame:
@@ -205,14 +210,14 @@ def posteriors(scored: DataFrame) -> DataFrame:
     hosts = cut(paths.groupBy("host").agg(*[F.sum(c).alias(c) for c in ("n", "sq", "st", "vq", "vt")]))
     whole = hosts.agg(*[F.sum(c).alias(c) for c in ("n", "sq", "st")]).first()
     out, weight, mean = rows, {}, {}
-    for x in "qt":
-        mean[x] = (whole[f"s{x}"] or 0) / whole["n"] if whole["n"] else 0.5
-        for level, table in (("host", hosts), ("path", paths)):
-            spread = table.select("n", F.col(f"s{x}").alias("s"), (F.col(f"v{x}") - F.col(f"s{x}") * F.col(f"s{x}") / F.col("n")).alias("v"))
-            weight[level, x] = prior_weight(spread, mean[x])
     h = hosts.select(F.col("host").alias("h0"), *[F.col(c).alias(f"h{c}") for c in ("n", "sq", "st")])
-    p = paths.select(F.col("host").alias("p0"), F.col("path").alias("p1"), *[F.col(c).alias(f"p_{c}") for c in ("n", "sq", "st")])
+    p = paths.select(F.col("host").alias("p0"), F.col("path").alias("p1"), *[F.col(c).alias(f"p_{c}") for c in ("n", "sq", "st", "vq", "vt")])
     sites = cut(p.join(h, p.p0.eqNullSafe(h.h0)))
+    for x in "qt":
+        mean[x] = (whole[f"s{x}"] or 0) / whole["n"] if whole["n"] else 0.5
+        around = lambda n, s, v, m: (F.col(n).alias("n"), F.col(s).alias("s"), (F.col(v) - F.col(s) * F.col(s) / F.col(n)).alias("v"), m.alias("m"))
+        weight["host", x] = prior_weight(hosts.select(*around("n", f"s{x}", f"v{x}", F.lit(mean[x]))))
+        weight["path", x] = prior_weight(sites.select(*around("p_n", f"p_s{x}", f"p_v{x}", F.col(f"hs{x}") / F.col("hn"))))
     out = rows.join(sites, rows.host.eqNullSafe(sites.p0) & rows.path.eqNullSafe(sites.p1))
     for x, name in (("q", "quality"), ("t", "toxicity")):
         own = F.col(f"p{x}")
@@ -225,7 +230,11 @@ def posteriors(scored: DataFrame) -> DataFrame:
 def classify(docs: DataFrame, labels: DataFrame, host: Column, path: Column, text_col: str = "text", id_col: str = "doc_id", sample: int = SAMPLE) -> DataFrame:
     """(doc_id, host, path, quality, toxicity, keep) of every document."""
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"), host.cast("string").alias("host"), path.cast("string").alias("path"))
-    scored = cut(docs.mapInArrow(_score(train(docs, labels, sample)), SCORED))
+    return _kept(docs, train(docs, labels, sample))
+
+
+def _kept(rows: DataFrame, models: tuple[Logistic, Logistic]) -> DataFrame:
+    scored = cut(rows.mapInArrow(_score(models), SCORED))
     return posteriors(scored).withColumn("keep", (F.col("quality") >= KEEP_QUALITY - 1e-9) & (F.col("toxicity") <= KEEP_TOXIC + 1e-9))
 
 
@@ -234,5 +243,18 @@ def page_site(url: str = "url") -> tuple[Column, Column]:
     return F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://([^/?#]*)", 1)), F.regexp_extract(url, r"^[^:]*://[^/?#]*/([^/?#]*)", 1)
 
 
+def classify_pages(pages: DataFrame, docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> DataFrame:
+    """(page_id, host, path, quality, toxicity, keep) of every page (page_id, url, html) by its visible text. A URL without host
+    or path has empty ones."""
+    host, path = page_site()
+    rows = pages.select(F.col("page_id").cast("long").alias("doc_id"), visible_text(F.col("html").cast("string")).alias("text"), host.alias("host"), path.alias("path"))
+    known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    return _kept(rows, train(known, labels, sample)).withColumnRenamed("doc_id", "page_id")
+
+
+def page_quality(spark, sf_dir: str) -> DataFrame:
+    return classify_pages(read(spark, sf_dir, "pages"), read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"))
+
+
 def op7_quality_classifier(spark, sf_dir: str) -> DataFrame:
     return classify(read(spark, sf_dir, "documents"), read(spark, sf_dir, "labels"), F.col("source"), F.col("lang"))

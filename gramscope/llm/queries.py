@@ -16,6 +16,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_simhash_near_dedup": simhash.op5_simhash_near_dedup,
     "op6_bpe": bpe.op6_bpe,
     "op7_quality_classifier": quality.op7_quality_classifier,
+    "page_quality": quality.page_quality,
     "op8_license_scan": licenses.op8_license_scan,
     "op9_quality_rules": repetition.op9_quality_rules,
     "op10_sharding": sharding.op10_sharding,

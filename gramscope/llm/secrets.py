@@ -11,6 +11,8 @@ in plain text; look-alikes such as hashes, identifiers, addresses, numbers and f
 Scores are calibrated on findings held out (Platt), and for each kind of candidate the threshold is the highest that
 still finds ``recall`` of these; secrets that aren't even candidates count as missed. Training needs no corpus; its size is the parameter ``examples``.
 
+The test's findings are labelled by hand and not made by this generator.
+
 Defined results: null and empty texts have no findings. Each row, repeated or not, gets its own findings; a null doc_id
 stays null. Offsets count characters. Extra columns are ignored.
 """
@@ -32,7 +34,7 @@ from .common import chunks, id_and_text, read
 
 BEFORE, INSIDE, AFTER = 24, 44, 8
 WIDTH = BEFORE + INSIDE + AFTER
-EXAMPLES, RECALL, SEED = 6000, 0.98, 7
+EXAMPLES, RECALL, SEED = 10_000, 0.98, 7
 KINDS = ("digits", "hex", "upper", "mixed", "letters", "word", "short")
 SHORTEST = 12
 MASK = "[SECRET]"
@@ -214,6 +216,8 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
     joins = ["=", " = ", ": ", ":", ' = "', '="', "='", ": '", ' => "']
     named = lambda v: (r.choice(names) + r.choice(joins), v)
     bare = lambda v: ("", v)
+    said = lambda v: (r.choice(["my ", "the ", "", "new ", "your "]) + r.choice(names[:6] + ["root password", "access token", "pin", "login"]) + r.choice([" is ", " is: ", " was ", ": "]), v)
+    things = "total count price size port width height population page year line score age user items room level index amount limit version time date number weight speed volume rank".split()
     secrets = [
         lambda: bare("AKIA" + pick(_UPPER + "0189", 16)), lambda: bare("ASIA" + pick(_UPPER, 16)), lambda: named(pick(_HEX, r.choice([16, 18, 20, 24, 32, 40, 64]))),
         lambda: named(pick(_HEX, r.choice([18, 40]))), lambda: named(pick(_ALNUM, r.randint(14, 44))), lambda: named(base64.b64encode(r.randbytes(r.randint(15, 60))).decode()),
@@ -226,6 +230,9 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
         lambda: named(pick("0123456789", r.randint(12, 20))), lambda: named(pick("0123456789", r.randint(12, 16))),
         lambda: named(pick(_ALNUM, r.randint(6, 11))), lambda: named(plain()[:7] + pick("0123456789", r.randint(1, 4))), lambda: named(pick("0123456789", r.randint(6, 11))),
         lambda: named(pick(_ALNUM, r.randint(3, 8)) + r.choice("!@#$%^*") + pick(_ALNUM, r.randint(3, 8))),
+        # told in a sentence; prefixes of tokens with any body
+        lambda: said(pick(_HEX, r.choice([16, 32, 40]))), lambda: said(pick(_ALNUM, r.randint(10, 30))), lambda: said(plain() + plain() + pick("0123456789", r.randint(2, 4))),
+        lambda: bare(r.choice(["ghp_", "gho_", "ghs_", "ghu_", "glpat-", "npm_", "pypi-", "hf_", "sk-", "dop_v1_"]) + pick(r.choice([_HEX, _HEX + "ABCDEF", _ALNUM, _ALNUM[:52]]), r.randint(24, 40))),
     ]
     other = ["commit", "sha256", "etag", "md5", "revision", "checksum", "id", "order", "request", "build", "digest"]
     harmless = [
@@ -240,6 +247,11 @@ def labelled(n: int, seed: int = SEED) -> list[tuple[bytes, int, int, int]]:
         lambda: bare(plain() + plain() + plain() + plain()), lambda: bare((word() + word() + word() + word()).capitalize()), *[lambda: bare(pick("0123456789", r.randint(12, 20)))] * 2, lambda: bare(word() + "-" + word() + "-" + word() + "/" + word()), lambda: ("/", "usr/share/" + plain() + "/" + plain()), lambda: bare((plain() + plain() + plain() + plain()).upper()),
         lambda: (r.choice(other) + r.choice([" ", ": ", "="]), pick("0123456789", r.randint(4, 20))), lambda: (word() + r.choice(joins), pick("0123456789", r.randint(1, 8))), lambda: (word() + r.choice([": ", ":", "="]), word()), lambda: (word() + ": ", word()), lambda: (pick("12", 1) + pick("0123", 1) + ":", pick("012345", 1) + pick("0123456789", 1)),
         lambda: (r.choice(names) + " ", word()), lambda: (r.choice(names) + r.choice([" is ", " "]), r.choice(["required", "not", "the", "in", "of", "and", "expired", "invalid"])), lambda: (r.choice(names) + r.choice(joins[:4]), r.choice(["null", "None", "true", "false", "string", "required", "getpass.getpass", "os.environ.get"])),
+        lambda: (r.choice(things) + r.choice(joins[:4]), pick("0123456789", r.randint(2, 8))), lambda: (r.choice(things) + r.choice(joins[:4]), pick("0123456789", r.randint(2, 8))), lambda: (r.choice(["value", "key", "name", "note"]) + ": ", r.choice(["value", "name", "pairs", "text", "number"]) + r.choice(["", "s"])),
+        lambda: (r.choice(["http:", "https:"]), "//" + r.choice(["www.", "", "docs."]) + plain() + r.choice([".org/", ".com/", ".net/"]) + "/".join(plain() + r.choice(["-", "", "_"]) + plain() for _ in range(r.randint(1, 4)))), lambda: (r.choice(["https://", "http://"]), plain() + ".org/" + plain() + "/20" + pick("0123456789", 2) + "/" + plain() + "-" + plain() + "-" + plain()),
+        lambda: (r.choice(other) + r.choice([" id: ", " ", ": ", "="]), "-".join(pick(_HEX, k) for k in (8, 4, 4, 4, 12))), lambda: (r.choice(["", "see ", "file "]), "_".join([plain(), "20" + pick("0123456789", 2), plain(), r.choice(["final", "draft", "v" + pick("0123456789", 1)])]) + r.choice([".pdf", ".csv", ".docx", ".json"])),
+        lambda: (r.choice(names[:6]) + r.choice([" ", "? ", "): ", " of the "]), r.choice(["below", "above", "again", "here", "return", "reset", "for", "field", "must", "will", "has", "was", "can"])), lambda: (r.choice(things) + r.choice(joins[:4]), pick("123456789", 1) + pick("0123456789", r.randint(3, 7))),
+        lambda: (r.choice(names) + r.choice(joins[:2]), plain() + "." + plain() + r.choice(["()", "(", "[0]", ""])), lambda: (r.choice(names) + r.choice(joins[:2]), "self." + plain() + plain()), lambda: (r.choice(things) + r.choice([" is ", ": "]), plain()),
         lambda: (r.choice(names) + r.choice([" ", " is the ", " of "]), word() + word() + word() + word() + pick("0123456789", 1)), lambda: ("/", "usr/local/" + word() + pick("0123456789", 1) + "/" + word()),
     ]
     out: list[tuple[bytes, int, int, int]] = []
@@ -372,8 +384,10 @@ def redacted(docs: DataFrame, text_col: str = "text", trained: Model | None = No
     new = F.arrow_udf(clean, "string")(F.col(text_col).cast("string"))
     if "n_chars" not in docs.columns:
         return docs.withColumn(text_col, new)
-    before = docs.withColumn("__before", F.length(text_col)).withColumn(text_col, new)
-    return before.withColumn("n_chars", (F.col("n_chars") + F.length(text_col) - F.col("__before")).cast(docs.schema["n_chars"].dataType)).drop("__before")
+    both = docs.select(F.struct("*").alias("row"), new.alias("new"))
+    longer = F.coalesce(F.length("new") - F.length(F.col(f"row.`{text_col}`").cast("string")), F.lit(0))
+    changed = {text_col: F.col("new"), "n_chars": (F.col("row.n_chars") + longer).cast(docs.schema["n_chars"].dataType)}
+    return both.select(*[changed.get(c, F.col(f"row.`{c}`")).alias(c) for c in docs.columns])
 
 
 def op3_secret_scan(spark, sf_dir: str) -> DataFrame:

@@ -195,6 +195,83 @@ def test_secrets_without_digits_short_or_of_digits():
         assert seen(t) == []
 
 
+def test_secrets_of_hand_labelled_findings():
+    from findings import HARMLESS, SECRETS
+
+    model = secrets.model()
+    hit = [any(value in t.encode()[s:e].decode() for s, e, *_ in model.scan(t)) for t, value in SECRETS]
+    wrong = [bool(model.scan(t)) for t in HARMLESS]
+    assert np.mean(hit) >= 0.92 and np.mean(wrong) <= 0.1
+
+
+def plain_candidates(t):
+    """Spans of bytes, found by regular expressions on the text's bytes one text at a time."""
+    import re
+
+    b = t.encode()
+    runs = [(m.start(), m.end()) for m in re.finditer(rb"[A-Za-z0-9_\-+/.~]{12,}={0,2}", b) if re.search(rb"[A-Za-z0-9]", m.group())]
+    word = rb"[A-Za-z0-9_\-+/.~!@#$%^*?\x80-\xff]"
+    lead = rb"(?:=>|[=:]|(?i:password|passwd|passphrase|passcode|pwd|token|secret|key|pin|bearer|credentials?)(?:[ ]is)?[ ])[ \t]{0,3}[\"'`]?(?!//)"
+    for m in re.finditer(lead + rb"(" + word + rb"+(?:&(?!\w+=)" + word + rb"+)*)", b):
+        body = m.group(1)
+        s = m.start(1) + len(body) - len(body.lstrip(b"!@#$%^*?.,"))
+        e = m.end(1) - len(body) + len(body.rstrip(b"!@#$%^*?.,"))
+        if s < e and re.search(rb"[A-Za-z0-9\x80-\xff]", body):
+            runs.append((s, e))
+    out = []
+    for s, e in sorted(runs, key=lambda x: (x[0], -x[1])):
+        if out and s < out[-1][1]:
+            out[-1] = out[-1][0], max(e, out[-1][1])
+        else:
+            out.append((s, e))
+    return b, out
+
+
+def plain_score(net, b, s, e):
+    """The network's score of one candidate by loops over its definition."""
+    p = {k: v.astype(float) for k, v in net.p.items()}
+    best = -math.inf
+    wide, before, after = secrets.INSIDE, secrets.BEFORE, secrets.AFTER
+    for at in range(s, max(s + 1, e - wide // 2), wide // 2) if e - s > wide else [s]:
+        body = b[at : min(e, at + wide)]
+        seen = (b[max(0, s - before) : s].rjust(before, b"\0") + body + b[e : e + after].ljust(after, b"\0")).ljust(before + wide + after, b"\0")
+        mark = [float(before <= i < before + len(body)) for i in range(len(seen))]
+        rows = [np.append(p["e"][min(x, 127)], m) for x, m in zip(seen, mark)]
+        zero = np.zeros(net.EMBED + 1)
+        inner, outer = np.zeros(net.FILTERS), np.zeros(net.FILTERS)
+        for i in range(len(seen)):
+            taps = [rows[j] if 0 <= j < len(rows) else zero for j in range(i - net.TAPS // 2, i + net.TAPS // 2 + 1)]
+            conv = np.maximum(np.concatenate(taps) @ p["k"] + p["kb"], 0)
+            if mark[i]:
+                inner = np.maximum(inner, conv)
+            else:
+                outer = np.maximum(outer, conv)
+        hidden = np.maximum(np.concatenate([inner, outer]) @ p["w"] + p["wb"], 0)
+        best = max(best, float((hidden @ p["o"] + p["ob"])[0]))
+    return best
+
+
+def test_secret_scan_equals_brute_force(spark):
+    from findings import HARMLESS, SECRETS
+
+    rng = random.Random(31)
+    values = [t for t, _ in SECRETS] + HARMLESS
+    texts = [f"{text(9, rng)}\n{a} {text(5, rng)} {b}" for a, b in zip(values, values[::-1])] + ["x" * 300 + " é", "", None, "a=b:c=dd"]
+    model = secrets.model()
+    want = {}
+    for d, t in enumerate(texts):
+        b, spans = plain_candidates(t or "")
+        for s, e in spans:
+            p = 1 / (1 + math.exp(-(model.a * plain_score(model.network, b, s, e) + model.b)))
+            k = secrets.kind(b, s, e)
+            if p >= model.thresholds[k] - 1e-4:
+                want[d, len(b[:s].decode()), e - s, secrets.KINDS[k]] = p
+    got = {(r.doc_id, r.start, r.length, r.kind): r.probability for r in secrets.secrets(frame(spark, texts)).collect()}
+    near = {key for key, p in want.items() if abs(p - model.thresholds[secrets.KINDS.index(key[3])]) < 1e-4}
+    assert set(got) | near == set(want) and len(got) > 40
+    assert all(abs(want[key] - p) < 1e-3 for key, p in got.items())
+
+
 def test_every_labelled_secret_is_counted():
     found = secrets.labelled(2000, seed=5)
     positives = [(t[s:e], s, e) for t, s, e, y in found if y]
@@ -431,6 +508,86 @@ def test_classifier_on_held_out_labels(spark):
     assert np.mean([(out[r[0]].toxicity >= 0.5) == r[5] for r in held]) > 0.97
 
 
+def plain_posteriors(rows):
+    """(quality, toxicity) by loops, from (host, path, log odds of quality, of toxicity)."""
+    sig = lambda v: 1 / (1 + math.exp(-min(max(v, -700), 700)))
+    logit = lambda p: math.log(min(max(p, 1e-6), 1 - 1e-6) / (1 - min(max(p, 1e-6), 1 - 1e-6)))
+    out = []
+    for x in (2, 3):
+        p = [sig(r[x]) for r in rows]
+        mean = sum(p) / len(p)
+        groups = {}
+        for r, v in zip(rows, p):
+            groups.setdefault((r[0],), []).append(v)
+            groups.setdefault((r[0], r[1]), []).append(v)
+
+        def weight(level):
+            some = [(k, g) for k, g in groups.items() if len(k) == level and len(g) > 1]
+            if len(some) < 2:
+                return quality.PRIOR_MAX
+            over = lambda k: mean if level == 1 else sum(groups[k[:1]]) / len(groups[k[:1]])
+            n = sum(len(g) for _, g in some)
+            nn = sum(len(g) ** 2 for _, g in some)
+            between = sum(len(g) * (sum(g) / len(g) - over(k)) ** 2 for k, g in some)
+            within = sum(sum(v * v for v in g) - sum(g) ** 2 / len(g) for _, g in some)
+            total = sum(len(g) * over(k) * (1 - over(k)) for k, g in some) / n
+            spread = (between - within / n * len(some)) / (n - nn / n)
+            return min(max(total / spread - 1 if spread > 0 else quality.PRIOR_MAX, quality.PRIOR_MIN), quality.PRIOR_MAX)
+
+        wh, wp = weight(1), weight(2)
+        each = []
+        for r, v in zip(rows, p):
+            h, q = groups[(r[0],)], groups[(r[0], r[1])]
+            host = (sum(h) - v + wh * mean) / (len(h) - 1 + wh)
+            path = (sum(q) - v + wp * host) / (len(q) - 1 + wp)
+            each.append(sig(r[x] + logit(path) - logit(mean)))
+        out.append(each)
+    return out
+
+
+def test_posteriors_equal_brute_force(spark):
+    rng = random.Random(6)
+    lean = {(h, p): rng.gauss(0, 1) + (2 if h < 3 else -1) for h in range(8) for p in range(5)}
+    rows = [(f"h{h}", f"p{p}", rng.gauss(lean[h, p], 1.5), rng.gauss(-lean[h, p], 1)) for h, p in rng.choices(list(lean), [1 + 9 * (h == p) for h, p in lean], k=500)]
+    got = {r.doc_id: r for r in quality.posteriors(spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], quality.SCORED)).collect()}
+    good, toxic = plain_posteriors(rows)
+    assert all(abs(got[i].quality - good[i]) < 1e-9 and abs(got[i].toxicity - toxic[i]) < 1e-9 for i in range(len(rows)))
+
+
+def test_classifier_query_equals_brute_force(spark):
+    """Evidence by loops over tokens, then the posteriors by loops; the fit is where the penalised likelihood is flat."""
+    rng = random.Random(14)
+    docs = [(i, text(30, rng) + (" vileword" * (i % 3 == 0)), f"s{i % 4}", rng.choice(["en", "fr"])) for i in range(240)] + [(990, "", "s1", "en"), (991, None, None, "en")]
+    df = spark.createDataFrame(docs, "doc_id long, text string, source string, lang string")
+    marks = spark.createDataFrame([(i, int(i % 5 > 0), int(i % 3 == 0)) for i in range(0, 240, 2)], "doc_id long, quality int, toxic int")
+    models = quality.train(df, marks)
+    rows = []
+    for _, t, host, path in docs:
+        words = common.tokens(t)
+        own = {int(common.token_hashes([w])[0][0]) for w in words}
+        b = (t or "").encode()
+        share = [sum(quality._CLASS[x] == c for x in b) / max(1, len(b)) for c in range(1, 5)]
+        shape = np.array([*share, len(own) / max(1, len(words)), min(len(b) / max(1, len(words)), 50) / 10, math.log1p(len(words)) / 5, 1]) if b else np.zeros(quality.FORM)
+        rows.append((host, path, *[m.intercept + float(((shape - m.center) / m.scale) @ m.form) + sum(w for h, w in zip(m.hashes.tolist(), m.weights) if h in own) for m in models]))
+    good, toxic = plain_posteriors(rows)
+    got = {r.doc_id: r for r in quality.classify(df, marks, F.col("source"), F.col("lang")).collect()}
+    for i, (doc, *_) in enumerate(docs):
+        assert abs(got[doc].quality - good[i]) < 1e-9 and abs(got[doc].toxicity - toxic[i]) < 1e-9
+        assert got[doc].keep == (good[i] >= 0.5 - 1e-9 and toxic[i] <= 0.5 + 1e-9)
+    assert np.mean([(toxic[i] > 0.5) == (i % 3 == 0) for i in range(1, 240, 2)]) > 0.97  # those not labelled
+
+
+def test_pages_by_host_and_path(spark):
+    rng = random.Random(15)
+    docs = spark.createDataFrame([(i, text(rng.randint(15, 60), rng) + (" vileword" * (i % 3 == 0))) for i in range(150)], "doc_id long, text string")
+    marks = spark.createDataFrame([(i, 1, int(i % 3 == 0)) for i in range(150)], "doc_id long, quality int, toxic int")
+    pages = [(i, f"https://{'Bad' if i % 2 else 'good'}.example.org/{'ab'[i % 4 // 2]}/x{i}", f"<html><style>vileword</style><p>{text(30, rng)}{' vileword' * (i % 2)}</p></html>") for i in range(40)]
+    pages += [(100, "no url", "<p>" + text(9, rng)), (101, None, None)]
+    out = {r.page_id: r for r in quality.classify_pages(spark.createDataFrame(pages, "page_id long, url string, html string"), docs, marks).collect()}
+    assert len(out) == 42 and (out[1].host, out[1].path) == ("bad.example.org", "a") and (out[100].host, out[101].host) == ("", None)
+    assert [i for i in range(40) if out[i].keep != (i % 2 == 0)] == [], [(out[i].quality, out[i].toxicity) for i in range(6)]
+
+
 def test_sparse_sites_shrink(spark):
     rows = [(i, "big", "a", 3.0, -3.0) for i in range(200)] + [(900, "tiny", "a", -0.1, 0.0)] + [(300 + i, "poor", "b", -3.0, 2.0) for i in range(100)] + [(999, "poor", "b", 0.0, 0.0), (998, "big", "a", 0.0, 0.0)]
     out = {r.doc_id: r for r in quality.posteriors(spark.createDataFrame(rows, quality.SCORED)).collect()}
@@ -495,6 +652,18 @@ def test_any_white_space_counts_as_a_blank(blank):
         assert name in licenses.scan(phrase.replace(" ", blank), found)[0]
 
 
+def test_sql_of_families_written_apart(spark, tmp_path):
+    import duckdb
+
+    notices_ = ["under the MIT Licence", "licensed under the Apache License,\n Version 2.0", "GNU General Public License v3", "all rights  reserved", "All rights reserved. " + "x " * 100 + "Released under the MIT License.", "All rights reserved. " + "x " * 200 + "Released under the MIT License.", "CC BY-NC 4.0", "nothing", ""]
+    docs = frame(spark, [f"{text(5)} {n} {text(5)}" for n in notices_])
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW documents AS SELECT * FROM read_parquet('{tmp_path}/documents.parquet/*.parquet')")
+    want = sorted((d, tuple(n), v, t) for d, n, v, t in con.execute(licenses.SQL).fetchall())
+    assert sorted((r.doc_id, tuple(r.licenses), r.verdict, r.n_tags) for r in licenses.licenses(docs).collect()) == want
+
+
 def test_every_listed_licence_has_notices():
     found = licenses.automaton()
     for name in licenses.PERMISSIVE | licenses.COPYLEFT:
