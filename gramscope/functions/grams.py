@@ -124,9 +124,31 @@ def text_words(text: str) -> list[str]:
 _BLANKS = str.maketrans("\t\r\n", "   ")
 
 
-def word_counter(text: str, max_n: int) -> Counter[str]:
+def word_counter(text: str, max_n: int) -> list[Counter[str]]:
+    """Counts of the word grams of each order."""
     w = text_words(text)
-    out: Counter[str] = Counter(w)
-    for n in range(2, max_n + 1):
-        out.update(map(" ".join, zip(*(w[i:] for i in range(n)))))
-    return out
+    return [Counter(w), *(Counter(map(" ".join, zip(*(w[i:] for i in range(n))))) for n in range(2, max_n + 1))]
+
+
+def char_counter(text: str, max_n: int) -> list[Counter[str]]:
+    """Counts of the character grams of each order."""
+    return [Counter(map("".join, zip(*(text[i:] for i in range(n))))) for n in range(1, max_n + 1)]
+
+
+def top_grams(counters: list[Counter[str]], keep: int) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """The ``keep`` most frequent grams of all orders, their counts and orders; ties by order, then by code points, which is the
+    order of UTF-8 bytes. Only the grams of a count that is needed are sorted."""
+    by: dict[int, list[list[str]]] = {}
+    for i, counter in enumerate(counters):
+        for g, c in counter.items():
+            by.setdefault(c, [[] for _ in counters])[i].append(g)
+    grams, counts, orders = [], [], []
+    for c in sorted(by, reverse=True):
+        for i, same in enumerate(by[c]):
+            some = sorted(same)[: keep - len(grams)]
+            grams += some
+            counts += [c] * len(some)
+            orders += [i] * len(some)
+        if len(grams) >= keep:
+            break
+    return grams, np.array(counts, float), np.array(orders, np.int64)

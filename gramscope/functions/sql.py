@@ -26,8 +26,8 @@ def identify_udf(spark: SparkSession, scorer: Scorer):
 
     def one(data: bytes | None) -> str | None:
         s = shared.value
-        got = s.similarities(data, s.cfg.measure, s.cfg.preset, s.cfg.a != 0) if data else None
-        return s.pairs[s.choose(*got, s.cfg.measure, s.cfg.preset, s.cfg.a, s.cfg.t)[0][0]] if got else None
+        best = s.choose(data, s.cfg) if data else []
+        return s.pairs[best[0][0]] if best else None
 
     def run(values: pa.Array) -> pa.Array:
         return pa.array([one(v) for v in values.to_pylist()], pa.string())

@@ -145,11 +145,21 @@ def _(spark, sf):
 
 
 def _event_stream(spark: SparkSession, sf: str, files: int = 4) -> DataFrame:
-    """The events as a stream of files in order of time."""
-    e = table(spark, sf, "events")
+    """The events as a stream of files in order of time.
+
+    The source takes files by their modification time, so they are written one after the other, in order; files that
+    tasks write side by side would come in any order, and the watermark would take the earlier ones for late.
+    """
+    e = table(spark, sf, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     folder = streams.shared_folder(spark, "events")
-    e.withColumn("ts", F.col("ts").cast("timestamp")).repartitionByRange(files, "ts").sortWithinPartitions("ts").write.parquet(folder)
-    return stream(spark, folder, spark.read.parquet(folder).schema)
+    edges = e.select(F.percentile_approx(F.unix_micros("ts"), [i / files for i in range(1, files)], 10_000)).first()[0] or []
+    low = None
+    for high in [*edges, None]:
+        part = e if low is None else e.where(F.unix_micros("ts") > low)
+        part = part if high is None else part.where(F.unix_micros("ts") <= high)
+        streams.append_file(part.sortWithinPartitions("ts"), folder)
+        low = high
+    return stream(spark, folder, e.schema)
 
 
 @query("stream_tumbling", _TUMBLING)
@@ -173,10 +183,15 @@ def _last(counts: DataFrame, mode: str) -> DataFrame:
     return spark.read.schema(counts.schema).parquet(f"{folder}/{max(seen):06d}")
 
 
-@query("stream_tumbling_watermark")
+#: Windows that end at or before the watermark, which is ten minutes behind the last event.
+_CLOSED = f"SELECT * FROM ({_TUMBLING}) WHERE start + INTERVAL 1 HOUR <= (SELECT date_trunc('milliseconds', max(ts)) - INTERVAL 10 MINUTE FROM events)"
+
+
+@query("stream_tumbling_watermark", _CLOSED)
 def _(spark, sf):
-    """Appended windows: those the watermark has closed."""
-    return streams.run(streams.windowed(_event_stream(spark, sf), "1 hour"))
+    """Appended windows: those the watermark has closed, with all their events."""
+    closed = streams.run(streams.windowed(_event_stream(spark, sf), "1 hour"))
+    return closed.withColumn("start", F.col("start").cast("timestamp_ntz"))
 
 
 @query("stream_dedup", "SELECT count(DISTINCT event_id) AS events FROM events")

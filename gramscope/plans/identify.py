@@ -8,15 +8,18 @@ from pyspark.sql import functions as F
 from ..config import IdentifyConfig
 from ..functions import kernel
 from ..functions.grams import word_grams
+from ..session import cut
 from ..sources.encodings import assume_utf8
 from ..sources.readers import binary_files
-from .measures import best_is_max, score_all, scores
-from .models import ModelSet, byte_counts, count_grams, hex_order, prune, totals
+from .measures import TIE_DECIMALS, TOTALS, best_is_max, score_all, score_pairs, scores
+from .models import ModelSet, byte_counts, char_counts, count_grams, hex_order, prune, totals
 
 
 def test_models(texts: DataFrame, cfg: IdentifyConfig, test_id: str = "test_id") -> DataFrame:
-    """The pruned byte model of each text (test_id, bytes)."""
+    """The pruned byte model, or character model, of each text (test_id, bytes)."""
     texts = texts.withColumn(test_id, F.col(test_id).cast("string"))
+    if cfg.unit == "char":
+        return prune(char_counts(texts.withColumn("text", assume_utf8(F.col("bytes"))), test_id, cfg.max_n), cfg.keep_c, [test_id], cfg.prob_base, hex_order(F.col("gram")))
     return prune(byte_counts(texts, test_id, cfg.max_n), cfg.keep_c, [test_id], cfg.prob_base)
 
 
@@ -31,7 +34,7 @@ def accumulate(tests: DataFrame, models: DataFrame, test_id: str = "test_id") ->
 
 def directed(score: Column, measure: str, preset: str) -> Column:
     """The score turned so that the smallest is best; rounded, so that sums in another order don't break ties."""
-    return F.round(-score if best_is_max(measure, preset) else score, 9)
+    return F.round(-score if best_is_max(measure, preset) else score, TIE_DECIMALS)
 
 
 def shortlist(sims: DataFrame, cfg: IdentifyConfig, sim: str = "sim_c", test_id: str = "test_id") -> DataFrame:
@@ -60,9 +63,11 @@ def identify_sql(texts: DataFrame, models: ModelSet, cfg: IdentifyConfig | None
     byte = scores(accumulate(test_models(texts, cfg, test_id), models.byte, test_id), [cfg.measure], cfg.preset, cfg, cfg.keep_c, test_id).withColumnRenamed(cfg.measure, "sim_c")
     short, words = shortlist(byte, cfg, test_id=test_id), None
     if cfg.a and models.word is not None:
+        # the shortlist is cut once and only its pairs' word models are met: neither the byte part nor other pairs are computed twice
+        short = cut(short)
         tests = test_word_models(texts, cfg, test_id)
-        words = scores(accumulate(tests, models.word, test_id), [cfg.measure], cfg.preset, cfg, cfg.keep_w, test_id).withColumnRenamed(cfg.measure, "sim_w")
-        words = words.join(short.select(test_id, "pair"), [test_id, "pair"], "left_semi")
+        grid = totals(tests, [test_id]).select(test_id, *[F.col(c).alias(f"t_{c}") for c in TOTALS]).join(short.select(test_id, "pair"), test_id)
+        words = scores(score_pairs(tests, grid, models.word, test_id), [cfg.measure], cfg.preset, cfg, cfg.keep_w, test_id).withColumnRenamed(cfg.measure, "sim_w")
     return decide(rescore(short, words, cfg, test_id), cfg, test_id)
 
 

@@ -9,6 +9,7 @@ of the definition, never inferred. The same formulas serve Columns and arrays.
 from __future__ import annotations
 
 import math
+from functools import lru_cache
 from typing import Any, NamedTuple
 
 import numpy as np
@@ -61,6 +62,9 @@ MEASURES: dict[str, Measure] = {
     "mre": Measure(lambda x, t, m, f, keep: _re(x, t, m, f, keep) + m["h"] / f + x["q_ratio"] - x["q_lq"] / f, lambda x, t, m, f, keep: x["p_ratio"] + x["q_ratio"], True, True, True),
     "mce": Measure(lambda x, t, m, f, keep: f * (t["s"] + m["s"]) + x["p_lq"] - f * x["p"] + x["q_lp"] - f * x["q"], lambda x, t, m, f, keep: x["p_lq"] + x["q_lp"], True, False, True),
 }
+#: Scores that agree to so many decimals are ties, which go to the smaller pair name: models of one language in two encodings give
+#: the same score for plain ASCII, up to the order in which terms are added.
+TIE_DECIMALS = 6
 #: The eight measures that were reported, in their order.
 REPORTED = ("lpd", "alpd", "ce", "re", "ct", "jc", "mre", "mce")
 
@@ -69,6 +73,22 @@ def best_is_max(name: str, preset: str) -> bool:
     return MEASURES[name].robust_max if preset == "robust" else MEASURES[name].shared_max
 
 
+class _Noted(dict):
+    """A dict that notes what is asked of it."""
+
+    def __missing__(self, key: str) -> float:
+        self[key] = 1.0
+        return 1.0
+
+
+@lru_cache(None)
+def needed(name: str, preset: str) -> frozenset[str]:
+    """The sums over shared grams that a measure reads."""
+    x = _Noted()
+    value(name, preset, x, _Noted(), _Noted(), 0.5, 1)
+    return frozenset(x)
+
+
 def measure_expr(name: str, preset: str = "robust", floor: float = 1e-6, keep: int = 1000) -> Column:
     """The measure over columns x_<sum>, t_<total> and m_<total>."""
     return value(name, preset, {s: F.col(f"x_{s}") for s in SUMS}, {s: F.col(f"t_{s}") for s in TOTALS}, {s: F.col(f"m_{s}") for s in TOTALS}, floor, keep)
@@ -100,6 +120,15 @@ def score_all(tests: DataFrame, test_totals: DataFrame, models: DataFrame, model
     return grid.join(shared, [test_id, "pair"], "left").fillna(0, [f"x_{s}" for s in SUMS])
 
 
+def score_pairs(tests: DataFrame, grid: DataFrame, models: DataFrame, test_id: str = "test_id") -> DataFrame:
+    """The same for chosen pairs only: grid holds (test_id, pair, totals of the test); others never reach the aggregate."""
+    q = models.select("gram", "pair", F.col("prob").alias("q"), F.col("logp").alias("lq"), F.col("rank").alias("s"))
+    p = tests.select(test_id, "gram", F.col("prob").alias("p"), F.col("logp").alias("lp"), F.col("rank").alias("r"))
+    shared = p.join(grid.select(test_id, "pair"), test_id).join(F.broadcast(q), ["gram", "pair"]).groupBy(test_id, "pair").agg(*sums())
+    m = models.groupBy("pair").agg(F.count("*").alias("m_n"), F.sum("prob").alias("m_s"), F.sum("logp").alias("m_k"), F.sum(F.col("prob") * F.col("logp")).alias("m_h"))
+    return grid.join(F.broadcast(m), "pair").join(shared, [test_id, "pair"], "left").fillna(0, [f"x_{s}" for s in SUMS])
+
+
 def scores(accumulated: DataFrame, names: list[str], preset: str, cfg: IdentifyConfig, keep: int | None = None, test_id: str = "test_id") -> DataFrame:
     """(test_id, pair, one column for each measure)."""
     return accumulated.select(test_id, "pair", *[measure_expr(n, preset, cfg.floor, keep or cfg.keep_c).alias(n) for n in names])

@@ -25,9 +25,12 @@ def hex_order(gram: Column) -> Column:
 def prune(counts: DataFrame, keep: int, keys: list[str], prob_base: str = "retained", order: Column | None = None) -> DataFrame:
     """(keys, n, gram, cnt, prob, logp, rank): the ``keep`` most frequent grams of each key; ties by order and gram.
 
-    Spark prunes each partition before the shuffle when keep doesn't exceed
-    spark.sql.optimizer.windowGroupLimitThreshold (1000).
+    Partitions are pruned before the shuffle (WindowGroupLimit); that Spark does so up to a threshold of ranks is a setting of
+    the session that may change at any time, raised here where it is below keep.
     """
+    spark = counts.sparkSession
+    if int(spark.conf.get("spark.sql.optimizer.windowGroupLimitThreshold", "1000")) < keep:
+        spark.conf.set("spark.sql.optimizer.windowGroupLimitThreshold", str(keep))
     gram = order if order is not None else F.col("gram")
     by = Window.partitionBy(*keys).orderBy(F.desc("cnt"), "n", gram)
     if prob_base == "all":

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import math
 
-from .measures import MEASURES, best_is_max
+from .measures import MEASURES, TIE_DECIMALS, best_is_max
 
 FLOOR = 1e-6
 LN_FLOOR = math.log(FLOOR)
@@ -84,4 +84,4 @@ def all_formulas(preset: str, keep: int) -> str:
 
 
 def best_first(score: str, name: str, preset: str) -> str:
-    return f"round({'-' if best_is_max(name, preset) else ''}({score}), 9), pair"
+    return f"round({'-' if best_is_max(name, preset) else ''}({score}), {TIE_DECIMALS}), pair"

@@ -73,6 +73,9 @@ def training_counts(texts: DataFrame, max_n: int = 4) -> Callable[[], DataFrame]
         if epoch:
             new = merge_counts(spark.read.parquet(f"{folder}/{epoch - 1}"), new)
         new.write.mode("overwrite").parquet(f"{folder}/{epoch}")
+        if epoch > 1:  # the one before stays, for an epoch that runs again
+            path = spark._jvm.org.apache.hadoop.fs.Path(f"{folder}/{epoch - 2}")
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
     query = texts.writeStream.foreachBatch(merge).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start()
     query.awaitTermination()
@@ -84,6 +87,20 @@ def training_counts(texts: DataFrame, max_n: int = 4) -> Callable[[], DataFrame]
     return read
 
 
+def append_file(df: DataFrame, folder: str) -> None:
+    """Add one file to a folder that a stream reads, with a later modification time than all that are there."""
+    spark = df.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    system = path.getFileSystem(spark._jsc.hadoopConfiguration())
+    files = lambda: {f.getPath().toString(): f.getModificationTime() for f in system.listStatus(path) if f.getPath().getName().startswith("part-")} if system.exists(path) else {}
+    before = files()
+    df.coalesce(1).write.mode("append").parquet(folder)
+    least = max(before.values(), default=0)
+    for name, at in files().items():
+        if name not in before and at <= least:
+            system.setTimes(spark._jvm.org.apache.hadoop.fs.Path(name), least + 1000, -1)
+
+
 def split_files(spark: SparkSession, df: DataFrame, files: int) -> str:
     """Write a table as several files, for a stream to read one by one."""
     folder = shared_folder(spark, "source")

@@ -2,6 +2,7 @@
 
 from collections import Counter
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -55,7 +56,7 @@ def test_kernel_counts_stay_inside_texts(spark):
 def test_word_and_char_grams(spark):
     df = spark.createDataFrame([(1, " a\tb  a\nb "), (2, ""), (3, None)], "id long, text string")
     got = models.count_grams(grams.word_grams(df, ["id"]), ["id"]).collect()
-    want = grams.word_counter(" a\tb  a\nb ", 3)
+    want = sum(grams.word_counter(" a\tb  a\nb ", 3), Counter())
     assert {r.gram: r.cnt for r in got} == want and want["a b"] == 2
     assert {r.gram for r in grams.char_grams(df.where("id = 1"), ["id"], max_n=1).collect()} == {" ", "a", "b", "\t", "\n"}
 
@@ -114,11 +115,66 @@ def test_answers(spark, trained):
 def test_shortlist_and_words(docs, trained):
     scorer = Scorer.collect(trained)
     data = TEXTS["en"][:40].encode()
-    c, w = scorer.similarities(data, "mce", "robust", True)
-    first = scorer.choose(c, None, "mce", "robust", 0.0, 1)[0][0]
-    assert scorer.choose(c, w, "mce", "robust", 1.0, 1)[0][0] == first  # a shortlist of one leaves words no choice
-    assert scorer.choose(c, w, "mce", "robust", 0.0, 17)[0][0] == first  # nor does a weight of zero
-    assert len(scorer.choose(c, w, "mce", "robust", 1.0, 17)) == 17
+    first = scorer.choose(data, IdentifyConfig(a=0.0, t=1))[0][0]
+    assert scorer.choose(data, IdentifyConfig(t=1))[0][0] == first  # a shortlist of one leaves words no choice
+    assert scorer.choose(data, IdentifyConfig(a=0.0, t=17))[0][0] == first  # nor does a weight of zero
+    assert len(scorer.choose(data, IdentifyConfig(t=17))) == 17
+    # words of the shortlist alone give what words of all pairs would
+    c, short = scorer.similarities(data, "mce", "robust"), np.array([0, 3, 9])
+    every = scorer.word_similarities(data, c, np.arange(17), "mce", "robust")
+    assert np.allclose(scorer.word_similarities(data, c, short, "mce", "robust"), every[short], rtol=0, atol=1e-12)
+
+
+@pytest.mark.parametrize("name", MEASURES)
+def test_only_the_sums_that_a_measure_reads(trained, name):
+    scorer = Scorer.collect(trained)
+    data = TEXTS["fr"][:300].encode("latin-1")
+    for preset in ("robust", "shared"):
+        whole = scorer.values(scorer.byte_sums(data), name, preset, scorer.cfg.keep_c, scorer.byte)
+        assert np.allclose(scorer.similarities(data, name, preset), whole, rtol=0, atol=1e-9, equal_nan=True)
+
+
+@pytest.mark.parametrize("keep", [1, 7, 40, 1000])
+def test_pruning_without_ranks_keeps_the_same(keep):
+    rng = np.random.default_rng(keep)
+    keys = np.unique(rng.integers(0, 1 << 40, 300)) | (1 << 56)
+    counts = rng.integers(1, 6, len(keys))
+    for base in ("retained", "all", "order"):
+        one, two = (dict(zip(*kernel.pruned(keys, counts, keep, base, ranks)[:2])) for ranks in (True, False))
+        assert one == pytest.approx(two) and len(one) == min(keep, len(keys))
+
+
+@pytest.mark.parametrize("unit", ["byte", "char"])
+@pytest.mark.parametrize("prob_base", ["retained", "all", "order"])
+def test_kernel_equals_plan(spark, docs, unit, prob_base):
+    cfg = IdentifyConfig(unit=unit, prob_base=prob_base, keep_c=120, keep_w=40)
+    m = models.train(encodings.encoded_docs(docs, ["utf-8", "iso-8859-1"]), cfg)
+    m = models.ModelSet(m.byte.persist(), m.word.persist(), cfg)
+    tests = spark.createDataFrame([(k, t[:200].encode(e)) for k, t in TEXTS.items() for e in ("utf-8", "latin-1")][::2] + [("x", b"q")], "test_id string, bytes binary")
+    plan = {r.test_id: (r.best_pair, r.score) for r in identify.identify(tests, m, ["test_id"], engine="sql").collect()}
+    got = {r.test_id: (r.best_pair, r.score) for r in identify.identify(tests, m, ["test_id"]).collect()}
+    assert plan.keys() == got.keys() and all(got[k][0] == v[0] and abs(got[k][1] - v[1]) < 1e-6 for k, v in plan.items())
+
+
+def test_word_reading_guessed_reads_the_guessed_encoding(docs):
+    cfg = IdentifyConfig(word_reading="guessed")
+    m = models.train(encodings.encoded_docs(docs), cfg)
+    scorer = Scorer.collect(m)
+    for enc in ("utf-8", "iso-8859-1", "utf-16le", "font8"):
+        data = encodings.encode_bytes(TEXTS["es"], enc)
+        c = scorer.similarities(data, "mce", "robust")
+        assert scorer.read(data, c, "mce", "robust") == TEXTS["es"]
+
+
+def test_large_cuts_prune_before_the_shuffle(spark, docs):
+    counts = models.byte_counts(encodings.encoded_docs(docs, ["utf-8"]))
+    plan = models.prune(counts, 3000, ["pair"])._jdf.queryExecution().toString()
+    assert "WindowGroupLimit" in plan
+
+
+def test_clashing_id_columns_are_refused(spark, trained):
+    with pytest.raises(ValueError, match="score"):
+        identify.identify(spark.createDataFrame([(1, b"abc")], "score long, bytes binary"), trained, ["score"])
 
 
 def test_known_side_and_files(spark, docs, trained, tmp_path):
@@ -222,3 +278,15 @@ def test_late_rows_are_dropped(spark, tmp_path):
     source = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "e"))
     got = streams.run(streams.windowed(source, "1 hour")).collect()
     assert sorted((r.start.hour, r.n) for r in got) == [(0, 1), (2, 2)]
+
+
+def test_event_streams_lose_nothing(spark):
+    """Files are read in order of time: no event is late, whatever the run."""
+    from gramscope.operators import scalar
+
+    sf = "/root/testdata/sf0.001"
+    events = spark.read.parquet(f"{sf}/events.parquet")
+    for _ in range(2):
+        assert scalar.QUERIES["stream_dedup"](spark, sf).first().events == events.select("event_id").distinct().count()
+    closed = scalar.QUERIES["stream_tumbling_watermark"](spark, sf).agg(F.sum("n"), F.max("start")).first()
+    assert closed[0] == events.where(F.col("ts").cast("timestamp_ntz") < closed[1] + F.expr("INTERVAL 1 HOUR")).count()
