@@ -15,7 +15,8 @@ from ..session import cut
 from ..sources import encodings as enc
 from ..sources import splits
 from ..sources.readers import table, texts
-from . import enhance, evaluate, identify, models, oracles, tune
+from . import enhance, evaluate, experiments, identify, models, oracles, tune
+from .experiments import ALL, CN, CWN, ERRORS, HIT, PRECISION, N, answers, standard, tests_of
 from .measures import MEASURES, REPORTED, score_all, scores
 from .models import ModelSet, totals
 
@@ -348,10 +349,10 @@ def _(spark, sf_dir):
 @query(
     "test_set_counts",
     f"""SELECT size::INTEGER AS size, sum(CASE WHEN size = 0 THEN 1 ELSE n // size END)::BIGINT AS tests FROM (SELECT CASE enc WHEN 'utf-8' THEN octet_length(encode(text)) WHEN 'utf-16le' THEN 2 * length(text)
-    WHEN 'roman7' THEN length(text) + length(regexp_replace(text, '[^{_ACCENTED}]', '', 'g')) ELSE length(text) END AS n FROM documents d JOIN ({_PAIRS_SQL}) p ON d.lang = p.lang WHERE doc_id % 5 = 0), (SELECT unnest({list(splits.SIZES)}) AS size) GROUP BY 1""",
+    WHEN 'roman7' THEN length(text) + length(regexp_replace(text, '[^{_ACCENTED}]', '', 'g')) ELSE length(text) END AS n FROM documents d JOIN ({_PAIRS_SQL}) p ON d.lang = p.lang WHERE doc_id % 5 = 0), (SELECT unnest({[20, *splits.SIZES]}) AS size) GROUP BY 1""",
 )
 def _(spark, sf_dir):
-    return test_fragments(spark, sf_dir).groupBy("size").agg(F.count("*").alias("tests"))
+    return test_fragments(spark, sf_dir, (20, *splits.SIZES)).groupBy("size").agg(F.count("*").alias("tests"))
 
 
 @query("duplicate_leak", "SELECT count(*) AS tests, count(*) FILTER (WHERE EXISTS (SELECT 1 FROM documents t WHERE t.doc_id % 5 <> 0 AND t.text = d.text)) AS leaked FROM documents d WHERE doc_id % 5 = 0")
@@ -364,83 +365,97 @@ def _(spark, sf_dir):
 # --- the evaluation proper
 
 
-@query("precision_cn")
+@query("precision_cn", standard(ALL, ("robust", "shared"), f"SELECT preset, measure, size, {CN} AS cn, {N} AS tests FROM confusion GROUP BY 1, 2, 3", words=False))
 def _(spark, sf_dir):
     return precisions(spark, sf_dir).select("preset", "measure", "size", "cn", "tests")
 
 
-@query("precision_cwn")
+@query("precision_cwn", standard(ALL, ("robust", "shared"), f"SELECT preset, measure, size, {CWN} AS cwn, {HIT} AS hit, {N} AS tests FROM confusion GROUP BY 1, 2, 3"))
 def _(spark, sf_dir):
     return precisions(spark, sf_dir).select("preset", "measure", "size", "cwn", "hit", "tests")
 
 
-@query("precision_by_size")
+@query("precision_by_size", standard(["mce"], ("robust",), f"SELECT size, {CN} AS cn, {CWN} AS cwn, {HIT} AS hit, {N} AS tests FROM confusion GROUP BY 1", (20, *splits.SIZES)))
 def _(spark, sf_dir):
-    """Precision of the default measure by size, without and with words."""
-    return precisions(spark, sf_dir).where("preset = 'robust' AND measure = 'mce'").select("size", "cn", "cwn", "hit", "tests")
+    """Precision of the default measure by size, without and with words, down to 20 bytes."""
+    found = confusions(test_fragments(spark, sf_dir, (20, *splits.SIZES)), pair_scorer(spark, sf_dir), ["mce"], ("robust",))
+    return evaluate.precision(found, ["size"])
 
 
-@query("confusions")
+@query("confusions", standard(ALL, ("robust", "shared"), f"SELECT size, pair, measure, preset, 1.0::DOUBLE AS a, 5::INTEGER AS t, cn, cwn, short, n FROM confusion"))
 def _(spark, sf_dir):
     return all_confusions(spark, sf_dir)
 
 
-@query("precision_table")
+_ACROSS = ", ".join(f"max(CASE WHEN measure = '{n}' THEN v END) AS {n}" for n in REPORTED)
+
+
+@query("precision_table", standard(list(REPORTED), ("robust", "shared"), f"SELECT preset, size, words, {_ACROSS} FROM (SELECT preset, size, measure, unnest(['CN', 'CWN']) AS words, unnest([cn, cwn]) AS v FROM ({PRECISION})) GROUP BY 1, 2, 3"))
 def _(spark, sf_dir):
-    """Sizes down, the reported measures across, without and with words, in the preset that is nearest to the printed sums."""
-    long = precisions(spark, sf_dir).where("preset = 'shared'").select("size", "measure", F.inline(F.array(F.struct(F.lit("CN").alias("words"), F.col("cn").alias("v")), F.struct(F.lit("CWN").alias("words"), F.col("cwn").alias("v")))))
-    return long.groupBy("size", "words").pivot("measure", list(REPORTED)).agg(F.first("v"))
+    """Sizes down, the reported measures across, without and with words, in both presets. Out-of-rank with the penalty for absent
+    grams is the column ct of ``robust``; ``shared`` leaves them out, so there a large distance means many shared grams."""
+    long = precisions(spark, sf_dir).select("preset", "size", "measure", F.inline(F.array(F.struct(F.lit("CN").alias("words"), F.col("cn").alias("v")), F.struct(F.lit("CWN").alias("words"), F.col("cwn").alias("v")))))
+    return long.groupBy("preset", "size", "words").pivot("measure", list(REPORTED)).agg(F.first("v"))
 
 
-@query("error_details")
+@query("error_details", standard(["mce"], ("robust",), ERRORS))
 def _(spark, sf_dir):
     return evaluate.errors(all_confusions(spark, sf_dir))
 
 
-@query("error_kinds")
+@query("error_kinds", standard(["mce"], ("robust",), f"SELECT sum(CASE WHEN split_part(pair, '::', 2) = split_part(answer, '::', 2) THEN errors ELSE 0 END)::BIGINT AS same_encoding, sum(CASE WHEN split_part(pair, '::', 1) = split_part(answer, '::', 1) THEN errors ELSE 0 END)::BIGINT AS same_language, sum(errors)::BIGINT AS errors FROM ({ERRORS})"))
 def _(spark, sf_dir):
     return evaluate.error_kinds(evaluate.errors(all_confusions(spark, sf_dir)))
 
 
-@query("confusable_groups")
+@query("confusable_groups", standard(["mce"], ("robust",), f"SELECT least(pair, answer) AS one, greatest(pair, answer) AS other, sum(errors)::BIGINT AS errors FROM ({ERRORS}) WHERE answer IS NOT NULL GROUP BY 1, 2"))
 def _(spark, sf_dir):
     return evaluate.confusable(evaluate.errors(all_confusions(spark, sf_dir)))
 
 
-@query("winner_by_size")
+@query("winner_by_size", standard(ALL, ("robust", "shared"), f"SELECT preset, size, measure, cn FROM (SELECT *, row_number() OVER (PARTITION BY preset, size ORDER BY cn DESC, measure) AS pos FROM ({PRECISION})) WHERE pos = 1", words=False))
 def _(spark, sf_dir):
     return evaluate.winners(precisions(spark, sf_dir))
 
 
-@query("size_effect")
+@query("size_effect", standard(ALL, ("robust", "shared"), f"SELECT preset, measure, size, cn, round(cn - lag(cn) OVER (PARTITION BY preset, measure ORDER BY CASE WHEN size = 0 THEN 1 << 30 ELSE size END), 4) + 0.0 AS change FROM ({PRECISION})", words=False))
 def _(spark, sf_dir):
     return evaluate.size_effect(precisions(spark, sf_dir))
 
 
-@query("word_ablation")
+@query("word_ablation", standard(ALL, ("robust", "shared"), f"SELECT preset, measure, size, round(cwn - cn, 4) + 0.0 AS delta FROM ({PRECISION})"))
 def _(spark, sf_dir):
     return evaluate.ablation(precisions(spark, sf_dir))
 
 
-@query("per_pair_report")
+_PER_PAIR = """, t AS (SELECT measure, preset, pair, sum(n) AS truth, sum(CASE WHEN cn = pair THEN n ELSE 0 END) AS hits FROM confusion GROUP BY 1, 2, 3),
+    s AS (SELECT measure, preset, cn AS pair, sum(n) AS said FROM confusion GROUP BY 1, 2, 3), b AS (SELECT measure, preset, pair, hits / truth AS recall, CASE WHEN coalesce(said, 0) = 0 THEN 0 ELSE hits / said END AS exact FROM t LEFT JOIN s USING (measure, preset, pair))
+    SELECT measure, preset, pair, round(recall, 6) AS recall, round(exact, 6) AS exactness, round(CASE WHEN recall + exact = 0 THEN 0 ELSE 2 * recall * exact / (recall + exact) END, 6) AS f1 FROM b"""
+
+
+@query("per_pair_report", standard(ALL, ("robust", "shared"), _PER_PAIR, words=False))
 def _(spark, sf_dir):
     return evaluate.per_pair(all_confusions(spark, sf_dir))
 
 
-@query("majority_baseline")
+@query("majority_baseline", f"WITH t AS ({tests_of(splits.SIZES)}) SELECT size, round(100.0 * max(n) / sum(n), 4) AS majority, sum(n)::BIGINT AS tests FROM (SELECT size, pair, count(*) AS n FROM t GROUP BY 1, 2) GROUP BY 1")
 def _(spark, sf_dir):
     return evaluate.majority(all_confusions(spark, sf_dir))
 
 
-@query("known_one_side")
+_SIDE = "split_part(z.pair, '::', {0}) = split_part(t.pair, '::', {0})"
+_KNOWN = {"nothing": "true", "language": _SIDE.format(1), "encoding": _SIDE.format(2)}
+
+
+@query("known_one_side", f"WITH {answers(experiments.TRAIN, tests_of(splits.SIZES), ['mce'], ('robust',), limits=_KNOWN)} SELECT variant AS known, size, {CWN} AS precision, {N} AS tests FROM confusion GROUP BY 1, 2")
 def _(spark, sf_dir):
-    """Precision at 50 bytes with nothing, the language, or the encoding known."""
+    """Precision by size with nothing, the language, or the encoding known."""
     part = F.split("pair", "::")
-    tests = test_fragments(spark, sf_dir, (50,)).select("pair", "bytes", part[0].alias("k_lang"), part[1].alias("k_enc"))
+    tests = test_fragments(spark, sf_dir).select("pair", "size", "bytes", part[0].alias("k_lang"), part[1].alias("k_enc"))
     out = None
     for name, known in (("nothing", {}), ("language", {"known_lang": "k_lang"}), ("encoding", {"known_enc": "k_enc"})):
-        found = kernel.identify(tests, pair_scorer(spark, sf_dir), ["pair"], **known)
-        row = found.agg(F.lit(name).alias("known"), F.round(100 * F.avg(F.coalesce(F.col("best_pair") == F.col("pair"), F.lit(False)).cast("double")), 4).alias("precision"), F.count("*").alias("tests"))
+        found = kernel.identify(tests, pair_scorer(spark, sf_dir), ["pair", "size"], **known)
+        row = found.groupBy(F.lit(name).alias("known"), "size").agg(F.round(100 * F.avg(F.coalesce(F.col("best_pair") == F.col("pair"), F.lit(False)).cast("double")), 4).alias("precision"), F.count("*").alias("tests"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -489,18 +504,22 @@ def _limited(docs: DataFrame, n_words: int) -> DataFrame:
     return docs.withColumn("upto", F.coalesce(F.sum(F.size(words(F.col("text")))).over(w), F.lit(0))).where(F.col("upto") < n_words).drop("upto")
 
 
-@query("train_size")
+TRAIN_WORDS = (500, 1000, 2500, 5000, 10000, 30000)
+_BY_VARIANT = f"SELECT variant{{cast}} AS {{name}}, size, {CN} AS cn, {CWN} AS cwn, {N} AS tests FROM confusion GROUP BY variant, size"
+
+
+@query("train_size", f"WITH {answers(experiments.variants({str(n): experiments.limited(str(n)) for n in TRAIN_WORDS}), tests_of(splits.SIZES), ['mce'], ('robust',))} " + _BY_VARIANT.format(cast="::INTEGER", name="train_words"))
 def _(spark, sf_dir):
-    """Precision at 100 bytes against the words of training text."""
+    """Precision by size against the words of training text."""
     train, _ = splits.split(texts(spark, sf_dir))
-    tests, out = cut(test_fragments(spark, sf_dir, (100,))), None
-    for n in (500, 1000, 2500, 5000, 10000, 30000):
+    tests, out = cut(test_fragments(spark, sf_dir)), None
+    for n in TRAIN_WORDS:
         row = _trained_on(spark, sf_dir, enc.encoded_docs(_limited(train, n)), tests).withColumn("train_words", F.lit(n))
         out = row if out is None else out.unionByName(row)
     return out
 
 
-@query("short_text")
+@query("short_text", f"WITH {answers(experiments.TRAIN, experiments.word_pieces(), REPORTED)} SELECT preset, measure, size AS words, {CN} AS cn, {CWN} AS cwn, {HIT} AS hit, {N} AS tests FROM confusion GROUP BY 1, 2, 3")
 def _(spark, sf_dir):
     """Precision on pieces of 5, 10 and 15 words."""
     _, test = splits.split(texts(spark, sf_dir))
@@ -511,8 +530,8 @@ def _(spark, sf_dir):
         rows = piece.select("doc_id", "lang", F.array_join(F.slice("w", F.col("i") * n + 1, n), " ").alias("text"))
         part = enc.encoded_docs(rows).select("pair", F.lit(n).alias("size"), "bytes")
         out = part if out is None else out.unionByName(part)
-    found = confusions(out.repartition(spark.sparkContext.defaultParallelism * 2), pair_scorer(spark, sf_dir), list(REPORTED), ("robust",))
-    return evaluate.precision(found, ["measure", "size"]).withColumnRenamed("size", "words")
+    found = confusions(out.repartition(spark.sparkContext.defaultParallelism * 2), pair_scorer(spark, sf_dir), list(REPORTED))
+    return evaluate.precision(found, ["preset", "measure", "size"]).withColumnRenamed("size", "words")
 
 
 @query("read_modes")
@@ -538,30 +557,38 @@ def _(spark, sf_dir):
     return out
 
 
-@query("unequal_training")
+_LEAST = f"(SELECT min(n) FROM (SELECT sum({experiments._WORDS}) AS n FROM ({experiments.SPLIT_TRAIN}) GROUP BY lang))"
+
+
+@query(
+    "unequal_training",
+    f"WITH {answers(experiments.variants({'raw': experiments.SPLIT_TRAIN, 'balanced': experiments.limited(_LEAST)}), tests_of(splits.SIZES), REPORTED)} SELECT variant AS training, preset, measure, size, {CN} AS cn, {CWN} AS cwn FROM confusion GROUP BY 1, 2, 3, 4",
+)
 def _(spark, sf_dir):
     """All training text against the same amount for each language, by measure: does inequality hurt the simple ones?"""
     train, _ = splits.split(texts(spark, sf_dir))
     least = train.groupBy("lang").agg(F.sum(F.size(words(F.col("text")))).alias("n")).agg(F.min("n")).first()[0]
-    tests, out = cut(test_fragments(spark, sf_dir, (100, 0))), None
+    tests, out = cut(test_fragments(spark, sf_dir)), None
     for name, part in (("raw", train), ("balanced", _limited(train, least))):
         m = models.train(enc.encoded_docs(part).select("pair", "bytes"), CFG)
-        row = evaluate.precision(confusions(tests, Scorer.collect(m), list(REPORTED), ("shared",)), ["measure", "size"]).select("measure", "size", "cn", "cwn", F.lit(name).alias("training"))
+        row = evaluate.precision(confusions(tests, Scorer.collect(m), list(REPORTED)), ["preset", "measure", "size"]).select(F.lit(name).alias("training"), "preset", "measure", "size", "cn", "cwn")
         out = row if out is None else out.unionByName(row)
     return out
 
 
-@query("noise")
+NOISE = (0, 5, 20, 40)
+
+
+@query("noise", f"WITH {answers(experiments.variants({str(n): experiments.noisy(n) for n in NOISE}), tests_of(splits.SIZES), ['mce'], ('robust',))} " + _BY_VARIANT.format(cast="::INTEGER", name="noise"))
 def _(spark, sf_dir):
-    """Training lines of other languages mixed in, by hash: 0, 5, 20 and 40 percent."""
+    """Training lines of other languages mixed in: 0, 5, 20 and 40 percent."""
     train, _ = splits.split(texts(spark, sf_dir))
     lines = train.select("doc_id", "lang", F.posexplode(F.split("text", "\n")).alias("i", "text"))
     langs = ["de", "en", "es", "fr"]
-    tests, out = cut(test_fragments(spark, sf_dir, (100,))), None
-    for percent in (0, 5, 20, 40):
-        h = F.pmod(F.xxhash64("doc_id", "i"), F.lit(100))
-        other = F.element_at(F.array_except(F.array(*map(F.lit, langs)), F.array("lang")), (F.pmod(F.xxhash64("i", "doc_id"), F.lit(3)) + 1).cast("int"))
-        mixed = lines.withColumn("lang", F.when(h < percent, other).otherwise(F.col("lang")))
+    tests, out = cut(test_fragments(spark, sf_dir)), None
+    for percent in NOISE:
+        other = F.element_at(F.filter(F.array(*map(F.lit, langs)), lambda x: x != F.col("lang")), (F.pmod(F.col("doc_id") + F.col("i"), F.lit(3)) + 1).cast("int"))
+        mixed = lines.withColumn("lang", F.when(F.pmod(F.col("doc_id") * 31 + F.col("i") * 17, F.lit(100)) < percent, other).otherwise(F.col("lang")))
         row = _trained_on(spark, sf_dir, enc.encoded_docs(mixed), tests).withColumn("noise", F.lit(percent))
         out = row if out is None else out.unionByName(row)
     return out
