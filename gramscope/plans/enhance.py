@@ -51,6 +51,41 @@ def with_declared(results: DataFrame, lang: str = "declared_lang", close: float
     return results.withColumn("final_lang", F.when(near, F.col(lang)).otherwise(F.col("lang"))).withColumn("why", F.when(near, "declared").otherwise("scored"))
 
 
+#: Blocks that stand beside the article of a page.
+BLOCK = r"(?s)<(nav|header|footer|aside|article|main)\b[^>]*>(.*?)</\1>|<div[^>]*class=\"[^\"]*\b(ad|ads|advert|banner|sidebar|menu|footer|nav)\b[^\"]*\"[^>]*>(.*?)</div>"
+
+
+def blocks(pages: DataFrame, html: str, id_cols: list[str]) -> DataFrame:
+    """(ids, at, kind, text) of the blocks of each page in order: navigation, footers, advertisements, and ``body`` for what is in none.
+
+    A page is split where blocks begin and end, so text is in one block only; inner blocks count with the outer one."""
+    kinds = F.regexp_extract_all(html, F.lit(BLOCK), F.lit(0))
+    marked = F.regexp_replace(html, BLOCK, "\u0001$0\u0001")
+    part = F.posexplode(F.split(marked, "\u0001")).alias("at", "piece")
+    rows = pages.select(*id_cols, kinds.alias("__kinds"), part)
+    name = F.coalesce(F.nullif(F.regexp_extract("piece", r"^<(nav|header|footer|aside|article|main)\b", 1), F.lit("")), F.nullif(F.regexp_extract("piece", r"^<div[^>]*class=\"[^\"]*\b(ad|ads|advert|banner|sidebar|menu|footer|nav)\b", 1), F.lit("")), F.lit("body"))
+    kind = F.when(F.array_contains("__kinds", F.col("piece")), name).otherwise("body")
+    return rows.select(*id_cols, "at", kind.alias("kind"), visible_text(F.col("piece")).alias("text")).where("text <> ''")
+
+
+def with_charset(texts: DataFrame, models: ModelSet | Scorer, id_cols: list[str], data: str = "bytes", charset: str = "declared_charset", close: float = 0.01) -> DataFrame:
+    """Identification with the declared encoding as evidence: (ids, best_pair, bound_pair, gap, final_pair, why). Among the models of the declared
+    encoding the best is taken if its score is within ``close`` of the best of all, as a share of it, and the bytes don't contradict
+    the declaration by the Unicode rules; otherwise the best of all."""
+    free = identify(texts, models, id_cols, data).select(*id_cols, "best_pair", "score")
+    bound = identify(texts.withColumn("__charset", F.lower(charset)), models, id_cols, data, known_enc="__charset").select(*[F.col(c).alias(f"__of_{c}") for c in id_cols], F.col("best_pair").alias("__pair"), F.col("score").alias("__score"))
+    same = None
+    for c in id_cols:
+        one = F.col(c).eqNullSafe(F.col(f"__of_{c}"))
+        same = one if same is None else same & one
+    evidence = unicode_evidence(F.col(data))
+    against = (evidence.isin("utf-16le", "utf-16be") & (evidence != F.lower(charset))) | ((evidence == "none") & (F.lower(charset) == "utf-8")) | ((evidence == "utf-8") & ~F.lower(charset).isin("utf-8", ""))
+    gap = F.when(F.col("__pair").isNotNull() & ~against, F.abs(F.col("score") - F.col("__score")) / F.abs("score"))
+    both = free.join(bound, same).withColumn("gap", gap)
+    near = F.coalesce(F.col("gap") <= close, F.lit(False))
+    return both.select(*id_cols, "best_pair", F.col("__pair").alias("bound_pair"), "gap", F.when(near, F.col("__pair")).otherwise(F.col("best_pair")).alias("final_pair"), F.when(near, "declared").otherwise("scored").alias("why"))
+
+
 def cascade(results: DataFrame, data: str = "bytes", lang: str = "declared_lang") -> DataFrame:
     """Rules and scores in order of priority, with the reason: the encoding by Unicode rules where they are certain, the language
     by the score, by the declaration where there is no score. No rule overrides the language of a clear score."""

@@ -362,6 +362,31 @@ def _(spark, sf_dir):
     return test.agg(F.count("*").alias("tests")).crossJoin(clean.agg(F.count("*").alias("clean"))).select("tests", (F.col("tests") - F.col("clean")).alias("leaked"))
 
 
+_LEAKED = "EXISTS (SELECT 1 FROM documents t WHERE t.doc_id % 5 <> 0 AND t.text = d.text)"
+_CLEAN = f"(SELECT doc_id, lang, text FROM documents d WHERE doc_id % 5 = 0 AND NOT {_LEAKED})"
+
+
+@query("precision_without_leaks", f"WITH {answers(experiments.TRAIN, experiments.fragments(f'({experiments.encoded(_CLEAN)})', splits.SIZES), REPORTED)} {PRECISION}")
+def _(spark, sf_dir):
+    """Precision over test documents that training doesn't hold too."""
+    train, test = splits.split(texts(spark, sf_dir))
+    pieces = splits.fragments(enc.encoded_docs(splits.without_leaks(test, train)), splits.SIZES).repartition(spark.sparkContext.defaultParallelism * 4)
+    return evaluate.precision(confusions(pieces, pair_scorer(spark, sf_dir), list(REPORTED)), ["preset", "measure", "size"])
+
+
+@query("pair_profile", f"""SELECT pair, count(*) AS docs, sum(len(hx) // 2)::BIGINT AS n_bytes, sum(length(text))::BIGINT AS chars, sum({experiments._WORDS})::BIGINT AS words, min(length(text))::INTEGER AS min_chars, max(length(text))::INTEGER AS max_chars, round(avg(length(text)), 6) AS avg_chars
+    FROM ({experiments.TRAIN}) JOIN (SELECT doc_id, text FROM documents) USING (doc_id) GROUP BY 1""")
+def _(spark, sf_dir):
+    """Training text of each pair: documents, bytes, characters, words, the shortest, longest and mean."""
+    train, _ = splits.split(texts(spark, sf_dir))
+    sizes = train.select("doc_id", F.length("text").alias("c"), F.size(words(F.col("text"))).alias("w"))
+    rows = enc.encoded_docs(train).join(sizes, "doc_id")
+    return rows.groupBy("pair").agg(
+        F.count("*").alias("docs"), F.sum(F.octet_length("bytes")).alias("n_bytes"), F.sum("c").alias("chars"), F.sum("w").alias("words"),
+        F.min("c").alias("min_chars"), F.max("c").alias("max_chars"), F.round(F.avg("c"), 6).alias("avg_chars"),
+    )
+
+
 # --- the evaluation proper
 
 
@@ -640,27 +665,82 @@ def _(spark, sf_dir):
     return page_texts(spark, sf_dir).select("page_id", "text")
 
 
-@query("page_language")
+def by_url(page: Column) -> Column:
+    return F.regexp_extract(page, r"^https?://[^/]+/([a-z]{2})/", 1)
+
+
+_PAGE = f"SELECT page_id, regexp_extract(url, '^https?://[^/]+/([a-z]{{2}})/', 1) AS lang, {_STRIP} AS text FROM pages"
+_PAGE_TESTS = f"SELECT page_id AS test_id, lang || '::' || e AS pair, lang, page_id, e, 0::INTEGER AS size, hx FROM (SELECT page_id, lang, 'utf-8' AS e, hex(encode(text)) AS hx FROM ({_PAGE})) WHERE hx <> ''"
+_PAGE_CHOSEN = f"WITH {answers(experiments.LANGUAGES, _PAGE_TESTS, ['mce'], ('robust',))}"
+
+
+@query("page_language", f"{_PAGE_CHOSEN} SELECT lang AS url_lang, split_part(cwn, '::', 1) AS lang, count(*) AS pages, round(100.0 * count(*) / sum(count(*)) OVER (PARTITION BY t.lang), 4) AS percent FROM chosen c JOIN tests t ON t.test_id = c.test_id GROUP BY t.lang, 2")
 def _(spark, sf_dir):
-    """Language of the visible text of pages against that of the URL."""
-    found = kernel.identify(page_texts(spark, sf_dir), language_scorer(spark, sf_dir), ["page_id", "url_lang"])
-    return found.groupBy("url_lang", "lang").agg(F.count("*").alias("pages"))
+    """Language of the visible text of pages against that of the URL, and the share of each answer among the pages of a language."""
+    found = kernel.identify(page_texts(spark, sf_dir), language_scorer(spark, sf_dir), ["page_id", "url_lang"]).where("status <> 'empty'")
+    counts = found.groupBy("url_lang", "lang").agg(F.count("*").alias("pages"))
+    return counts.withColumn("percent", F.round(100 * F.col("pages") / F.sum("pages").over(Window.partitionBy("url_lang")), 4))
+
+
+#: How close two scores must be, as a share of the best one, for a declaration to decide; chosen on documents of the validation fold.
+CLOSE = 0.05
+_WRONG = "CASE WHEN page_id % 5 = 0 THEN CASE WHEN d = 'en' THEN 'fr' ELSE 'en' END ELSE d END"
+_DECLARED = f"SELECT page_id, {_WRONG} AS d FROM (SELECT page_id, lower(regexp_extract(html, '<html[^>]*\\slang=\"([A-Za-z\\-]+)\"', 1)) AS d FROM pages)"
 
 
-@query("page_declared")
+@query(
+    "page_declared",
+    f"""{_PAGE_CHOSEN}, r AS (SELECT t.lang AS truth, split_part(cwn, '::', 1) AS scored, d, CASE WHEN two IS NOT NULL AND abs(one - two) <= {CLOSE} * abs(one) AND d <> '' THEN d ELSE split_part(cwn, '::', 1) END AS final
+    FROM chosen c JOIN tests t ON t.test_id = c.test_id JOIN ({_DECLARED}) x ON x.page_id = t.page_id)
+    SELECT round(100 * avg((scored = truth)::INTEGER), 4) AS scored, round(100 * avg((d = truth)::INTEGER), 4) AS declared, round(100 * avg((final = truth)::INTEGER), 4) AS combined, count(*) AS pages FROM r""",
+)
 def _(spark, sf_dir):
     """Every fifth declaration made wrong: precision of the score, of the declaration alone, of the declaration as a tie-break."""
     rows = page_texts(spark, sf_dir).withColumn("declared_lang", F.when(F.pmod("page_id", F.lit(5)) == 0, F.when(F.col("declared_lang") == "en", "fr").otherwise("en")).otherwise(F.col("declared_lang")))
-    found = enhance.with_declared(kernel.identify(rows, language_scorer(spark, sf_dir), ["page_id", "url_lang", "declared_lang"]))
+    found = enhance.with_declared(kernel.identify(rows, language_scorer(spark, sf_dir), ["page_id", "url_lang", "declared_lang"]).where("status <> 'empty'"), close=CLOSE)
     right = lambda c: F.round(100 * F.avg((F.coalesce(F.col(c), F.lit("")) == F.col("url_lang")).cast("double")), 4)
     return found.agg(right("lang").alias("scored"), right("declared_lang").alias("declared"), right("final_lang").alias("combined"), F.count("*").alias("pages"))
 
 
+@query("page_encoding_declared")
+def _(spark, sf_dir):
+    """Pages stored in each encoding of their language that declare it, every fifth wrongly: precision of language and encoding by the score,
+    by the declaration, and with the declaration as evidence where it fits the bytes."""
+    rows = page_texts(spark, sf_dir).select("page_id", F.col("url_lang").alias("lang"), "text", F.col("page_id").alias("doc_id"))
+    coded = enc.encoded_docs(rows).select("doc_id", "pair", "lang", F.col("enc").alias("true_enc"), "bytes")
+    other = F.when(F.col("true_enc") == "iso-8859-1", "font8").otherwise("iso-8859-1")
+    coded = coded.withColumn("declared_charset", F.when(F.pmod("doc_id", F.lit(5)) == 0, other).otherwise(F.col("true_enc"))).withColumnRenamed("lang", "true_lang")
+    found = enhance.with_charset(coded, pair_scorer(spark, sf_dir), ["doc_id", "pair", "declared_charset", "bytes"])
+    right = lambda c: F.round(100 * F.avg(F.coalesce(c == F.col("pair"), F.lit(False)).cast("double")), 4)
+    close = F.explode(F.array(*map(F.lit, (0.0, 0.002, 0.01, 0.05)))).alias("close")
+    each = found.select("*", close).withColumn("final", F.when(F.col("gap") <= F.col("close"), F.col("bound_pair")).otherwise(F.col("best_pair")))
+    declared = F.round(100 * F.avg((F.col("declared_charset") == F.split("pair", "::")[1]).cast("double")), 4)
+    return each.groupBy("close", F.split("pair", "::")[1].alias("enc")).agg(right(F.col("best_pair")).alias("scored"), declared.alias("declared"), right(F.col("final")).alias("combined"), F.count("*").alias("pages"))
+
+
 @query("page_spans")
 def _(spark, sf_dir):
     return enhance.spans(page_texts(spark, sf_dir), language_scorer(spark, sf_dir))
 
 
+@query("page_span_precision")
+def _(spark, sf_dir):
+    """Spans against the blocks of the page: a block of navigation, advertisement or footer is in another language than the article. By
+    kind of block, the share of its bytes whose span is in the language that the block has, judged by the article's language."""
+    pages = texts(spark, sf_dir, "pages").select("page_id", by_url(F.col("url")).alias("url_lang"), "html")
+    blocks = enhance.blocks(pages, "html", ["page_id", "url_lang"])
+    joined = blocks.groupBy("page_id", "url_lang").agg(F.array_sort(F.collect_list(F.struct("at", "kind", "text"))).alias("b"))
+    body = joined.withColumn("text", F.array_join(F.transform("b", lambda x: x["text"]), " ")).withColumn("bytes", F.encode("text", "utf-8"))
+    spans = enhance.spans(body.select("page_id", "bytes"), language_scorer(spark, sf_dir), window=60, step=20).withColumnRenamed("page_id", "span_id")
+    length = F.expr("transform(b, x -> octet_length(encode(x.text, 'utf-8')) + 1)")
+    placed = body.withColumn("n", length).select("page_id", "url_lang", F.posexplode("b").alias("i", "x"), "n")
+    placed = placed.select("page_id", "url_lang", F.col("x.kind").alias("kind"), F.expr("aggregate(slice(n, 1, i), 0, (s, v) -> s + v)").alias("from"), F.expr("n[i] - 1").alias("size"))
+    both = placed.join(spans, (F.col("page_id") == F.col("span_id")) & (F.col("start") < F.col("from") + F.col("size")) & (F.col("end") > F.col("from")))
+    share = F.least(F.col("end"), F.col("from") + F.col("size")) - F.greatest(F.col("start"), F.col("from"))
+    same = F.split("pair", "::")[0] == F.col("url_lang")
+    return both.groupBy("kind").agg(F.sum(share).alias("n_bytes"), F.round(100 * F.sum(F.when(same, share).otherwise(0)) / F.sum(share), 4).alias("article_language"))
+
+
 _UTF8_SQL = f"(SELECT doc_id, p.lang, p.enc, text FROM documents d JOIN ({_PAIRS_SQL}) p ON d.lang = p.lang)"
 
 
@@ -687,25 +767,37 @@ def _(spark, sf_dir):
 
 def _categorised(spark: SparkSession, rows: DataFrame, group: str) -> DataFrame:
     """Train on four folds of (id, pair, bytes), test on the fifth: confusions of mce without words."""
-    fold = F.pmod(F.xxhash64("id"), F.lit(5))
+    fold = F.pmod("id", F.lit(5))
     m = models.train(rows.where(fold != 0).select("pair", "bytes"), CFG, words=False)
     found = confusions(rows.where(fold == 0).select("pair", F.lit(0).alias("size"), "bytes"), Scorer.collect(m), ["mce"], ("robust",))
     return found.groupBy(F.lit(group).alias("task"), F.col("pair").alias("truth"), F.col("cn").alias("answer")).agg(F.sum("n").alias("n"))
 
 
-@query("categorize_labels")
+def _categorised_sql(rows: str, group: str) -> str:
+    """The same in SQL over (id, pair, text)."""
+    coded = f"(SELECT id, pair, 'utf-8' AS e, hex(encode(text)) AS hx FROM ({rows}))"
+    tests = f"SELECT row_number() OVER () AS test_id, pair, e, 0::INTEGER AS size, hx FROM {coded} WHERE id % 5 = 0"
+    inner = answers(f"SELECT pair, e, hx FROM {coded} WHERE id % 5 <> 0", tests, ["mce"], ("robust",), words=False).replace(" JOIN tests t ON t.test_id = c.test_id GROUP BY ALL", " RIGHT JOIN tests t ON t.test_id = c.test_id GROUP BY ALL")
+    return f"SELECT '{group}' AS task, pair AS truth, cn AS answer, sum(n)::BIGINT AS n FROM (WITH {inner} SELECT * FROM confusion) GROUP BY 1, 2, 3"
+
+
+def _label_sql(c: str) -> str:
+    return _categorised_sql(f"SELECT doc_id AS id, '{c}::' || {c} AS pair, text FROM documents JOIN labels USING (doc_id) WHERE {c} IS NOT NULL", c)
+
+
+@query("categorize_labels", f"{_label_sql('quality')} UNION ALL {_label_sql('toxic')}")
 def _(spark, sf_dir):
     """The same method with quality and toxicity as classes."""
     rows = texts(spark, sf_dir).join(table(spark, sf_dir, "labels").select("doc_id", "quality", "toxic"), "doc_id").select(F.col("doc_id").alias("id"), "quality", "toxic", F.encode("text", "utf-8").alias("bytes"))
-    one = lambda c: _categorised(spark, rows.select("id", F.concat(F.lit(f"{c}::"), F.col(c).cast("string")).alias("pair"), "bytes"), c)
+    one = lambda c: _categorised(spark, rows.where(F.col(c).isNotNull()).select("id", F.concat(F.lit(f"{c}::"), F.col(c).cast("string")).alias("pair"), "bytes"), c)
     return one("quality").unionByName(one("toxic"))
 
 
-@query("topic_source")
+@query("topic_source", f"{_categorised_sql('SELECT doc_id AS id, source AS pair, text FROM documents', 'source')} UNION ALL {_categorised_sql('SELECT conv_id AS id, role AS pair, text FROM conversations', 'role')}")
 def _(spark, sf_dir):
     """Documents by source and turns by role."""
     docs = texts(spark, sf_dir).select(F.col("doc_id").alias("id"), F.col("source").alias("pair"), F.encode("text", "utf-8").alias("bytes"))
-    turns = texts(spark, sf_dir, "conversations").select(F.concat_ws("/", "conv_id", "turn").alias("id"), F.col("role").alias("pair"), F.encode("text", "utf-8").alias("bytes"))
+    turns = texts(spark, sf_dir, "conversations").select(F.col("conv_id").alias("id"), F.col("role").alias("pair"), F.encode("text", "utf-8").alias("bytes"))
     return _categorised(spark, docs, "source").unionByName(_categorised(spark, turns, "role"))
 
 
@@ -731,20 +823,24 @@ def _(spark, sf_dir):
     return found.groupBy("truth", F.col("best_pair").alias("answer")).agg(F.count("*").alias("n"))
 
 
-@query("conversation_language")
+@query("conversation_language", f"""WITH {answers(experiments.LANGUAGES, experiments.numbered("SELECT conv_id::VARCHAR AS pair, 'utf-8' AS e, 0::INTEGER AS size, hex(encode(text)) AS hx FROM conversations"), ['mce'], ('robust',))}, n AS (SELECT pair::BIGINT AS conv_id, split_part(cwn, '::', 1) AS lang, sum(n) AS n FROM confusion GROUP BY 1, 2) SELECT conv_id, arg_max(lang, struct_pack(n := n, lang := lang)) AS lang, round(max(n) / sum(n), 6) AS agreement, sum(n)::BIGINT AS turns FROM n GROUP BY 1""")
 def _(spark, sf_dir):
     """Language of each turn, and how far the turns of a conversation agree."""
     turns = texts(spark, sf_dir, "conversations").select("conv_id", "turn", F.encode("text", "utf-8").alias("bytes"))
-    found = kernel.identify(turns, language_scorer(spark, sf_dir), ["conv_id", "turn"])
+    found = kernel.identify(turns, language_scorer(spark, sf_dir), ["conv_id", "turn"]).where("status <> 'empty'")
     counts = found.groupBy("conv_id", "lang").agg(F.count("*").alias("n"))
     return counts.groupBy("conv_id").agg(F.max_by("lang", F.struct("n", "lang")).alias("lang"), F.round(F.max("n") / F.sum("n"), 6).alias("agreement"), F.sum("n").alias("turns"))
 
 
-@query("cross_corpus")
+_BENCH = "(SELECT item_id AS doc_id, 'en' AS lang, text FROM benchmark)"
+
+
+@query("cross_corpus", f"WITH {answers(experiments.TRAIN, experiments.fragments(f'({experiments.encoded(_BENCH)})', (50, 0)), REPORTED)} SELECT pair, preset, measure, size, {CN} AS cn, {CWN} AS cwn, {HIT} AS hit, {N} AS tests FROM confusion GROUP BY 1, 2, 3, 4")
 def _(spark, sf_dir):
-    """Trained on documents, tested on the benchmark, which is English."""
-    tests = benchmark_tests(spark, sf_dir).select(F.lit("en::utf-8").alias("pair"), F.lit(0).alias("size"), "bytes")
-    return evaluate.precision(confusions(tests, pair_scorer(spark, sf_dir), list(REPORTED)), ["preset", "measure"])
+    """Trained on documents, tested on the benchmark, which is English, in all encodings of English; pieces of 50 bytes and whole items."""
+    items = texts(spark, sf_dir, "benchmark").select(F.col("item_id").alias("doc_id"), F.lit("en").alias("lang"), "text")
+    found = confusions(splits.fragments(enc.encoded_docs(items), (50, 0)), pair_scorer(spark, sf_dir), list(REPORTED))
+    return evaluate.precision(found, ["pair", "preset", "measure", "size"])
 
 
 _PAIRED = oracles.accumulated(f"SELECT pair AS test_id, n, gram, cnt, prob, logp, rank FROM ({BYTE_MODELS})", BYTE_MODELS)
