@@ -39,6 +39,10 @@ def test_simple_measures_are_weak_on_shared_grams(table):
     assert all(table["shared", "dl", s].cn < 50 for s in (100, 500, 0))
 
 
+def test_out_of_rank_with_its_penalty_is_behind_from_500_bytes_on(table):
+    assert all(table["robust", "mce", s].cn >= table["robust", "ct", s].cn for s in (500, 0))
+
+
 def test_gates(table):
     for size, least in ((100, 95.5), (500, 96.0), (0, 96.5)):
         for m in ("re", "jc", "mre", "mce"):
