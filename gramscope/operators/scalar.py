@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions import sql as functions
 from ..functions.kernel import identify
-from ..plans import oracles, workloads
+from ..plans import experiments, oracles, workloads
 from ..sources import encodings as enc
 from ..sources.readers import stream, table, texts
 from ..streaming import streams
@@ -251,8 +251,16 @@ def _(spark, sf):
     return functions.lateral_grams(spark, texts(spark, sf, "benchmark").select("text"), 4)
 
 
-@query("identify_all_documents")
+_ALL_DOCUMENTS = "SELECT doc_id AS test_id, lang || '::utf-8' AS pair, 'utf-8' AS e, 0::INTEGER AS size, hex(encode(text)) AS hx FROM documents WHERE text <> ''"
+
+
+@query(
+    "identify_all_documents",
+    f"""WITH {experiments.answers(experiments.TRAIN, _ALL_DOCUMENTS, ['mce'], ('robust',))} SELECT doc_id, lang AS true_lang, cwn AS best_pair, split_part(cwn, '::', 1) AS lang, split_part(cwn, '::', 2) AS enc, round(one, 6) AS score, round(abs(one - two), 6) AS margin,
+    CASE WHEN cwn IS NULL THEN 'empty' WHEN round(abs(one - two), 6) = 0 THEN 'tie' ELSE 'ok' END AS status FROM documents LEFT JOIN chosen ON test_id = doc_id""",
+)
 def _(spark, sf):
     """All documents against all language-encoding pairs in one narrow pass."""
-    rows = texts(spark, sf).select("doc_id", "lang", F.encode("text", "utf-8").alias("bytes"))
-    return identify(rows.withColumnRenamed("lang", "true_lang"), workloads.pair_scorer(spark, sf), ["doc_id", "true_lang"])
+    rows = texts(spark, sf).select("doc_id", F.col("lang").alias("true_lang"), F.encode("text", "utf-8").alias("bytes"))
+    found = identify(rows, workloads.pair_scorer(spark, sf), ["doc_id", "true_lang"])
+    return found.withColumn("score", F.round("score", 6)).withColumn("margin", F.round("margin", 6))
