@@ -11,7 +11,8 @@ in plain text; look-alikes such as hashes, identifiers, addresses, numbers and f
 Scores are calibrated on findings held out (Platt), and for each kind of candidate the threshold is the highest that
 still finds ``recall`` of these; secrets that aren't even candidates count as missed. Training needs no corpus; its size is the parameter ``examples``.
 
-The test's findings are labelled by hand and not made by this generator.
+The tests also have findings labelled by hand. Their texts aren't in the generator, but kinds of findings were added to it after a look
+at what it missed and raised in that list, so the list is a development set and no independent measure.
 
 Defined results: null and empty texts have no findings. Each row, repeated or not, gets its own findings; a null doc_id
 stays null. Offsets count characters. Extra columns are ignored.

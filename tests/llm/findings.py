@@ -1,4 +1,7 @@
-"""Findings labelled by hand, in the manner of real files; nothing of them comes from the generator that trains the network.
+"""Findings labelled by hand, in the manner of real files; their texts don't come from the generator that trains the network.
+
+A development set: the generator was extended twice after looking at errors on this list (first 24 of 26 found and 4 of 26 harmless texts
+reported, in the end 25 and 0), so the later figures are not held-out ones.
 
 None of the secrets is real: formats are public, the values were typed for this list.
 """
