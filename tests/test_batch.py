@@ -69,7 +69,7 @@ def test_words_and_grams_that_are_cut(spark, scorer):
     assert at_once(rows, tight, (20, 50, 200, 0)) == counted(rows, tight, (20, 50, 200, 0))
 
 
-@pytest.mark.parametrize("name", ["confusable_groups", "error_details", "error_kinds", "known_one_side", "precision_by_size"])
+@pytest.mark.parametrize("name", ["confusable_groups", "error_details", "error_kinds", "noise", "known_one_side", "precision_by_size"])
 def test_fragments_are_neither_shuffled_nor_scored_by_all_measures(spark, monkeypatch, name):
     """Before, each of these sent every fragment of every size through the scorer that takes texts one by one."""
 
