@@ -2,6 +2,7 @@
 
 from collections import Counter
 
+import numpy as np
 import pytest
 
 from gramscope.config import IdentifyConfig
@@ -91,3 +92,46 @@ def test_limits_and_variants(spark, scorer):
         one = kernel.identify(tests, scorer, ["pair"], **known).groupBy("pair", "best_pair").count()
         many = found.where(f"variant = '{name}'").groupBy("pair", "cwn").sum("n")
         assert same(one, many)
+
+
+BOTH = ("robust", "shared")
+
+
+def test_all_measures_at_once(spark, scorer):
+    """Before, gaps between ranks and between logarithms (ct, alpd_absdiff) could only be scored text by text, and so all measures were."""
+    docs = spark.read.parquet(f"{SMALL}/documents.parquet").where("doc_id % 5 = 0 AND doc_id < 10").collect()
+    rows = ROWS + [(f"{r.lang}::{e}", enc.encode_bytes(r.text, e)) for r in docs for e in enc.LANGUAGES if r.lang in enc.LANGUAGES[e]]
+    sizes = (20, *splits.SIZES)
+    assert at_once(rows, scorer, sizes, workloads.ALL, BOTH) == counted(rows, scorer, sizes, workloads.ALL, BOTH)
+
+
+def test_all_measures_of_grams_that_are_cut_and_of_few_bytes(scorer):
+    tight = Scorer.__new__(Scorer)
+    tight.__dict__ |= scorer.__dict__ | {"cfg": IdentifyConfig(keep_c=60, keep_w=7)}
+    rows = ROWS + [("en::utf-8", b"the of and to the of and it the of in " * 9), ("en::utf-16le", "a b\ta c the of the".encode("utf-16le") * 30)]
+    assert at_once(rows, tight, (20, 50, 200, 0), workloads.ALL, BOTH) == counted(rows, tight, (20, 50, 200, 0), workloads.ALL, BOTH)
+    for sizes in ((0,), (3, 1)):
+        assert at_once(rows[:3], scorer, sizes, workloads.ALL, BOTH) == counted(rows[:3], scorer, sizes, workloads.ALL, BOTH)
+    assert at_once(rows[:3], scorer, (2, 1)) == counted(rows[:3], scorer, (2, 1))
+
+
+def test_ranks_by_count_order_and_place():
+    levels = [([0, 0, 2], [1, 3, 1], [True, True, True]), ([0, 0, 0, 2], [3, 9, 1, 1], [True, True, False, True])]
+    got = batch._ranked([(np.array(f), np.array(c), np.array(r)) for f, c, r in levels], 3)
+    assert got[0].tolist() == [4, 2, 1] and got[1][[0, 1, 3]].tolist() == [3, 1, 2]
+
+
+def one_pass(spark, monkeypatch, name):
+    def never(*_, **__):
+        raise AssertionError("one by one")
+
+    monkeypatch.setattr(kernel.Scorer, "answers", never)
+    monkeypatch.setattr(workloads, "test_fragments", never)
+    monkeypatch.setattr(workloads, "_KEPT", {})
+    return workloads.QUERIES[name](spark, SMALL)
+
+
+def test_confusions_cut_and_score_texts_in_the_tasks(spark, monkeypatch):
+    got = one_pass(spark, monkeypatch, "confusions")
+    assert got.columns == ["size", "pair", "measure", "preset", "a", "t", "cn", "cwn", "short", "n"]
+    assert got.select("measure", "preset", "size").distinct().count() == 13 * 2 * 7
