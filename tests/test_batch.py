@@ -135,3 +135,15 @@ def test_confusions_cut_and_score_texts_in_the_tasks(spark, monkeypatch):
     got = one_pass(spark, monkeypatch, "confusions")
     assert got.columns == ["size", "pair", "measure", "preset", "a", "t", "cn", "cwn", "short", "n"]
     assert got.select("measure", "preset", "size").distinct().count() == 13 * 2 * 7
+
+
+def test_precision_table_scores_the_reported_measures_in_the_tasks(spark, monkeypatch):
+    asked = []
+    real = batch.confusions
+    monkeypatch.setattr(batch, "confusions", lambda docs, sizes, scorer, names, *rest: asked.append(list(names)) or real(docs, sizes, scorer, names, *rest))
+    rows = one_pass(spark, monkeypatch, "precision_table").collect()
+    assert len(rows) == 2 * 7 * 2 and asked == [list(workloads.REPORTED)]
+    workloads.all_confusions(spark, SMALL)
+    monkeypatch.setattr(workloads, "_KEPT", {k: v for k, v in workloads._KEPT.items() if k[0] != "reported_confusions"})
+    again = workloads.QUERIES["precision_table"](spark, SMALL).collect()
+    assert sorted(map(str, again)) == sorted(map(str, rows)) and len(asked) == 2
